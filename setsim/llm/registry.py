@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
-from setsim.llm import mjpeg, packing
+from setsim.llm import mixing, mjpeg, packing, simhash
 
 
 def queries() -> dict:
-    return {"op4_media": mjpeg.op4_media, "op5_pack": packing.op5_pack}
+    return {
+        "op3_simhash": simhash.op3_simhash,
+        "op4_media": mjpeg.op4_media,
+        "op5_pack": packing.op5_pack,
+        "op10_mix": mixing.op10_mix,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op10_mix": mixing.OP10_SQL}
