@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from setsim.llm import mixing, mjpeg, packing, simhash
+from setsim.llm import langid, mixing, mjpeg, packing, simhash, toxicity
 
 
 def queries() -> dict:
@@ -10,6 +10,8 @@ def queries() -> dict:
         "op3_simhash": simhash.op3_simhash,
         "op4_media": mjpeg.op4_media,
         "op5_pack": packing.op5_pack,
+        "op7_toxicity": toxicity.op7_toxicity,
+        "op8_langid": langid.op8_langid,
         "op10_mix": mixing.op10_mix,
     }
 
