@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
-from setsim.llm import langid, mixing, mjpeg, packing, simhash, toxicity
+from setsim.llm import langid, mixing, mjpeg, packing, phrases, runindex, simhash, toxicity
 
 
 def queries() -> dict:
     return {
+        "op1_substring": runindex.op1_substring,
         "op3_simhash": simhash.op3_simhash,
         "op4_media": mjpeg.op4_media,
         "op5_pack": packing.op5_pack,
         "op7_toxicity": toxicity.op7_toxicity,
         "op8_langid": langid.op8_langid,
+        "op9_phrases": phrases.op9_phrases,
         "op10_mix": mixing.op10_mix,
     }
 
