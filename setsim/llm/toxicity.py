@@ -131,32 +131,50 @@ class Model:
         return float(1 / (1 + np.exp(-np.clip(self.weights[0] + self.patterns(text) @ self.weights[1:], -30, 30))))
 
 
-def learn_insults(toxic: list[str], clean: list[str]) -> tuple[dict[str, float], dict[str, float]]:
-    """Words and word beginnings (4 to 8 letters) many times as frequent among toxic texts, with smoothed log ratios."""
-    words = [[set(WORD.findall(t.lower())) for t in texts] for texts in (toxic, clean)]
-    seen = Counter(w for ws in words[0] for w in ws)
+Counts = tuple[int, Counter, Counter]
+
+
+def count_texts(texts: list[str], words: set[str] | None = None, starts: set[str] | None = None) -> Counts:
+    """Texts, and how many of them have each word and each word beginning of 4 to 8 letters (of those given)."""
+    seen, begun = Counter(), Counter()
+    for t in texts:
+        ws = set(WORD.findall(t.lower()))
+        ps = {w[:k] for w in ws for k in range(4, 9) if len(w) >= k}
+        seen.update(ws if words is None else ws & words)
+        begun.update(ps if starts is None else ps & starts)
+    return len(texts), seen, begun
+
+
+def less(a: Counts, b: Counts) -> Counts:
+    return a[0] - b[0], a[1] - b[1], a[2] - b[2]
+
+
+def learn_insults(toxic: Counts, clean: Counts) -> tuple[dict[str, float], dict[str, float]]:
+    """Words and word beginnings many times as frequent among toxic texts, with smoothed log ratios."""
+    (n1, seen, starts), (n0, other, other_starts) = toxic, clean
     often = {w for w, n in seen.items() if n >= 3} | INSULTS
-    starts = Counter(p for ws in words[0] for p in {w[:k] for w in ws for k in range(4, 9) if len(w) >= k})
     starts = {p: n for p, n in starts.items() if n >= 4}
-    other, other_starts = Counter(), Counter()
-    for ws in words[1]:
-        other.update(often & ws)
-        other_starts.update({p for w in ws for k in range(4, 9) if len(w) >= k and (p := w[:k]) in starts})
 
     def ratio(a: int, b: int) -> float:
-        return math.log((a + 0.5) / (len(toxic) + 1)) - math.log((b + 2.0) / (len(clean) + 4))
+        return math.log((a + 0.5) / (n1 + 1)) - math.log((b + 2.0) / (n0 + 4))
 
     whole = {w: r for w in often if (r := ratio(seen[w], other[w])) >= LEAST_RATIO}
     for w in INSULTS:
         if seen[w] + other[w] < 20 or ratio(seen[w], other[w]) > 1:
             whole[w] = max(KNOWN_WEIGHT, whole.get(w, 0.0))
+    alone: dict[str, float] = {}  # beginnings that only one word has, with what is known of that word
+    for w, r in whole.items():
+        for k in range(4, 9):
+            if starts.get(w[:k]) == seen[w]:
+                alone[w[:k]] = max(r, alone.get(w[:k], 0.0))
     stems: dict[str, float] = {}
     for p in sorted(starts, key=lambda p: (len(p), p)):
         r = ratio(starts[p], other_starts[p])
-        up = max((stems[p[:k]] for k in range(4, len(p)) if p[:k] in stems), default=0.0)
+        if r < LEAST_RATIO:
+            continue
         # a longer beginning, or one that only one word has, must say more than what is known already
-        one = max((whole.get(w, 0.0) for w in often if w.startswith(p) and seen[w] == starts[p]), default=0.0)
-        if r >= max(LEAST_RATIO, up + 0.5) and r > one:
+        up = max((stems[p[:k]] for k in range(4, len(p)) if p[:k] in stems), default=0.0)
+        if r >= up + 0.5 and r > alone.get(p, 0.0):
             stems[p] = r
     return whole, stems
 
@@ -183,12 +201,17 @@ def fit(rows: list[tuple[str, int]], prior: float | None = None) -> Model:
     if not toxic or not clean:
         return Model().ready()
     # words learned without a fold are weighed on that fold; in the end they are learned on all
+    parts = [(toxic[k::FOLDS], clean[k::FOLDS]) for k in range(FOLDS)]
+    ones = [count_texts(t) for t, _ in parts]
+    one = sum((c[0] for c in ones)), sum((c[1] for c in ones), Counter()), sum((c[2] for c in ones), Counter())
+    words, starts = {w for w, n in one[1].items() if n >= 3} | INSULTS, {p for p, n in one[2].items() if n >= 4}
+    nones = [count_texts(c, words, starts) for _, c in parts]
+    none = sum((c[0] for c in nones)), sum((c[1] for c in nones), Counter()), sum((c[2] for c in nones), Counter())
     model, held = Model(), []
     for k in range(FOLDS):
-        apart = [[[t for i, t in enumerate(texts) if (i % FOLDS == k) == inside] for texts in (toxic, clean)] for inside in (True, False)]
-        if all(apart[1]):
-            part = Model(*learn_insults(*apart[1])).ready()
-            held += [([1.0, *part.patterns(t)], y) for texts, y in zip(apart[0], (1, 0)) for t in texts]
+        if ones[k][0] < one[0] and nones[k][0] < none[0]:
+            part = Model(*learn_insults(less(one, ones[k]), less(none, nones[k]))).ready()
+            held += [([1.0, *part.patterns(t)], y) for texts, y in zip(parts[k], (1, 0)) for t in texts]
     if len({y for _, y in held}) == 2:
         x, y = np.array([x for x, _ in held]), np.array([y for _, y in held])
         share = y.mean()
@@ -197,7 +220,7 @@ def fit(rows: list[tuple[str, int]], prior: float | None = None) -> Model:
         beta[2] = max(beta[2], beta[1])
         beta[3:5] = np.minimum(beta[3:5], max(beta[1], 0.0))
         model.weights = beta
-    model.whole, model.stems = learn_insults(toxic, clean)
+    model.whole, model.stems = learn_insults(one, none)
     return model.ready()
 
 
