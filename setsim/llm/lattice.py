@@ -6,8 +6,8 @@ neighbouring cells that are nearest to it, out of the 240 around it. Two vectors
 Within a cell, cosines are taken by blocks of a matrix product in double precision; a pair that meets in several cells
 counts in the first of them only. Equal vectors are one row until the end, so copies cost nothing.
 
-With 10 tables, 3 cells each and scale 3.2 a pair at cosine 0.93 meets with probability above 0.999 (measured in the
-tests), closer pairs more surely.
+With 3 tables, 4 cells each and scale 4 a pair at cosine 0.93 in 64 dimensions misses all of them with probability
+below 0.0001 (measured in the tests); closer pairs meet more surely. A random pair meets with probability 0.11.
 """
 
 from __future__ import annotations
@@ -21,14 +21,16 @@ from pyspark.sql import functions as F
 
 from setsim.llm.common import stage, table
 from setsim.llm.components import components
+from setsim.llm.simhash import hook
 
 THRESHOLD = 0.93
-TABLES = 10
-CELLS = 3
-SCALE = 3.2
+TABLES = 3
+CELLS = 4
+SCALE = 4.0
 SEED = 20
-#: Rows of a block of a cell; cells with more rows are split into pairs of blocks.
+#: Rows of a block of a cell; cells with more rows are split into pairs of blocks. Rows of a shard of cells, about.
 BLOCK = 2000
+SHARD_ROWS = 10_000
 
 
 def roots() -> np.ndarray:
@@ -87,3 +89,131 @@ def cells(unit: np.ndarray, tables: int = TABLES, per_table: int = CELLS, scale:
         h ^= h >> 29
         out[:, t] = (np.int64(t) << 56) | (h & ((1 << 56) - 1))
     return out.reshape(len(unit), -1)
+
+
+def _unit(raw: list[bytes], dim: int) -> np.ndarray:
+    x = np.frombuffer(b"".join(raw), np.float64).reshape(-1, dim)
+    return x / np.linalg.norm(x, axis=1, keepdims=True)
+
+
+def valid(embedding: Column, label: Column) -> Column:
+    """Vectors that can link: a label, no null or non-finite component, not zero."""
+    finite = F.forall(embedding, lambda v: F.coalesce(~F.isnan(v) & (F.abs(v) < float("inf")), F.lit(False)))
+    return F.coalesce(label.isNotNull() & finite & F.exists(embedding, lambda v: v != 0), F.lit(False))
+
+
+def _spread(distinct: DataFrame) -> DataFrame:
+    """A row for every cell that a vector enters: label, dim, cell, id, n, vector (packed doubles)."""
+
+    def run(batches):
+        for part in batches:
+            out = []
+            for dim, group in part.groupby("dim"):
+                raw = [np.asarray(v, np.float64).tobytes() for v in group["embedding"]]
+                keys = cells(_unit(raw, int(dim)))
+                out.append(pd.DataFrame({
+                    "label": np.repeat(group["label"].to_numpy(), keys.shape[1]), "dim": int(dim), "cell": keys.ravel(),
+                    "id": np.repeat(group["id"].to_numpy(), keys.shape[1]), "n": np.repeat(group["n"].to_numpy(), keys.shape[1]),
+                    "vector": np.repeat(np.array(raw, object), keys.shape[1]),
+                }))
+            if out:
+                yield pd.concat(out)
+
+    return distinct.mapInPandas(run, "label string, dim long, cell long, id long, n long, vector binary")
+
+
+def _split(rows: DataFrame, total: int) -> DataFrame:
+    """Rows with their block pair (i <= j) and shard; a cell of one block has the pair 0, 0."""
+    key = ["label", "dim", "cell"]
+    large = rows.groupBy(*key).agg(F.count("*").alias("rows")).where(F.col("rows") > BLOCK)
+    blocks = large.select(*key, F.ceil(F.col("rows") / BLOCK).cast("int").alias("blocks"))
+    marked = rows.join(F.broadcast(blocks) if total <= BLOCK * 50_000 else blocks, key, "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+    own = F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int")
+    paired = marked.withColumn("block", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    pair = paired.withColumn("i", F.least("block", "other")).withColumn("j", F.greatest("block", "other"))
+    shards = max(8, -(-total // SHARD_ROWS))
+    return pair.withColumn("shard", F.pmod(F.xxhash64(*key, "i", "j"), F.lit(shards)))
+
+
+def _links_of(x: np.ndarray, block: np.ndarray, i: int, j: int, threshold: float) -> tuple[np.ndarray, np.ndarray]:
+    """Positions (u, v) of linked rows of one cell: within a block, or between two different ones."""
+    us, vs = [], []
+    for a in range(0, len(x), 1024):
+        u, v = np.nonzero(x[a : a + 1024] @ x.T >= threshold)
+        u += a
+        ok = u < v if i == j else (block[u] == i) & (block[v] == j)
+        us.append(u[ok])
+        vs.append(v[ok])
+    return np.concatenate(us), np.concatenate(vs)
+
+
+def _search(part: pd.DataFrame, threshold: float) -> pd.DataFrame:
+    out = []
+    for (_, dim, cell, i, j), g in part.groupby(["label", "dim", "cell", "i", "j"]):
+        if len(g) < 2:
+            continue
+        x = _unit(g["vector"].tolist(), int(dim))
+        ids, n = g["id"].to_numpy(np.int64), g["n"].to_numpy(np.int64)
+        u, v = _links_of(x, g["block"].to_numpy(), i, j, threshold)
+        if not len(u):
+            continue
+        used = np.unique(np.concatenate([u, v]))
+        keys = np.zeros((len(x), TABLES * CELLS), np.int64)
+        keys[used] = cells(x[used])
+        mine = np.zeros(len(u), bool)
+        for a in range(0, len(u), 1 << 16):
+            ku, kv = keys[u[a : a + (1 << 16)]], keys[v[a : a + (1 << 16)]]
+            least = np.full(len(ku), np.iinfo(np.int64).max)
+            for c in range(ku.shape[1]):
+                least = np.where((kv == ku[:, c : c + 1]).any(axis=1), np.minimum(least, ku[:, c]), least)
+            mine[a : a + (1 << 16)] = least == cell
+        links = np.zeros(len(x), np.int64)
+        np.add.at(links, u[mine], n[v[mine]])
+        np.add.at(links, v[mine], n[u[mine]])
+        order = np.argsort(ids, kind="stable")
+        rank = np.empty(len(order), np.int64)
+        rank[order] = np.arange(len(order))
+        label = np.arange(len(order))
+        hook(label, rank[u], rank[v])
+        root = ids[order[label[rank]]]
+        some = (links > 0) | (root != ids)
+        out.append(pd.DataFrame({"a": ids[some], "b": root[some], "links": links[some]}))
+    return pd.concat(out) if out else pd.DataFrame({"a": [], "b": [], "links": []}).astype("int64")
+
+
+def near_duplicates(vectors: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """Per vector: vec_id, n_links, component_id, kept.
+
+    vectors: vec_id, embedding (array of float or double), label; other columns are ignored. Only vectors with the same
+    label and dimension are compared. Null or zero vectors, those with null or non-finite components and those without
+    a label link with nothing and are their own component. Equal vectors are compared once and counted as often as
+    they come. Nothing is capped: a crowded cell is split into pairs of blocks.
+    """
+    rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding", F.col("label").cast("string").alias("label"))
+    ok = valid(F.col("embedding"), F.col("label"))
+    good = rows.where(ok)
+    distinct = stage(
+        good.groupBy("label", "embedding").agg(F.min("vec_id").alias("id"), F.count("*").alias("n")).withColumn("dim", F.size("embedding").cast("long")),
+        "lattice-distinct",
+    )
+    total = distinct.count() * TABLES * CELLS
+    found = stage(
+        _split(_spread(distinct.repartition(max(8, total // 200_000))), total)
+        .groupBy("shard")
+        .applyInPandas(lambda part: _search(part, threshold), "a long, b long, links long"),
+        "lattice-links",
+    )
+    roots = components(found.select("a", "b"))
+    counts = found.groupBy(F.col("a").alias("id")).agg(F.sum("links").alias("links"))
+    per_distinct = (
+        distinct.join(counts, "id", "left")
+        .join(roots.withColumnRenamed("node", "id"), "id", "left")
+        .select("label", "embedding", (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("n_links"), F.coalesce("root", "id").alias("component_id"))
+    )
+    linked = good.join(per_distinct, ["label", "embedding"]).select("vec_id", "n_links", "component_id")
+    alone = rows.where(~ok).select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
+    return linked.unionByName(alone).withColumn("kept", F.col("vec_id") == F.col("component_id"))
+
+
+def op2_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates(table(spark, sf_dir, "embeddings", "vec_id", "embedding", "label"))

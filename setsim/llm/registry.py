@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from setsim.llm import langid, mixing, mjpeg, packing, phrases, runindex, simhash, toxicity
+from setsim.llm import langid, lattice, mixing, mjpeg, packing, phrases, runindex, simhash, toxicity
 
 
 def queries() -> dict:
     return {
         "op1_substring": runindex.op1_substring,
+        "op2_lattice": lattice.op2_lattice,
         "op3_simhash": simhash.op3_simhash,
         "op4_media": mjpeg.op4_media,
         "op5_pack": packing.op5_pack,
