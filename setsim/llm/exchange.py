@@ -207,14 +207,16 @@ def split_flags(data: bytes) -> tuple[bytes, bytes]:
     return data[4 : 4 + n], data[4 + n :]
 
 
-def deal(docs: DataFrame, total_bytes: int, lane_bytes: int = LANE_BYTES) -> DataFrame:
-    """doc_id, text, lane."""
+def deal(docs: DataFrame, total_bytes: int, lane_bytes: int = LANE_BYTES, carry: bool = False) -> DataFrame:
+    """doc_id, text, lane; with carry also the row as it was, so that other columns cannot clash with these."""
     lanes = max(8, -(-total_bytes // lane_bytes))
-    return docs.select(
+    columns = [
         F.col("doc_id").cast("long").alias("doc_id"),
         F.col("text").cast("string").alias("text"),
         F.pmod(F.xxhash64(F.col("doc_id").cast("long"), F.lit(1)), F.lit(lanes)).alias("lane"),
-    )
+    ]
+    rest = [F.col(c) for c in docs.columns if c != "text"]
+    return docs.select(*columns, *([F.struct(*rest).alias("row")] if carry else []))
 
 
 def text_bytes(docs: DataFrame) -> int:

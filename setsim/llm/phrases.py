@@ -21,6 +21,8 @@ import ahocorasick
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql.types import StringType, StructField, StructType
 
 from setsim.llm import exchange as ex
 from setsim.llm.common import table
@@ -39,7 +41,7 @@ class Lane:
 
     def __init__(self, docs: pd.DataFrame):
         docs = docs.sort_values("doc_id", kind="stable")
-        self.number = int(docs["lane"].iloc[0])
+        self.docs, self.number = docs, int(docs["lane"].iloc[0])
         self.words = [t.encode("utf-8", "replace").split() if isinstance(t, str) else [] for t in docs["text"]]
         sizes = np.array([len(w) for w in self.words], np.int64)
         line = np.frombuffer(b" ".join(w for ws in self.words for w in ws), np.uint8)
@@ -183,8 +185,8 @@ def mark(lane: Lane, answers: pd.DataFrame, bits: int) -> np.ndarray:
     return locate(lane, compile_phrases(lane, phrases_of(w, earlier)))
 
 
-def remove_repeats(docs: DataFrame, result: str = RESULT, rows_of=None) -> DataFrame:
-    """Per document: n_words, n_removed, kept_sha256 and the kept word ranges.
+def remove_repeats(docs: DataFrame, result: str = RESULT, rows_of=None, carry: bool = False) -> DataFrame:
+    """Per document: n_words, n_removed, kept_sha256 and the kept word ranges (or what rows_of makes of a lane).
 
     Null text has no words; texts shorter than a window lose nothing; rows with one doc_id never remove each other's
     words; other columns of docs are ignored; an empty table gives no row.
@@ -205,7 +207,7 @@ def remove_repeats(docs: DataFrame, result: str = RESULT, rows_of=None) -> DataF
         lane = Lane(part)
         return rows_of(lane, mark(lane, answers, bits))
 
-    return ex.two_rounds(ex.deal(docs, total), first, second, confirm, last, result)
+    return ex.two_rounds(ex.deal(docs, total, carry=carry), first, second, confirm, last, result)
 
 
 def digest_rows(lane: Lane, gone: np.ndarray) -> pd.DataFrame:
@@ -221,5 +223,30 @@ def digest_rows(lane: Lane, gone: np.ndarray) -> pd.DataFrame:
     return pd.DataFrame(out, columns=["doc_id", "n_words", "n_removed", "kept_sha256", "kept"])
 
 
+def without_repeats(docs: DataFrame) -> DataFrame:
+    """docs, all rows and columns, each text without its repeated words; n_chars, if there, follows the new text.
+
+    A text that loses nothing stays as it is, white space and null included; the kept words of others are joined by
+    one space. A text may become empty; its row stays.
+    """
+
+    def rows(lane: Lane, gone: np.ndarray) -> pd.DataFrame:
+        texts = lane.docs["text"].where(lane.docs["text"].notna(), None).tolist()
+        for i, words in enumerate(lane.words):
+            g = gone[lane.symbols.edges[i] : lane.symbols.edges[i + 1]]
+            if g.any():
+                texts[i] = b" ".join(w for w, out in zip(words, g.tolist()) if not out).decode("utf-8", "replace")
+        return pd.DataFrame({"text": texts, "row": lane.docs["row"].tolist()})
+
+    rest = docs.select(*[c for c in docs.columns if c != "text"]).schema
+    schema = StructType([StructField("text", StringType()), StructField("row", rest)])
+    found = remove_repeats(docs, schema, rows, carry=True)
+    text = F.col("text")
+    kept = {c: F.col(f"row.`{c}`") for c in docs.columns if c != "text"} | {"text": text}
+    if "n_chars" in kept:
+        kept["n_chars"] = F.coalesce(F.length(text), kept["n_chars"]).cast(docs.schema["n_chars"].dataType)
+    return found.select(*(kept[c].alias(c) for c in docs.columns))
+
+
 def op9_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(table(spark, sf_dir, "documents", "doc_id", "text")).drop("kept")

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from setsim.llm import langid, lattice, mixing, mjpeg, packing, phrases, runindex, simhash, toxicity
+from setsim.llm import langid, lattice, mixing, mjpeg, packing, phrases, runindex, simhash, toxicity, wrapper
 
 
 def queries() -> dict:
@@ -12,6 +12,7 @@ def queries() -> dict:
         "op3_simhash": simhash.op3_simhash,
         "op4_media": mjpeg.op4_media,
         "op5_pack": packing.op5_pack,
+        "op6_wrapper": wrapper.op6_wrapper,
         "op7_toxicity": toxicity.op7_toxicity,
         "op8_langid": langid.op8_langid,
         "op9_phrases": phrases.op9_phrases,

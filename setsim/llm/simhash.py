@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from setsim.llm.common import stage, table
+from setsim.llm.common import broadcast_if_small, stage, table
 from setsim.llm.components import components
 
 SHINGLE = 3
@@ -194,5 +194,13 @@ def classes(docs: DataFrame) -> DataFrame:
     )
 
 
+def keep_first(docs: DataFrame) -> DataFrame:
+    """The rows of docs whose document is the smallest of its class, all columns. Rows with one doc_id stay together."""
+    found = classes(docs)
+    lost = stage(found.where("doc_id <> component_id").select(F.col("doc_id").alias("lost_id")).distinct(), "simhash-lost")
+    small = broadcast_if_small(lost, lost.count(), 8)
+    return docs.join(small, docs["doc_id"] == small["lost_id"], "left_anti")
+
+
 def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classes(table(spark, sf_dir, "documents", "doc_id", "text"))
