@@ -67,7 +67,8 @@ def stream_candidates(a: DataFrame, b: DataFrame, bound: str = "1 hour", time: s
     right = b.select(F.col("id").alias("id2"), F.col("sig").alias("sig2"), F.col(time).alias("t2")).withWatermark("t2", WATERMARK)
     near = F.expr(f"t2 BETWEEN t1 - INTERVAL {bound} AND t1 + INTERVAL {bound}")
     met = left.join(right, (F.col("sig1") == F.col("sig2")) & near)
-    return met.dropDuplicatesWithinWatermark(["id1", "id2"]).select("id1", "id2")
+    # duplicates are kept apart by one event time
+    return met.select("id1", "id2", "t1").dropDuplicatesWithinWatermark(["id1", "id2"]).select("id1", "id2")
 
 
 def stateful_index(signatures: DataFrame, ttl_ms: int = 3_600_000) -> DataFrame:
