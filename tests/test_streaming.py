@@ -1,6 +1,7 @@
 """Streams replayed in small batches against the batch answer."""
 
 import datetime as dt
+import time
 
 import pytest
 from pyspark.sql import functions as F
@@ -80,10 +81,14 @@ def test_two_streams_and_state(spark, tmp_path):
     want = {(i, j) for i in range(12) for j in range(12) if i % 3 == j % 3 or i % 4 == j % 4}
     assert {tuple(r) for r in spark.table("met").collect()} == want
     index = windows.stateful_index(files(spark, tmp_path / "in", schema).select("id", "sig"))
-    # timeouts by the clock keep empty batches coming, so the replay ends by its trigger
-    query = index.writeStream.trigger(availableNow=True).outputMode("append").format("memory").queryName("idx").option("checkpointLocation", str(tmp_path / "c2")).start()
-    assert query.awaitTermination(60)
-    assert {tuple(r) for r in spark.table("idx").select("id1", "id2").collect()} == {(i, j) for i, j in want if i < j}
+    query = index.writeStream.outputMode("append").format("memory").queryName("idx").option("checkpointLocation", str(tmp_path / "c2")).start()
+    wanted = {(i, j) for i, j in want if i < j}
+    # timeouts by the clock keep empty batches coming for ever, so the test waits for the rows themselves
+    until = time.time() + 60
+    while {tuple(r) for r in spark.table("idx").select("id1", "id2").collect()} != wanted and time.time() < until:
+        time.sleep(0.5)
+    query.stop()
+    assert {tuple(r) for r in spark.table("idx").select("id1", "id2").collect()} == wanted
 
 
 def test_session_windows(spark):
