@@ -77,11 +77,15 @@ def projections(dim: int, tables: int, seed: int) -> np.ndarray:
 
 
 def cells(unit: np.ndarray, tables: int = TABLES, per_table: int = CELLS, scale: float = SCALE, seed: int = SEED) -> np.ndarray:
-    """(rows, tables * per_table) cell keys: the table in the upper bits, a hash of the lattice point below."""
+    """(rows, tables * per_table) cell keys: the table in the upper bits, a hash of the lattice point below.
+
+    scale is meant for 64 dimensions; it follows the root of the dimension, since a projection to eight dimensions
+    keeps sqrt(8 / dim) of a distance.
+    """
     mult = np.random.default_rng(seed + 1).integers(1, 1 << 62, 8, dtype=np.int64) | 1
     out = np.empty((len(unit), tables, per_table), np.int64)
     for t, p in enumerate(projections(unit.shape[1], tables, seed)):
-        x = unit @ p * scale
+        x = unit @ p * (scale * (unit.shape[1] / 64) ** 0.5)
         own = nearest(x)
         near = np.argsort(-((x - own) @ ROOTS.T), axis=1, kind="stable")[:, : per_table - 1]
         points = np.concatenate([own[:, None], own[:, None] + ROOTS[near]], axis=1)
