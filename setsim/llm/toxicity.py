@@ -74,6 +74,15 @@ def compose() -> tuple[np.ndarray, np.ndarray]:
 STEP, OUT = compose()
 
 
+def targets_ahead(classes: list[int]) -> list[bool]:
+    """The target transducer read from right to left, which makes the grammar a bimachine."""
+    out, left = [], 0
+    for x in reversed(classes):
+        out.append(left > 0)
+        left = SCOPE if x == TARGET else max(0, left - 1)
+    return out[::-1]
+
+
 @dataclass
 class Model:
     whole: dict[str, float] = field(default_factory=lambda: dict.fromkeys(INSULTS, KNOWN_WEIGHT))
@@ -118,10 +127,10 @@ class Model:
             a = max(a, done, 0)
             m = CLAUSE_END.search(low, end)
             b = done = m.start() if m else len(low)
-            state = 0
-            for w in WORD.finditer(low, a, b):
-                x, weight = self.kind(w.group())
-                y = OUT[state, x]
+            state, clause = 0, [self.kind(w.group()) for w in WORD.finditer(low, a, b)]
+            for (x, weight), ahead in zip(clause, targets_ahead([x for x, _ in clause])):
+                # a target ahead counts like one behind; the target's countdown is the state's last digit
+                y = OUT[state + (ahead and state % (SCOPE + 1) == 0), x]
                 if y:
                     counts[y - 1] += weight
                 state = STEP[state, x]
