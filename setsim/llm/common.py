@@ -16,6 +16,18 @@ _LOCAL_DIR: list[str] = []
 BROADCAST_LIMIT = 8 << 20
 
 
+#: Stands for a null id inside the operators, so that such rows come after all others; results have null again.
+NO_ID = (1 << 63) - 2
+
+
+def known_id(column: str) -> Column:
+    return F.coalesce(F.col(column).cast("long"), F.lit(NO_ID))
+
+
+def plain_id(column: str) -> Column:
+    return F.nullif(F.col(column), F.lit(NO_ID))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
     return df.select(*columns) if columns else df

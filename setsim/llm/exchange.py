@@ -20,6 +20,8 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from setsim.llm.common import known_id
+
 #: Text bytes of a lane and anchors of a bucket, about.
 LANE_BYTES = 1 << 20
 BUCKET_ANCHORS = 200_000
@@ -211,9 +213,9 @@ def deal(docs: DataFrame, total_bytes: int, lane_bytes: int = LANE_BYTES, carry:
     """doc_id, text, lane; with carry also the row as it was, so that other columns cannot clash with these."""
     lanes = max(8, -(-total_bytes // lane_bytes))
     columns = [
-        F.col("doc_id").cast("long").alias("doc_id"),
+        known_id("doc_id").alias("doc_id"),
         F.col("text").cast("string").alias("text"),
-        F.pmod(F.xxhash64(F.col("doc_id").cast("long"), F.lit(1)), F.lit(lanes)).alias("lane"),
+        F.pmod(F.xxhash64(known_id("doc_id"), F.lit(1)), F.lit(lanes)).alias("lane"),
     ]
     rest = [F.col(c) for c in docs.columns if c != "text"]
     return docs.select(*columns, *([F.struct(*rest).alias("row")] if carry else []))

@@ -19,7 +19,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from setsim.llm.common import stage, table
+from setsim.llm.common import known_id, plain_id, stage, table
 from setsim.llm.components import components
 from setsim.llm.simhash import hook
 
@@ -190,10 +190,10 @@ def near_duplicates(vectors: DataFrame, threshold: float = THRESHOLD) -> DataFra
 
     vectors: vec_id, embedding (array of float or double), label; other columns are ignored. Only vectors with the same
     label and dimension are compared. Null or zero vectors, those with null or non-finite components and those without
-    a label link with nothing and are their own component. Equal vectors are compared once and counted as often as
+    a label link with nothing and are their own component. A null vec_id counts as larger than all others. Equal vectors are compared once and counted as often as
     they come. Nothing is capped: a crowded cell is split into pairs of blocks.
     """
-    rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding", F.col("label").cast("string").alias("label"))
+    rows = vectors.select(known_id("vec_id").alias("vec_id"), "embedding", F.col("label").cast("string").alias("label"))
     ok = valid(F.col("embedding"), F.col("label"))
     good = rows.where(ok)
     distinct = stage(
@@ -216,7 +216,8 @@ def near_duplicates(vectors: DataFrame, threshold: float = THRESHOLD) -> DataFra
     )
     linked = good.join(per_distinct, ["label", "embedding"]).select("vec_id", "n_links", "component_id")
     alone = rows.where(~ok).select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
-    return linked.unionByName(alone).withColumn("kept", F.col("vec_id") == F.col("component_id"))
+    out = linked.unionByName(alone).withColumn("kept", F.col("vec_id") == F.col("component_id"))
+    return out.select(plain_id("vec_id").alias("vec_id"), "n_links", plain_id("component_id").alias("component_id"), "kept")
 
 
 def op2_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:

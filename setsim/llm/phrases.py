@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import StringType, StructField, StructType
 
 from setsim.llm import exchange as ex
-from setsim.llm.common import table
+from setsim.llm.common import plain_id, table
 
 WINDOW = 13
 ANCHOR = 5
@@ -188,7 +188,7 @@ def mark(lane: Lane, answers: pd.DataFrame, bits: int) -> np.ndarray:
 def remove_repeats(docs: DataFrame, result: str = RESULT, rows_of=None, carry: bool = False) -> DataFrame:
     """Per document: n_words, n_removed, kept_sha256 and the kept word ranges (or what rows_of makes of a lane).
 
-    Null text has no words; texts shorter than a window lose nothing; rows with one doc_id never remove each other's
+    Null text has no words; rows with a null id are one document after all others; texts shorter than a window lose nothing; rows with one doc_id never remove each other's
     words; other columns of docs are ignored; an empty table gives no row.
     """
     total = ex.text_bytes(docs)
@@ -207,7 +207,8 @@ def remove_repeats(docs: DataFrame, result: str = RESULT, rows_of=None, carry: b
         lane = Lane(part)
         return rows_of(lane, mark(lane, answers, bits))
 
-    return ex.two_rounds(ex.deal(docs, total, carry=carry), first, second, confirm, last, result)
+    found = ex.two_rounds(ex.deal(docs, total, carry=carry), first, second, confirm, last, result)
+    return found if carry else found.withColumn("doc_id", plain_id("doc_id"))
 
 
 def digest_rows(lane: Lane, gone: np.ndarray) -> pd.DataFrame:

@@ -26,7 +26,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 
 from setsim.llm import exchange as ex
-from setsim.llm.common import table
+from setsim.llm.common import plain_id, table
 
 WINDOW = 50
 ANCHOR = 24
@@ -171,7 +171,7 @@ def covered(lane: ex.Symbols, c: Contexts, answers: pd.DataFrame, bits: int) ->
 def remove_repeats(docs: DataFrame) -> DataFrame:
     """Per document: n_bytes, n_removed, n_spans, kept_sha256 and the removed spans (byte offsets).
 
-    Null text is empty; texts shorter than a window lose nothing; rows with one doc_id never remove each other's
+    Null text is empty; rows with a null id are one document after all others; texts shorter than a window lose nothing; rows with one doc_id never remove each other's
     bytes; other columns of docs are ignored; an empty table gives no row. Matches never cross documents.
     """
     total = ex.text_bytes(docs)
@@ -207,7 +207,8 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
             out.append((doc_id, b0 - a0, int(g.sum()), len(flips), hashlib.sha256(kept).hexdigest(), spans))
         return pd.DataFrame(out, columns=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "spans"])
 
-    return ex.two_rounds(ex.deal(docs, total), first, second, answer_contexts, last, RESULT)
+    found = ex.two_rounds(ex.deal(docs, total), first, second, answer_contexts, last, RESULT)
+    return found.withColumn("doc_id", plain_id("doc_id"))
 
 
 def op1_substring(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from setsim.llm.common import broadcast_if_small, stage, table
+from setsim.llm.common import broadcast_if_small, known_id, plain_id, stage, table
 from setsim.llm.components import components
 
 SHINGLE = 3
@@ -68,7 +68,7 @@ def fingerprints(docs: DataFrame) -> DataFrame:
             fps = np.array([fingerprint(t) for t in batch.column(1).to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps)], schema=schema)
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, fp long")
+    return docs.select(known_id("doc_id"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, fp long")
 
 
 def gray_rank(x: np.ndarray) -> np.ndarray:
@@ -181,7 +181,7 @@ def classes(docs: DataFrame) -> DataFrame:
     """doc_id, fingerprint (16 hex digits), component_id: smallest doc_id reachable over links of at most two bits.
 
     Any further columns of docs are ignored. Wordless texts share fingerprint 0 and link like any other; equal texts
-    have equal fingerprints and so one class. An empty table gives an empty result.
+    have equal fingerprints and so one class. A null id counts as larger than all others. An empty table gives an empty result.
     """
     fps = stage(fingerprints(docs), "simhash-fingerprints")
     distinct = stage(fps.groupBy("fp").agg(F.min("doc_id").alias("id")), "simhash-distinct")
@@ -190,12 +190,13 @@ def classes(docs: DataFrame) -> DataFrame:
         "fp", F.coalesce("root", "id").alias("component_id")
     )
     return fps.join(by_fp, "fp").select(
-        "doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id"
+        plain_id("doc_id").alias("doc_id"), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), plain_id("component_id").alias("component_id")
     )
 
 
 def keep_first(docs: DataFrame) -> DataFrame:
-    """The rows of docs whose document is the smallest of its class, all columns. Rows with one doc_id stay together."""
+    """The rows of docs whose document is the smallest of its class, all columns. Rows with one doc_id stay together,
+    rows without one stay."""
     found = classes(docs)
     lost = stage(found.where("doc_id <> component_id").select(F.col("doc_id").alias("lost_id")).distinct(), "simhash-lost")
     small = broadcast_if_small(lost, lost.count(), 8)

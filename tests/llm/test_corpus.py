@@ -384,3 +384,27 @@ def test_equal_engines(spark, sf):
     for r in spark.read.parquet(f"{sf}/documents.parquet").select("text").collect():
         assert fast(r["text"]) == slow(r["text"])
     assert fast("a<|endoftext|>b") == slow("a<|endoftext|>b")
+
+
+def test_null_ids(spark):
+    long = " ".join(f"w{i}" for i in range(60))
+    rows = [(None, long, None, None, None), (None, None, "s", "en", 1), (3, long, "s", "en", 1), (4, long + " more", None, None, 1)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, lang string, n_chars long")
+    by = {r["doc_id"]: r["n_removed"] for r in runindex.remove_repeats(docs.where("text IS NOT NULL")).collect()}
+    assert by[None] == len(long) and by[3] == 0 and by[4] > 0
+    by = {r["doc_id"]: r["n_removed"] for r in phrases.remove_repeats(docs.where("text IS NOT NULL")).collect()}
+    assert by == {None: 60, 3: 0, 4: 60}
+    assert phrases.without_repeats(docs).count() == 4
+    found = {(r["doc_id"], r["component_id"]) for r in simhash.classes(docs).collect()}
+    assert (None, 3) in found and (3, 3) in found
+    assert simhash.keep_first(docs).count() >= 3
+    vectors = spark.createDataFrame([(None, [1.0, 0.0], 1), (1, [1.0, 0.0], 1), (2, None, 1)], "vec_id long, embedding array<double>, label int")
+    assert rows_of(lattice.near_duplicates(vectors), "vec_id", "n_links", "component_id", "kept") == sorted([(None, 1, 1, False), (1, 1, 1, True), (2, 0, 2, True)], key=str)
+    assert packing.pack(docs).where("start = 0").count() == 4
+    assert mixing.mix(docs).count() == 4 and mjpeg.digests(docs).count() == 4
+    model = toxicity.train(docs, spark.createDataFrame([(None, 1), (3, None), (3, 0)], "doc_id long, toxic int"))
+    assert toxicity.score(docs, model).count() == 4
+    filters = langid.fit(langid.sample(docs, 10))
+    assert {r["lang_pred"] for r in langid.identify(docs, filters).collect()} == {"en", "und"}
+    pages = spark.createDataFrame([(None, None, "<p>a"), (None, "http://x/", None)], "page_id long, url string, html string")
+    assert {r["text"] for r in wrapper.main_text(pages).collect()} == {"a", ""}
