@@ -25,6 +25,12 @@ def read_any(spark: SparkSession, kind: str, path: str, schema: str | None = Non
     return (reader.schema(schema) if schema and kind != "text" else reader).format(kind).load(path)
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """df over all cores if its files are fewer than those; large inputs come in enough files and are left alone."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if len(df.inputFiles()) < cores else df
+
+
 def sets_of(df: DataFrame, id_: Column, elements: Column) -> DataFrame:
     out = df.select(id_.cast("bigint").alias("id"), elements.alias("elems")).where("id IS NOT NULL AND elems IS NOT NULL")
     return out.withColumn("len", F.size("elems").cast("bigint"))

@@ -20,7 +20,7 @@ from setsim.operators.schemes import Banded, Identity, MinHash, Prefix, TwoLevel
 from setsim.plans import predicates as P
 from setsim.plans.bands import size_bands
 from setsim.plans.tuning import tune_two_level
-from setsim.sources.sets import from_groups, from_text, read_table, sets_of, to_rows
+from setsim.sources.sets import from_groups, from_text, read_table, sets_of, spread, to_rows
 from setsim.streaming import windows
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -30,7 +30,7 @@ Query = Callable[[SparkSession, str], DataFrame]
 
 
 def docs(spark: SparkSession, d: str) -> DataFrame:
-    return from_text(read_table(spark, d, "documents", "doc_id", "text"), "doc_id", "text")
+    return from_text(spread(read_table(spark, d, "documents", "doc_id", "text")), "doc_id", "text")
 
 
 def line_rows(spark: SparkSession, d: str) -> DataFrame:
@@ -126,7 +126,8 @@ def weighted_docs(spark: SparkSession, d: str) -> DataFrame:
 
 
 def self_join(sets: Callable, pred: P.Predicate, scheme="auto", verify: str = "array") -> Query:
-    return lambda spark, d: set_similarity_self_join(sets(spark, d), pred, scheme, verify)
+    """The sets are stored once, as a user's would be; signatures and both sides of verification read them."""
+    return lambda spark, d: set_similarity_self_join(sets(spark, d).persist(), pred, scheme, verify)
 
 
 def slim(query: Query, *columns: str) -> Query:
@@ -258,7 +259,7 @@ def f2_sketch(spark, d):
 
 
 def lsh_jaccard(spark, d):
-    return set_similarity_self_join(docs(spark, d), P.Jaccard("0.8"), MinHash("0.8", 0.95))
+    return set_similarity_self_join(docs(spark, d).persist(), P.Jaccard("0.8"), MinHash("0.8", 0.95))
 
 
 def lsh_recall_sweep(spark, d):
@@ -330,7 +331,7 @@ class _AsHamming(TwoLevel):
 
 
 def jaccard_synth(spark, d):
-    return set_similarity_self_join(synthetic(spark, d), P.Jaccard("0.8"), equal_size("0.8"))
+    return set_similarity_self_join(synthetic(spark, d).persist(), P.Jaccard("0.8"), equal_size("0.8"))
 
 
 def tradeoff_n1(spark, d):
