@@ -16,6 +16,7 @@ from setsim.operators.join import (
     set_similarity_join,
     set_similarity_self_join,
 )
+from setsim.operators.reference import ml_minhash_join
 from setsim.operators.schemes import Banded, Identity, MinHash, Prefix, TwoLevel
 from setsim.plans import predicates as P
 from setsim.plans.bands import size_bands
@@ -262,6 +263,12 @@ def lsh_jaccard(spark, d):
     return set_similarity_self_join(docs(spark, d).persist(), P.Jaccard("0.8"), MinHash("0.8", 0.95))
 
 
+def ml_minhash_lines(spark, d):
+    """Recall of Spark's own minhash join over lines at 0.8: found, exact, recall."""
+    sets = lines(spark, d).persist()
+    return measures.recall(ml_minhash_join(sets, "0.8"), set_similarity_self_join(sets, P.Jaccard("0.8")))
+
+
 def lsh_recall_sweep(spark, d):
     """Observed and predicted recall over the synthetic sets, by threshold and recall setting."""
     sets = synthetic(spark, d).persist()
@@ -496,6 +503,7 @@ def queries() -> dict[str, Query]:
         "f2_two_level": f2_two_level,
         "f2_sketch": f2_sketch,
         "lsh_jaccard": lsh_jaccard,
+        "ml_minhash_lines": ml_minhash_lines,
         "lsh_recall_sweep": lsh_recall_sweep,
         "lsh_subset_check": lsh_subset_check,
         "two_level_complete_check": two_level_complete_check,

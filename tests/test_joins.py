@@ -293,3 +293,11 @@ def test_tuning_takes_more_signatures_for_larger_inputs(spark, sf):
     best = [tune_two_level(sets, 10, g, settings)[0].scheme.count() for g in (1, 100, 10_000)]
     assert best == sorted(best) and best[0] < best[-1]
     assert tune_minhash(sets, "0.8", sizes=(2, 3))[0].f2 > 0
+
+
+def test_outside_reference_is_a_subset(sets):
+    from setsim.operators.reference import ml_minhash_join
+
+    exact = set(rows(set_similarity_self_join(sets, P.Jaccard("0.8"))))
+    found = set(rows(ml_minhash_join(sets, "0.8", tables=8)))
+    assert found <= exact and len(found) >= 0.8 * len(exact)
