@@ -120,7 +120,8 @@ def planted_typos(rows: DataFrame, k: int) -> DataFrame:
 
 def weighted_docs(spark: SparkSession, d: str) -> DataFrame:
     sets = docs(spark, d).persist()
-    return weighted.attach(sets, weighted.idf_weights(sets)).persist()
+    # enumeration is all computing: over all cores, however few bytes the sets have
+    return weighted.attach(sets, weighted.idf_weights(sets)).repartition(spark.sparkContext.defaultParallelism, "id").persist()
 
 
 # ---- helpers ----------------------------------------------------------------------------------------------------
