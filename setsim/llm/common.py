@@ -61,6 +61,11 @@ def crc_fold(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 3, F.lit(0))
 
 
+def unit_of(column: str, seed: int) -> Column:
+    """A number from 0 to below 1 by a hash, fine enough for samples of a few rows out of 10^15."""
+    return F.pmod(F.xxhash64(column, F.lit(seed)), F.lit(1 << 52)) / (1 << 52)
+
+
 def fold_of(doc_id) -> int:
     return zlib.crc32(str(doc_id).encode()) % 3
 

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from setsim.llm.common import chunks_of, crc_fold, table
+from setsim.llm.common import chunks_of, crc_fold, table, unit_of
 
 NS = (1, 2, 3, 4)
 SLOTS_LOG2 = 20
@@ -157,7 +157,7 @@ def sample(docs: DataFrame, rows_per_language: int) -> dict[str, list[str]]:
     if not known:
         return {}
     rate = F.create_map(*(F.lit(x) for k, n in known.items() for x in (k, min(1.0, rows_per_language / n))))
-    unit = F.pmod(F.xxhash64("doc_id", F.lit(8)), F.lit(1 << 20)) / (1 << 20)
+    unit = unit_of("doc_id", 8)
     out: dict[str, list[str]] = {k: [] for k in known}
     for r in labelled.where(F.col("text").isNotNull() & (unit < rate[F.col("lang")])).select("lang", "text").collect():
         out[r["lang"]].append(r["text"])

@@ -222,3 +222,24 @@ def near_duplicates(vectors: DataFrame, threshold: float = THRESHOLD) -> DataFra
 
 def op2_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "embeddings", "vec_id", "embedding", "label"))
+
+
+#: The same rows in SQL: all pairs of a label, and closure over the links.
+OP2_SQL = r"""
+WITH RECURSIVE v AS (
+  SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS x,
+         coalesce(label IS NOT NULL AND len(list_filter(embedding, lambda y: y IS NULL OR NOT isfinite(y))) = 0 AND len(list_filter(embedding, lambda y: y <> 0)) > 0, false) AS valid
+  FROM embeddings
+), link AS (
+  SELECT a.vec_id AS u, b.vec_id AS v FROM v a JOIN v b ON a.label = b.label AND len(a.x) = len(b.x) AND a.vec_id <> b.vec_id
+  WHERE a.valid AND b.valid AND list_cosine_similarity(a.x, b.x) >= 0.93
+), reach AS (
+  SELECT vec_id, vec_id AS other FROM v
+  UNION
+  SELECT reach.vec_id, link.v FROM reach JOIN link ON link.u = reach.other
+), n AS (
+  SELECT u, count(*) AS n FROM link GROUP BY u
+)
+SELECT r.vec_id, CAST(coalesce(any_value(n.n), 0) AS BIGINT) AS n_links, min(r.other) AS component_id, r.vec_id = min(r.other) AS kept
+FROM reach r LEFT JOIN n ON n.u = r.vec_id GROUP BY r.vec_id
+"""

@@ -251,3 +251,24 @@ def without_repeats(docs: DataFrame) -> DataFrame:
 
 def op9_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(table(spark, sf_dir, "documents", "doc_id", "text")).drop("kept")
+
+
+#: The same rows in SQL: every window of every document as text.
+OP9_SQL = r"""
+WITH d AS (
+  SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS words FROM documents
+), w AS (
+  SELECT doc_id, i, min(doc_id) OVER (PARTITION BY array_to_string(words[i:i + 12], ' ')) AS first_id
+  FROM (SELECT doc_id, words, unnest(range(1, len(words) - 11)) AS i FROM d)
+), gone AS (
+  SELECT DISTINCT doc_id, unnest(range(i, i + 13)) AS j FROM w WHERE first_id < doc_id
+), kept AS (
+  SELECT x.doc_id, string_agg(x.word, ' ' ORDER BY x.j) AS line, count(*) AS n
+  FROM (SELECT doc_id, unnest(words) AS word, unnest(range(1, len(words) + 1)) AS j FROM d) x
+  ANTI JOIN gone ON gone.doc_id = x.doc_id AND gone.j = x.j
+  GROUP BY x.doc_id
+)
+SELECT d.doc_id, CAST(len(words) AS BIGINT) AS n_words, CAST(len(words) - coalesce(n, 0) AS BIGINT) AS n_removed,
+       sha256(coalesce(line, '')) AS kept_sha256
+FROM d LEFT JOIN kept ON kept.doc_id = d.doc_id
+"""

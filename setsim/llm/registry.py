@@ -21,4 +21,9 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_mix": mixing.OP10_SQL}
+    return {
+        "op1_substring": runindex.OP1_SQL,
+        "op2_lattice": lattice.OP2_SQL,
+        "op9_phrases": phrases.OP9_SQL,
+        "op10_mix": mixing.OP10_SQL,
+    }

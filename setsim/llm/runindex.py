@@ -213,3 +213,34 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
 
 def op1_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(table(spark, sf_dir, "documents", "doc_id", "text")).drop("spans")
+
+
+#: The same rows in SQL: every window of every document by its digest; hex digits stand for bytes, pieces keep substr short.
+OP1_SQL = r"""
+WITH d AS (
+  SELECT doc_id, hex(coalesce(text, '')) AS h FROM documents
+), p AS (
+  SELECT doc_id, c, substr(h, 2000 * c + 1, 2098) AS part FROM (SELECT doc_id, h, unnest(range(length(h) // 2000 + 1)) AS c FROM d)
+), w AS (
+  SELECT doc_id, 1000 * c + i AS i, md5_number(substr(part, 2 * i + 1, 100)) AS key
+  FROM (SELECT doc_id, c, part, unnest(range(least(1000, (length(part) - 98) // 2))) AS i FROM p WHERE length(part) >= 100)
+), hit AS (
+  SELECT doc_id, i FROM (SELECT doc_id, i, min(doc_id) OVER (PARTITION BY key) AS first_id FROM w) WHERE first_id < doc_id
+), run AS (
+  SELECT doc_id, i, sum(fresh) OVER (PARTITION BY doc_id ORDER BY i ROWS UNBOUNDED PRECEDING) AS run
+  FROM (SELECT doc_id, i, CASE WHEN i <= lag(i) OVER (PARTITION BY doc_id ORDER BY i) + 50 THEN 0 ELSE 1 END AS fresh FROM hit)
+), span AS (
+  SELECT doc_id, min(i) AS a, max(i) + 50 AS b FROM run GROUP BY doc_id, run
+), cut AS (
+  SELECT doc_id, coalesce(lag(b) OVER o, 0) AS a, s.a AS b FROM span s WINDOW o AS (PARTITION BY doc_id ORDER BY s.a)
+  UNION ALL
+  SELECT d.doc_id, coalesce(max(b), 0), any_value(length(h) // 2) FROM d LEFT JOIN span ON span.doc_id = d.doc_id GROUP BY d.doc_id
+), kept AS (
+  SELECT d.doc_id, string_agg(substr(h, 2 * a + 1, 2 * (b - a)), '' ORDER BY a) AS k FROM cut JOIN d ON d.doc_id = cut.doc_id GROUP BY d.doc_id
+), n AS (
+  SELECT doc_id, sum(b - a) AS removed, count(*) AS spans FROM span GROUP BY doc_id
+)
+SELECT d.doc_id, CAST(length(h) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(removed, 0) AS BIGINT) AS n_removed,
+       CAST(coalesce(spans, 0) AS BIGINT) AS n_spans, sha256(unhex(k)) AS kept_sha256
+FROM d JOIN kept ON kept.doc_id = d.doc_id LEFT JOIN n ON n.doc_id = d.doc_id
+"""

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from setsim.llm.common import crc_fold, table
+from setsim.llm.common import crc_fold, table, unit_of
 
 MAX_TOXIC, MAX_CLEAN = 2000, 4000
 THRESHOLD = 0.7
@@ -244,7 +244,7 @@ def train(docs: DataFrame, labels: DataFrame) -> Model:
     if len(counts) < 2:
         return Model().ready()
     rate = F.when(F.col("toxic") == 1, min(1.0, MAX_TOXIC / counts[1])).otherwise(min(1.0, MAX_CLEAN / counts[0]))
-    unit = F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(1 << 20)) / (1 << 20)
+    unit = unit_of("doc_id", 7)
     chosen = F.broadcast(known.where(unit < rate))  # bounded by MAX_TOXIC + MAX_CLEAN, but for chance
     rows = docs.select("doc_id", "text").join(chosen, "doc_id").select("doc_id", "text", "toxic").collect()
     rows.sort(key=lambda r: r["doc_id"])

@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 import xxhash
 
-from setsim.llm import langid, lattice, mixing, mjpeg, packing, phrases, runindex, simhash, toxicity, wrapper
+from setsim.llm import langid, lattice, mixing, mjpeg, packing, phrases, registry, runindex, simhash, toxicity, wrapper
 from setsim.llm.components import components
 
 #: Extra columns that clash with names used inside the operators.
@@ -369,14 +369,17 @@ def test_pipeline(spark, sf):
     assert c.ORACLE_SQL is None
 
 
-def test_mixing_sql(spark, sf):
+@pytest.mark.parametrize("name", sorted(registry.oracle_sql()))
+def test_query_equals_sql(spark, sf, name):
     import duckdb
 
     con = duckdb.connect()
-    con.sql(f"CREATE VIEW documents AS SELECT * FROM '{sf}/documents.parquet'")
-    want = con.sql(mixing.OP10_SQL).df().sort_values("doc_id").reset_index(drop=True)
-    got = mixing.op10_mix(spark, sf).toPandas().sort_values("doc_id").reset_index(drop=True)
-    assert (got[want.columns] == want).all().all()
+    for t in ("documents", "embeddings"):
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    want = con.sql(registry.oracle_sql()[name])
+    got = registry.queries()[name](spark, sf)
+    assert sorted(got.columns) == sorted(want.columns)
+    assert rows_of(got, *want.columns) == sorted(want.fetchall(), key=str)
 
 
 def test_equal_engines(spark, sf):
