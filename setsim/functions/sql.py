@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import SparkSession
+from pyspark.sql.functions import udtf
 
 DEFINITIONS = {
     "overlap_size(a ARRAY<BIGINT>, b ARRAY<BIGINT>)": ("BIGINT", "CAST(size(array_intersect(a, b)) AS BIGINT)"),
@@ -23,8 +24,28 @@ DEFINITIONS = {
 }
 
 
+class HeavyPrefixSignatures:
+    """Rows of the table function heavy_prefix_signatures(elems, weights, t, heavy): a signature's elements, sorted.
+
+    A set with more than MAX_SIGNATURES of them is an error; the join in operators/weighted.py has a way around that.
+    """
+
+    def eval(self, elems: list[int], weights: list[int], t: int, heavy: int):
+        from setsim.operators.weighted import heavy_prefixes
+
+        if elems is None or weights is None:
+            return
+        order = sorted(range(len(elems)), key=lambda i: (-weights[i], elems[i]))
+        found = heavy_prefixes([weights[i] for i in order], t, heavy)
+        if found is None:
+            raise ValueError("too many signatures")
+        for taken in found:
+            yield (sorted(elems[order[i]] for i in taken),)
+
+
 def register_functions(spark: SparkSession) -> None:
-    """CREATE TEMPORARY FUNCTION for each, so that they inline into the plan like any expression."""
+    """CREATE TEMPORARY FUNCTION for each, so that they inline into the plan like any expression; one table function."""
+    spark.udtf.register("heavy_prefix_signatures", udtf(HeavyPrefixSignatures, returnType="elems array<bigint>"))
     for head, (kind, body) in DEFINITIONS.items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {head} RETURNS {kind} RETURN {body}")
 

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from setsim.functions import tokens
+from setsim.operators import measures
 from setsim.operators.join import candidates, set_similarity_join, set_similarity_self_join
 from setsim.operators.schemes import Prefix, TwoLevel
 from setsim.plans.predicates import Hamming, Predicate
@@ -25,14 +26,8 @@ def gram_sets(strings: DataFrame, n: int = 1) -> DataFrame:
     return sets_of(strings, F.col("id"), tokens.hashed(tokens.numbered(tokens.qgrams(F.col("str"), n))))
 
 
-def edit_distance_join(strings: DataFrame, k: int, n: int = 1, scheme: str = "two_level", bound: str = "safe", prefilter: bool = False, params: tuple[int, int] | None = None) -> DataFrame:
-    """Pairs id1 < id2 within edit distance k: id1, id2, dist. strings: id, str (null strings are left out).
-
-    Equal strings are joined as one and expanded at the end. Candidates go straight to the bounded edit check;
-    prefilter tests the bags' distance before it. Lengths differ by at most k, which is tested inside the join.
-    """
-    strings = strings.where("id IS NOT NULL AND str IS NOT NULL").select(F.col("id").cast("bigint").alias("id"), "str")
-    one = strings.groupBy("str").agg(F.min("id").alias("id"))
+def _gram_candidates(one: DataFrame, k: int, n: int, scheme: str, bound: str = "safe", params: tuple[int, int] | None = None):
+    """Signatures, candidates, bags and the bags' predicate. one: distinct strings."""
     bags = gram_sets(one, n)
     h = safe_threshold(k, n, bound)
     pred = Hamming(h)
@@ -42,7 +37,33 @@ def edit_distance_join(strings: DataFrame, k: int, n: int = 1, scheme: str = "tw
         made = Prefix().prepare(pred, bags)
     sig = made.signatures(bags)
     # a bag has (length - n + 1) grams, so its size is the string's length up to a constant
-    found = candidates(sig, sig, _Near(k, h), True)
+    return sig, candidates(sig, sig, _Near(k, h), True), bags, pred
+
+
+def edit_filter_report(strings: DataFrame, k: int, n: int, scheme: str) -> DataFrame:
+    """Cost of an edit join over distinct strings: k, n, scheme, signatures, collisions, f2, candidates, results and
+    false_positives, the candidates that the edit check throws out."""
+    one = strings.where("id IS NOT NULL AND str IS NOT NULL").groupBy("str").agg(F.min("id").alias("id"))
+    sig, found, _, _ = _gram_candidates(one, k, n, scheme)
+    left, right = (one.select(F.col("id").alias(f"id{i}"), F.col("str").alias(f"s{i}")) for i in (1, 2))
+    close = F.sum((F.levenshtein("s1", "s2", k) >= 0).cast("bigint"))
+    checked = found.join(left, "id1").join(right, "id2").agg(F.count("*").alias("candidates"), F.coalesce(close, F.lit(0)).alias("results"))
+    out = measures.f2(sig).crossJoin(checked)  # one row each
+    return out.select(
+        F.lit(k).cast("bigint").alias("k"), F.lit(n).cast("bigint").alias("n"), F.lit(scheme).alias("scheme"),
+        "signatures", "collisions", "f2", "candidates", "results", (F.col("candidates") - F.col("results")).alias("false_positives"),
+    )
+
+
+def edit_distance_join(strings: DataFrame, k: int, n: int = 1, scheme: str = "two_level", bound: str = "safe", prefilter: bool = False, params: tuple[int, int] | None = None) -> DataFrame:
+    """Pairs id1 < id2 within edit distance k: id1, id2, dist. strings: id, str (null strings are left out).
+
+    Equal strings are joined as one and expanded at the end. Candidates go straight to the bounded edit check;
+    prefilter tests the bags' distance before it. Lengths differ by at most k, which is tested inside the join.
+    """
+    strings = strings.where("id IS NOT NULL AND str IS NOT NULL").select(F.col("id").cast("bigint").alias("id"), "str")
+    one = strings.groupBy("str").agg(F.min("id").alias("id"))
+    _, found, bags, pred = _gram_candidates(one, k, n, scheme, bound, params)
     if prefilter:
         from setsim.operators.join import verify_arrays
 

@@ -94,8 +94,8 @@ DFS, TAIL, OVER = 0, 1, 2
 def signatures(sets: DataFrame, levels: list[tuple[int, int, int, int]], heavy: int | None, limit: int = MAX_SIGNATURES) -> DataFrame:
     """levels: (number, low, high, t): a set enters the level of its band and the next (one level: only that).
 
-    heavy None: weighted prefixes instead of enumeration. kind: DFS for enumerated signatures; a set with too many of
-    them has prefix signatures OVER, and every set has prefix signatures TAIL that only those may meet.
+    heavy None: weighted prefixes, kind TAIL, instead of enumeration. kind: DFS for enumerated signatures; a set with too
+    many of them has its prefix signatures instead, kind OVER, which meet the TAIL signatures of all sets.
     """
     single = len(levels) == 1
 
@@ -117,8 +117,8 @@ def signatures(sets: DataFrame, levels: list[tuple[int, int, int, int]], heavy:
                     found = heavy_prefixes(w, t, heavy, order, limit) if heavy is not None else None
                     for taken in found or ():
                         out.append((row["id"], wsize, band, number, DFS, digest(number, 0, sorted(elems[i] for i in taken))))
-                    kind = OVER if heavy is not None and found is None else TAIL
-                    for i in range(weighted_prefix(w, t)):
+                    kind = TAIL if heavy is None else OVER
+                    for i in range(weighted_prefix(w, t) if found is None else 0):
                         out.append((row["id"], wsize, band, number, kind, digest(number, 1, [elems[i]])))
                     if len(out) > 50_000:
                         yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), _ARROW)], schema=_ARROW)
@@ -169,15 +169,31 @@ def weighted_self_join(sets: DataFrame, pred, scheme: str = "heavy_prefix", prun
         sig = signatures(sets, levels, None)
         return verify_weighted(_pairs(sig, pred, "prefix"), sets, pred)
     heavy = prune_weight if prune_weight is not None else round(SCALE * math.log(max(2, sets.count())))
-    sig = signatures(sets, levels, heavy, limit)
+    # enumeration is the dear part and its rows are read twice
+    sig = signatures(sets, levels, heavy, limit).persist()
     found = _pairs(sig.where(F.col("kind") == DFS), pred, "dfs")
+    over = sig.where(F.col("kind") == OVER).select("sig").distinct()
+    if not over.agg(F.count("*")).first()[0]:
+        return verify_weighted(found, sets, pred)
     # a set with too many signatures meets all others by its prefix
-    tails = sig.where(F.col("kind") != DFS)
-    over = tails.where(F.col("kind") == OVER).select("sig").distinct()
+    tails = signatures(sets, levels, None)
     crowded = tails.join(over, "sig", "left_semi")
     return verify_weighted(found.unionByName(_pairs(crowded, pred, "over")).distinct(), sets, pred)
 
 
+def prune_weight_report(sets: DataFrame, pred, factors: tuple[float, ...] = (0.25, 0.5, 0.75, 1.0, 1.5, 2.0), limit: int = MAX_SIGNATURES) -> DataFrame:
+    """Intermediate size of heavy prefixes by how heavy they must be, as a multiple of 1000 ln N."""
+    from setsim.operators import measures
+
+    usual, levels, out = SCALE * math.log(max(2, sets.count())), levels_of(sets, pred), None
+    for f in factors:
+        heavy = max(1, round(f * usual))
+        sig = signatures(sets, levels, heavy, limit).where(F.col("kind") == DFS)
+        row = measures.f2(sig).select(F.lit(f).alias("factor"), F.lit(heavy).cast("bigint").alias("prune_weight"), "signatures", "collisions", "f2")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 def copies(sets: DataFrame, scale: int = 1) -> DataFrame:
     """Weighted sets as plain sets: w div scale numbered copies of each element (id, elems, len)."""
     each = F.transform(

@@ -61,14 +61,31 @@ def jaccard(p: int, q: int) -> str:
     return f"{p + q} * isize >= {p} * (len1 + len2)"
 
 
-WEIGHTS = f"""
-WITH e AS ({DOCS}), f AS (SELECT elem, count(*) AS freq FROM e GROUP BY elem),
-w AS (SELECT elem, CAST(round(1000 * ln((SELECT count(*) FROM documents)::DOUBLE / freq)) AS BIGINT) AS w FROM f),
+DISTINCT_LINES = f"SELECT DISTINCT str FROM ({LINE_ROWS})"
+
+
+def weights(elements: str, sets: str, scale: int = 1000) -> str:
+    """Pairs p of weighted sets (n: their sizes) that have a word in common. sets: one row a set."""
+    return f"""
+WITH e AS ({elements}), f AS (SELECT elem, count(*) AS freq FROM e GROUP BY elem),
+w AS (SELECT elem, CAST(round({scale} * ln((SELECT count(*) FROM ({sets}))::DOUBLE / freq)) AS BIGINT) AS w FROM f),
 x AS (SELECT id, e.elem, w FROM e JOIN w ON e.elem = w.elem WHERE w > 0),
 n AS (SELECT id, CAST(sum(w) AS BIGINT) AS ws FROM x GROUP BY id),
 o AS (SELECT a.id AS id1, b.id AS id2, CAST(sum(a.w) AS BIGINT) AS wisize FROM x a JOIN x b ON a.elem = b.elem AND a.id < b.id GROUP BY ALL),
-p AS (SELECT id1, id2, wisize, s.ws AS w1, t.ws AS w2 FROM o JOIN n s ON s.id = id1 JOIN n t ON t.id = id2)
-SELECT id1, id2, wisize, w1, w2 FROM p WHERE """
+p AS (SELECT id1, id2, wisize, s.ws AS w1, t.ws AS w2 FROM o JOIN n s ON s.id = id1 JOIN n t ON t.id = id2)"""
+
+
+DOC_WEIGHTS = weights(DOCS, "SELECT doc_id FROM documents") + " SELECT id1, id2, wisize, w1, w2 FROM p WHERE "
+LINE_WEIGHTS = weights(LINES, DISTINCT_LINES) + " SELECT id1, id2, wisize, w1, w2 FROM p WHERE "
+WEIGHTED_HAMMING = weights(LINES, DISTINCT_LINES, 1) + """,
+h AS (SELECT s.id AS id1, t.id AS id2, coalesce(wisize, 0) AS wisize, s.ws AS w1, t.ws AS w2
+  FROM n s JOIN n t ON s.id < t.id AND abs(s.ws - t.ws) <= 8 LEFT JOIN o ON o.id1 = s.id AND o.id2 = t.id)
+SELECT * FROM h WHERE w1 + w2 - 2 * wisize <= 8"""
+COPIES = weights(DOCS, "SELECT doc_id FROM documents") + """,
+c AS (SELECT id, elem, CAST(round(w / 1000) AS BIGINT) AS c FROM x WHERE round(w / 1000) >= 1),
+m AS (SELECT id, CAST(sum(c) AS BIGINT) AS len FROM c GROUP BY id),
+i AS (SELECT a.id AS id1, b.id AS id2, CAST(sum(a.c) AS BIGINT) AS isize FROM c a JOIN c b ON a.elem = b.elem AND a.id < b.id GROUP BY ALL)
+SELECT id1, id2, isize, s.len AS len1, t.len AS len2 FROM i JOIN m s ON s.id = id1 JOIN m t ON t.id = id2 WHERE 9 * isize >= 4 * (s.len + t.len)"""
 
 
 def edit(strings: str, k: int) -> str:
@@ -148,7 +165,8 @@ def oracle_sql() -> dict[str, str]:
     for tag, p, q in (("080", 4, 5), ("085", 17, 20), ("090", 9, 10)):
         for suffix in ("", "_pf"):
             out[f"jaccard_docs_{tag}{suffix}"] = self_join(DOCS, jaccard(p, q))
-            out[f"wjaccard_docs_{tag}{suffix}"] = f"{WEIGHTS} {p + q} * wisize >= {p} * (w1 + w2)"
+            out[f"wjaccard_docs_{tag}{suffix}"] = f"{DOC_WEIGHTS} {p + q} * wisize >= {p} * (w1 + w2)"
+            out[f"wjaccard_lines_{tag}{suffix}"] = f"{LINE_WEIGHTS} {p + q} * wisize >= {p} * (w1 + w2)"
     for name in ("id", "plain_pf"):
         out[f"jaccard_docs_080_{name}"] = out["jaccard_docs_080"]
     out |= {
@@ -172,7 +190,9 @@ def oracle_sql() -> dict[str, str]:
         "containment_join": self_join(DOCS, "10 * isize >= 9 * least(len1, len2)", "id1, id2, isize"),
         "binary_jaccard": join(CONV, DOCS, "23 * isize >= 3 * (len1 + len2)", "id_r, id_s, isize"),
         "binary_contain": join(BENCH, DOCS, "10 * isize >= 9 * len1", "id_r, id_s, isize"),
-        "woverlap_join": f"{WEIGHTS} wisize >= 400000",
+        "woverlap_join": f"{DOC_WEIGHTS} wisize >= 400000",
+        "wjaccard_copies": COPIES,
+        "whamming_lines": WEIGHTED_HAMMING,
         "copies_bag": "SELECT id, elem, unnest(range(1, w + 1)) AS occ FROM (SELECT l_orderkey AS id, l_partkey AS elem, CAST(sum(l_quantity) AS BIGINT) AS w FROM lineitem GROUP BY 1, 2) WHERE w > 0",
         "idf_weights": f"WITH e AS ({DOCS}) SELECT elem, count(*) AS freq, CAST(round(1000 * ln((SELECT count(*) FROM documents)::DOUBLE / count(*))) AS BIGINT) AS w FROM e GROUP BY elem",
         "edit_join_url": edit(URLS, 3),

@@ -20,7 +20,7 @@ from setsim.operators.reference import ml_minhash_join
 from setsim.operators.schemes import Banded, Identity, MinHash, Prefix, TwoLevel
 from setsim.plans import predicates as P
 from setsim.plans.bands import size_bands
-from setsim.plans.tuning import tune_two_level
+from setsim.plans.tuning import choose_scheme, tune_two_level
 from setsim.sources.sets import from_groups, from_text, read_table, sets_of, spread, to_rows
 from setsim.streaming import windows
 
@@ -118,10 +118,17 @@ def planted_typos(rows: DataFrame, k: int) -> DataFrame:
     return rows.select((-F.col("id") - 1).alias("id"), out.alias("str"))
 
 
-def weighted_docs(spark: SparkSession, d: str) -> DataFrame:
-    sets = docs(spark, d).persist()
-    # enumeration is all computing: over all cores, however few bytes the sets have
-    return weighted.attach(sets, weighted.idf_weights(sets)).repartition(spark.sparkContext.defaultParallelism, "id").persist()
+def weighted_by_idf(collection: Callable, scale: int = weighted.SCALE) -> Callable:
+    def make(spark: SparkSession, d: str) -> DataFrame:
+        sets = collection(spark, d).persist()
+        # enumeration is all computing: over all cores, however few bytes the sets have
+        return weighted.attach(sets, weighted.idf_weights(sets, scale=scale)).repartition(spark.sparkContext.defaultParallelism, "id").persist()
+
+    return make
+
+
+weighted_docs = weighted_by_idf(docs)
+weighted_lines = weighted_by_idf(lines)
 
 
 # ---- helpers ----------------------------------------------------------------------------------------------------
@@ -140,8 +147,8 @@ def distances(query: Query) -> Query:
     return lambda spark, d: query(spark, d).select("id1", "id2", (F.col("len1") + F.col("len2") - 2 * F.col("isize")).alias("dist"))
 
 
-def weighted_join(pred, scheme: str = "heavy_prefix", **more) -> Query:
-    return lambda spark, d: weighted.weighted_self_join(weighted_docs(spark, d), pred, scheme, **more)
+def weighted_join(pred, scheme: str = "heavy_prefix", sets: Callable = weighted_docs, **more) -> Query:
+    return lambda spark, d: weighted.weighted_self_join(sets(spark, d), pred, scheme, **more)
 
 
 def edits(rows: Callable, k: int, **more) -> Query:
@@ -171,6 +178,15 @@ def wjaccard_lsh(spark, d):
     return weighted.weighted_minhash(weighted_docs(spark, d), "0.8")
 
 
+def whamming_lines(spark, d):
+    """Lines whose differing words weigh at most 8, the weights being ln(N / frequency) as whole numbers."""
+    return weighted.weighted_hamming_join(weighted_by_idf(lines, 1)(spark, d), P.WeightedHamming(8))
+
+
+def prune_weight_sweep(spark, d):
+    return weighted.prune_weight_report(weighted_lines(spark, d), P.WeightedJaccard("0.8"))
+
+
 def copies_bag(spark, d):
     """Parts in orders with their whole quantities as weights: numbered copies."""
     li = read_table(spark, d, "lineitem", "l_orderkey", "l_partkey", "l_quantity")
@@ -188,6 +204,17 @@ def edit_bound_recall(spark, d):
     return strings.edit_bound_ablation(urls(spark, d), 3, 1)
 
 
+def gram_length_sweep(spark, d):
+    """Work and false positives of the edit join over urls by n-gram length, for both schemes."""
+    strs, out = urls(spark, d).persist(), None
+    for k in (1, 3):
+        for n in range(1, 7):
+            for scheme in ("two_level", "prefix"):
+                row = strings.edit_filter_report(strs, k, n, scheme)
+                out = row if out is None else out.unionByName(row)
+    return out
+
+
 def ngram_sets(spark, d):
     return urls(spark, d).select("id", F.explode(F.array_distinct(tokens.qgrams(F.col("str"), 3))).alias("gram"))
 
@@ -357,6 +384,38 @@ def tune_grid(spark, d):
     return out
 
 
+def time_split(spark, d):
+    """Seconds of signatures, candidates and verification by scheme, over lines at 0.8."""
+    sets, rows = lines(spark, d).where("len > 0").persist(), []
+    for name, scheme in (("two_level", Banded()), ("banded_prefix", Prefix(banded=True)), ("lsh_95", MinHash("0.8"))):
+        out, times, sizes = measures.timed_join(sets, P.Jaccard("0.8"), scheme)
+        out.unpersist()
+        rows += [(name, step, sizes[of], times[step]) for step, of in (("signatures", "signatures"), ("candidates", "candidates"), ("verify", "results"))]
+    return spark.createDataFrame(rows, "scheme string, step string, rows long, seconds double")
+
+
+def time_agreement(spark, d):
+    """Whether intermediate size predicts time: both by setting on the synthetic sets at 0.8, and their ranks' correlation."""
+    sets, rows = synthetic(spark, d).persist(), []
+    for n1, n2 in ((2, 8), (3, 5), (4, 4), (6, 3), (9, 3)):
+        scheme = _AsHamming(10, n1, n2)
+        size = measures.f2(scheme.signatures(sets)).first()["f2"]
+        out, times, _ = measures.timed_join(sets, P.Jaccard("0.8"), scheme)
+        out.unpersist()
+        rows.append((n1, n2, size, sum(times.values())))
+    found = spark.createDataFrame(rows, "n1 long, n2 long, f2 long, seconds double")
+    return found.crossJoin(measures.rank_agreement(found, "f2", "seconds"))  # one row on the right
+
+
+def scheme_choice(spark, d):
+    """What choose_scheme takes for each collection at 0.8."""
+    rows = []
+    for name, collection in (("docs", docs), ("lines", lines), ("parts", parts), ("orders", order_parts), ("users", user_props)):
+        chosen = choose_scheme(collection(spark, d).persist(), P.Jaccard("0.8"))
+        rows.append((name, chosen.name, bool(getattr(chosen, "banded", isinstance(chosen, Banded))), chosen.exact))
+    return spark.createDataFrame(rows, "collection string, scheme string, banded boolean, exact boolean")
+
+
 def _estimates(spark, found):
     return spark.createDataFrame([(e.scheme.n1, e.scheme.n2, e.signatures, e.collisions, e.f2) for e in found], "n1 long, n2 long, signatures double, collisions double, f2 double")
 
@@ -449,6 +508,9 @@ def queries() -> dict[str, Query]:
         out[f"jaccard_docs_{tag}_pf"] = self_join(docs, P.Jaccard(g), "banded_prefix")
         out[f"wjaccard_docs_{tag}"] = weighted_join(P.WeightedJaccard(g))
         out[f"wjaccard_docs_{tag}_pf"] = weighted_join(P.WeightedJaccard(g), "prefix")
+        out[f"wjaccard_lines_{tag}"] = weighted_join(P.WeightedJaccard(g), sets=weighted_lines)
+        out[f"wjaccard_lines_{tag}_pf"] = weighted_join(P.WeightedJaccard(g), "prefix", weighted_lines)
+        out[f"wjaccard_lines_{tag}_lsh"] = lambda spark, d, g=g: weighted.weighted_minhash(weighted_lines(spark, d), g)
     out |= {
         "jaccard_docs_080_id": self_join(docs, P.Jaccard("0.8"), "identity", "count"),
         "jaccard_docs_080_plain_pf": self_join(docs, P.Jaccard("0.8"), "prefix"),
@@ -481,6 +543,8 @@ def queries() -> dict[str, Query]:
         "woverlap_join": weighted_join(P.WeightedOverlap(400_000), limit=200),
         "wjaccard_copies": wjaccard_copies,
         "wjaccard_lsh": wjaccard_lsh,
+        "whamming_lines": whamming_lines,
+        "prune_weight_sweep": prune_weight_sweep,
         "copies_bag": copies_bag,
         "idf_weights": idf,
         "edit_join_url": edits(urls, 3),
@@ -513,6 +577,10 @@ def queries() -> dict[str, Query]:
         "collision_curve": collision_curve,
         "tradeoff_n1": tradeoff_n1,
         "tune_grid": tune_grid,
+        "gram_length_sweep": gram_length_sweep,
+        "time_split": time_split,
+        "time_agreement": time_agreement,
+        "scheme_choice": scheme_choice,
         "scaling_slope_identity": scaling_slope("identity"),
         "scaling_slope_prefix": scaling_slope("prefix"),
         "scaling_slope_two_level": scaling_slope("two_level"),

@@ -141,6 +141,8 @@ def test_sql_functions(spark, sets):
     register_functions(spark)
     row = spark.sql("SELECT hamming_size(array(1L,2L,3L), array(2L,3L,4L)) h, jaccard_size(array(1L,2L,3L), array(2L,3L,4L)) j, qgrams('abcd', 3) g, size(partition_sigs(array(1L,2L), 3, 7L)) s").first()
     assert (row["h"], row["j"], row["g"], row["s"]) == (2, 0.5, ["abc", "bcd"], 3)
+    found = spark.sql("SELECT * FROM heavy_prefix_signatures(array(1L,2L,3L,4L,5L,6L,7L), array(8L,4L,3L,2L,1L,1L,1L), 17, 14)").collect()
+    assert sorted(r["elems"] for r in found) == [[1, 2, 3], [1, 2, 4]]
     sets.createOrReplaceTempView("some_sets")
     similar_pairs(spark, "some_sets", P.Jaccard("0.8"))
     assert spark.sql("SELECT count(*) FROM some_sets_pairs").first()[0] == len(rows(set_similarity_self_join(sets, P.Jaccard("0.8"))))

@@ -10,7 +10,7 @@ TABLES = "region nation customer supplier part orders lineitem events documents
 SOME = [
     "jaccard_docs_080", "jaccard_docs_085_pf", "jaccard_docs_080_id", "jaccard_docs_plain_partition", "jaccard_docs_relational", "jaccard_lines_dup",
     "jaccard_part", "jaccard_orders", "hot_split", "hamming_docs", "hamming_emb", "overlap_join", "maxfraction_join", "cosine_join", "containment_join",
-    "binary_contain", "wjaccard_docs_080", "wjaccard_docs_080_pf", "copies_bag", "idf_weights", "edit_join_url", "edit_join_typos", "edit_bound_recall",
+    "binary_contain", "wjaccard_docs_080", "wjaccard_docs_080_pf", "wjaccard_lines_080", "wjaccard_lines_085_pf", "wjaccard_copies", "whamming_lines", "copies_bag", "idf_weights", "edit_join_url", "edit_join_typos", "edit_bound_recall",
     "ngram_bags", "semantic_group_join", "band_table", "band_membership", "signature_count_table", "prefix_signatures", "f2_identity",
     "topk_neighbours", "dup_clusters", "dedup_survivors", "result_cube", "exact_vs_pf_diff", "sliding_sets", "session_sets", "page_text_tokens",
 ]
@@ -56,3 +56,12 @@ def test_entry(spark):
 
     assert e.entry(spark).columns == ["id1", "id2", "isize", "len1", "len2"]
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+def test_gram_lengths(spark, sf):
+    rows = workloads.queries()["gram_length_sweep"](spark, sf).where("k = 1").collect()
+    by = {(r["scheme"], r["n"]): r for r in rows}
+    assert len({r["results"] for r in rows}) == 1
+    assert by["two_level", 1]["signatures"] < by["two_level", 6]["signatures"]
+    # short grams suit the two-level scheme, longer ones prefixes
+    assert by["two_level", 1]["f2"] < by["prefix", 1]["f2"] and by["prefix", 3]["f2"] < by["prefix", 1]["f2"]
