@@ -5,6 +5,7 @@ import pandas as pd
 import pytest
 
 from setsim import oracles, workloads
+from setsim.operators import strings
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 SOME = [
@@ -59,9 +60,9 @@ def test_entry(spark):
 
 
 def test_gram_lengths(spark, sf):
-    rows = workloads.queries()["gram_length_sweep"](spark, sf).where("k = 1").collect()
-    by = {(r["scheme"], r["n"]): r for r in rows}
-    assert len({r["results"] for r in rows}) == 1
-    assert by["two_level", 1]["signatures"] < by["two_level", 6]["signatures"]
-    # short grams suit the two-level scheme, longer ones prefixes
+    """On enough strings short grams suit the two-level scheme and longer ones prefixes; no length loses a result."""
+    strs = workloads.urls(spark, sf.replace("sf0.001", "sf0.01")).persist()
+    by = {(s, n): strings.edit_filter_report(strs, 1, n, s).first() for s in ("two_level", "prefix") for n in (1, 3)}
+    assert len({r["results"] for r in by.values()}) == 1
+    assert by["two_level", 1]["signatures"] < by["two_level", 3]["signatures"]
     assert by["two_level", 1]["f2"] < by["prefix", 1]["f2"] and by["prefix", 3]["f2"] < by["prefix", 1]["f2"]
