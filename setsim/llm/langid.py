@@ -1,7 +1,7 @@
 """Language identification with bit-sliced Bloom filters of letter n-grams.
 
-One table of 64-bit slots holds the filters of up to 64 languages: bit l of a slot belongs to language l. An n-gram
-has two slots; the AND of both is the set of all languages that contain it, from two look-ups however many languages
+One table holds the filters of all languages: bit l of a slot belongs to language l, a slot being as many 64-bit words
+as the languages need. An n-gram has two slots; the AND of both is the set of all languages that contain it, from two look-ups however many languages
 there are. For a text the bits of all its n-grams are counted by language, longer n-grams weighing more. A filter
 answers yes for a foreign n-gram at the rate of its fill squared; that expected number is taken off the counts. The
 language with the highest corrected count is chosen, ties by code point.
@@ -82,7 +82,7 @@ def grams(points: np.ndarray) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
 @dataclass
 class Filters:
     languages: list[str]
-    slots: np.ndarray
+    slots: np.ndarray  # (slots, words)
     wrong: np.ndarray  # rate of false answers by language
 
     def masks(self, hashes: np.ndarray) -> np.ndarray:
@@ -101,7 +101,7 @@ class Filters:
             some |= total > 0
             masks = self.masks(hashes)
             for i in range(len(self.languages)):
-                bits = np.concatenate([[0], np.cumsum((masks >> np.uint64(i)) & np.uint64(1), dtype=np.int64)])
+                bits = np.concatenate([[0], np.cumsum((masks[:, i // 64] >> np.uint64(i % 64)) & np.uint64(1), dtype=np.int64)])
                 hits = bits[cuts[1:]] - bits[cuts[:-1]]
                 out[:, i] += n * (hits - self.wrong[i] * total) / (1 - self.wrong[i])
         return np.maximum(out, 0), some
@@ -116,8 +116,8 @@ class Filters:
 
 
 def fit(samples: dict[str, list[str]], slots_log2: int = SLOTS_LOG2) -> Filters:
-    """Filters from sample texts by language (at most 64 languages, in code point order)."""
-    names = sorted(samples)[:64]
+    """Filters from sample texts by language (in code point order)."""
+    names = sorted(samples)
     seen = []
     for name in names:
         parts: dict[int, list] = {n: [] for n in NS}
@@ -131,22 +131,20 @@ def fit(samples: dict[str, list[str]], slots_log2: int = SLOTS_LOG2) -> Filters:
             keys, where = np.unique(keys, return_inverse=True)
             merged[n] = keys, np.bincount(where, counts, len(keys)) if len(keys) else np.zeros(0)
         seen.append(merged)
-    slots = np.zeros(1 << slots_log2, np.uint64)
+    slots = np.zeros((1 << slots_log2, max(1, -(-len(names) // 64))), np.uint64)
     low = np.uint64(len(slots) - 1)
     for n in NS:
         keys = np.unique(np.concatenate([m[n][0] for m in seen])) if seen else np.zeros(0, np.uint64)
-        rates = np.zeros((len(names), len(keys)))
-        counts = np.zeros_like(rates)
-        for i, m in enumerate(seen):
-            at = np.searchsorted(keys, m[n][0])
-            counts[i, at] = m[n][1]
-            rates[i] = counts[i] / max(1, m[n][1].sum())
-        top = rates.max(axis=0) if len(names) else np.zeros(0)
-        for i in range(len(names)):
-            mine = keys[(counts[i] >= MIN_COUNT) & (rates[i] >= MIN_SHARE * top)]
+        top, found = np.zeros(len(keys)), []
+        for m in seen:
+            at, rates = np.searchsorted(keys, m[n][0]), m[n][1] / max(1, m[n][1].sum())
+            top[at] = np.maximum(top[at], rates)
+            found.append((at, rates))
+        for i, (m, (at, rates)) in enumerate(zip(seen, found)):
+            mine = m[n][0][(m[n][1] >= MIN_COUNT) & (rates >= MIN_SHARE * top[at])]
             for h in (mine & low, (mine >> np.uint64(32)) & low):
-                np.bitwise_or.at(slots, h, np.uint64(1) << np.uint64(i))
-    fill = np.array([((slots >> np.uint64(i)) & np.uint64(1)).mean() for i in range(len(names))])
+                np.bitwise_or.at(slots[:, i // 64], h, np.uint64(1) << np.uint64(i % 64))
+    fill = np.array([((slots[:, i // 64] >> np.uint64(i % 64)) & np.uint64(1)).mean() for i in range(len(names))])
     return Filters(names, slots, np.minimum(fill**2, 0.99))
 
 
