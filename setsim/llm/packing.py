@@ -53,7 +53,6 @@ class Tokens:
 
         path = _tokenizer_assets.path if folder is None else lambda name: f"{folder}/{name}"
         self.slow = Tokenizer.from_file(path("byte_bpe_50k.json"))
-        self.slow.encode_special_tokens = True
         self.special = "<|endoftext|>"
         self.fast = None
         if engine == "ranks":
