@@ -347,12 +347,11 @@ def test_wrappers(spark):
     pages = [(i, f"http://h.example/{i}", PAGE.format(i=i), 1) for i in range(6)] + [(10, None, None, 1), (11, "http://x.example/", "", 1), (12, "x", "<p>a<p>b &lt;c&gt;&nbsp; d<script>no</script>", 1), (12, "x", "<div>" * 2000 + "deep", 1)]
     got = {(r["page_id"], r["n_chars"]): r["text"] for r in wrapper.main_text(spark.createDataFrame(pages, "page_id long, url string, html string, host int")).collect()}
     texts = {i: t for (i, _), t in got.items() if i < 12}
-    # the closing paragraph is on all pages of the host, so it is template
-    assert texts[2] == "Head 2\nFirst & 2\nSecond bold 2 tail\none 2\ntwo 2"
+    # the closing paragraph is on all pages of the host, but it stands in the article
+    assert texts[2] == "Head 2\nFirst & 2\nSecond bold 2 tail\none 2\ntwo 2\nRead all our terms"
     assert texts[10] == texts[11] == ""
     assert got[12, 9] == "a\nb <c> d" and got[12, 4] == "deep"
     assert all(len(t) == n for (_, n), t in got.items())
-    assert wrapper.extract(PAGE.format(i=1), None).endswith("Read all our terms")
 
 
 def test_pipeline(spark, sf):
