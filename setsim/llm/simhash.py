@@ -37,35 +37,36 @@ UNPACK = 1 << 15
 _LOWER = bytes(range(256)).lower()
 
 
-def fingerprint(text: str | None) -> int:
-    """64-bit fingerprint of a whole text: a bit is set if over half the shingles' hashes have it; 0 for no word."""
-    if not text:
-        return 0
-    words = text.encode("utf-8", "replace").translate(_LOWER).split()
+def shingle_hashes(text: str | None, shingle: int = SHINGLE) -> np.ndarray:
+    """Hashes of all shingles of a whole text in order, repeats included; a shorter text is one shingle, no word none."""
+    words = (text or "").encode("utf-8", "replace").translate(_LOWER).split()
     if not words:
-        return 0
-    h = xxhash.xxh64_intdigest
-    n = max(1, len(words) - SHINGLE + 1)
-    if len(words) <= SHINGLE:
-        return h(b" ".join(words), SEED)
-    line = b" ".join(words)
+        return np.zeros(0, np.uint64)
+    h, line = xxhash.xxh64_intdigest, b" ".join(words)
+    if len(words) <= shingle:
+        return np.array([h(line, SEED)], np.uint64)
+    n = len(words) - shingle + 1
     ends = np.cumsum([len(w) + 1 for w in words])
     starts = np.concatenate([[0], ends[: n - 1]]).tolist()
-    hashes = np.fromiter((h(line[a:b], SEED) for a, b in zip(starts, (ends[SHINGLE - 1 :] - 1).tolist())), np.uint64, n)
+    return np.fromiter((h(line[a:b], SEED) for a, b in zip(starts, (ends[shingle - 1 :] - 1).tolist())), np.uint64, n)
+
+
+def fingerprint(hashes: np.ndarray) -> int:
+    """64-bit fingerprint of a text's shingle hashes: a bit is set if over half of them have it; 0 for none."""
     ones = np.zeros(64, np.int64)
-    for i in range(0, n, UNPACK):
+    for i in range(0, len(hashes), UNPACK):
         part = np.ascontiguousarray(hashes[i : i + UNPACK]).view(np.uint8).reshape(-1, 8)
         ones += np.unpackbits(part, axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(ones * 2 > n, bitorder="little").tobytes(), "little")
+    return int.from_bytes(np.packbits(ones * 2 > len(hashes), bitorder="little").tobytes(), "little")
 
 
-def fingerprints(docs: DataFrame) -> DataFrame:
+def fingerprints(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
     """doc_id, fp (as a signed long). Null and wordless texts have fingerprint 0; repeated rows repeat."""
     schema = pa.schema([("doc_id", pa.int64()), ("fp", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            fps = np.array([fingerprint(t) for t in batch.column(1).to_pylist()], np.uint64).view(np.int64)
+            fps = np.array([fingerprint(shingle_hashes(t, shingle)) for t in batch.column(1).to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps)], schema=schema)
 
     return docs.select(known_id("doc_id"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, fp long")
