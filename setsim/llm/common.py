@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 import zlib
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -82,3 +84,27 @@ def chunks_of(items: Iterable, weight, limit: int) -> Iterator[list]:
         total += w
     if out:
         yield out
+
+
+def trim() -> None:
+    """Give freed memory back, so that a worker that waits for its next task does not hold its last one's arrays."""
+    pa.default_memory_pool().release_unused()
+    give_back = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if give_back:
+        give_back(0)
+
+
+def trimmed(f: Callable) -> Callable:
+    """A function of one group, or of two cogrouped ones, that trims memory behind itself."""
+
+    def one(part):
+        out = f(part)
+        trim()
+        return out
+
+    def two(left, right):
+        out = f(left, right)
+        trim()
+        return out
+
+    return one if f.__code__.co_argcount == 1 else two

@@ -5,17 +5,18 @@ exchange (exchange.py) leaves windows whose anchor (a 5-word phrase) several doc
 hashes of their distinct such windows with the smallest document that has each; buckets confirm the recurring ones and
 say which start in an earlier document elsewhere.
 
-Then every lane of documents is a shard with an automaton of its own: the confirmed phrases that its documents need,
+Then every chunk of a lane is a shard with an automaton of its own: the confirmed phrases that its documents need,
 compiled with pyahocorasick. Of a longer recurring passage only every thirteenth window and the last are compiled,
-which cover the same words. All the lane's documents are streamed through the automaton, which locates every
+which cover the same words. All the chunk's documents are streamed through the automaton, which locates every
 occurrence of every phrase, in whichever document; an occurrence counts unless it stands in the one document in which
 the phrase starts first. So a phrase is shipped and compiled once a shard, however many documents repeat it, and an
-automaton is bounded by the text of its lane.
+automaton is bounded by the text of its chunk.
 """
 
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
 
 import ahocorasick
 import numpy as np
@@ -32,107 +33,52 @@ ANCHOR = 5
 #: Bytes of a word and the space behind it, about; only to size buckets.
 WORD_BYTES = 6
 RESULT = "doc_id long, n_words long, n_removed long, kept_sha256 string, kept array<struct<start:int,end:int>>"
+#: Text bytes of the documents that share an automaton, about.
+CHUNK = 1 << 20
 #: Phrases that no document is exempt from.
 NOBODY = None
 
 
 class Lane:
-    """Words of a lane's documents: text with single spaces, word offsets, symbols for the exchange."""
+    """Words of a lane's documents: one line of text with single spaces, word offsets, symbols for the exchange."""
 
     def __init__(self, docs: pd.DataFrame):
         docs = docs.sort_values("doc_id", kind="stable")
         self.docs, self.number = docs, int(docs["lane"].iloc[0])
-        self.words = [t.encode("utf-8", "replace").split() if isinstance(t, str) else [] for t in docs["text"]]
-        sizes = np.array([len(w) for w in self.words], np.int64)
-        line = np.frombuffer(b" ".join(w for ws in self.words for w in ws), np.uint8)
-        gaps = np.flatnonzero(line == 32)
-        starts = np.concatenate([[0], gaps + 1]) if sizes.sum() else np.zeros(0, np.int64)
-        ends = np.concatenate([gaps, [len(line)]]) if sizes.sum() else np.zeros(0, np.int64)
-        values = ex.Rolling(line).slices(starts, ends)
+        texts = [b" ".join(t.encode("utf-8", "replace").split()) if isinstance(t, str) else b"" for t in docs["text"]]
+        sizes = np.array([t.count(b" ") + 1 if t else 0 for t in texts], np.int64)
+        self.line = b" ".join(t for t in texts if t)
+        raw = np.frombuffer(self.line, np.uint8)
+        gaps = np.flatnonzero(raw == 32)
+        self.starts = np.concatenate([[0], gaps + 1]) if sizes.sum() else np.zeros(0, np.int64)
+        self.ends = np.concatenate([gaps, [len(raw)]]) if sizes.sum() else np.zeros(0, np.int64)
         edges = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64)
-        self.symbols = ex.Symbols(docs["doc_id"].to_numpy(np.int64), edges, values)
-        rolling = ex.Rolling(values)
-        self.anchors = ex.find_anchors(self.symbols, rolling, WINDOW, ANCHOR)
-        self.rolling = rolling
-
-    def windows(self, flags: dict[int, bytes], bits: int) -> Windows:
-        again = ex.recurring(self.anchors, flags, bits)
-        a = self.anchors
-        starts = a.window[again[a.which[a.of_window]]]
-        return Windows(self, starts)
-
-
-class Windows:
-    """Windows with a recurring anchor: distinct ones by hash, smallest document of each, in several documents?"""
-
-    def __init__(self, lane: Lane, starts: np.ndarray):
-        self.lane, self.starts = lane, starts
-        self.owner = lane.symbols.owner(starts)
-        ids = lane.symbols.ids[self.owner]
-        whole = lane.rolling.slices(starts, starts + WINDOW)
-        self.hashes, at, self.which = np.unique(whole, return_index=True, return_inverse=True)
-        second = ex.Rolling(lane.symbols.values, 1)
-        self.check = (second.slices(starts[at], starts[at] + WINDOW) >> np.uint64(32)).astype(np.uint32)
-        self.first = np.full(len(self.hashes), np.iinfo(np.int64).max)
-        np.minimum.at(self.first, self.which, ids)
-        self.ids = ids
-
-    def send(self, bits: int, flags: dict[int, bytes]) -> pd.DataFrame:
-        """Evidence goes to the buckets of the windows; the lane's flags go along to any one of them."""
-        slices = ex.bucket_slices(self.hashes, bits)
-        out = []
-        for i, (bucket, a, b) in enumerate(slices):
-            body = ex.pack(self.hashes[a:b], self.first[a:b], self.check[a:b])
-            out.append((bucket, self.lane.number, b - a, ex.with_flags(pack_flags(flags) if i == 0 else b"", body)))
-        return pd.DataFrame(out, columns=["bucket", "lane", "size", "payload"])
-
-
-def pack_flags(flags: dict[int, bytes]) -> bytes:
-    keys = np.array(sorted(flags), np.int64)
-    sizes = np.array([len(flags[k]) for k in keys.tolist()], np.int64)
-    return np.int64(len(keys)).tobytes() + keys.tobytes() + sizes.tobytes() + b"".join(flags[k] for k in keys.tolist())
-
-
-def unpack_flags(data: bytes) -> dict[int, bytes]:
-    n = int(np.frombuffer(data, np.int64, 1)[0])
-    keys, sizes = np.frombuffer(data, np.int64, n, 8), np.frombuffer(data, np.int64, n, 8 + 8 * n)
-    at, out = 8 + 16 * n, {}
-    for k, s in zip(keys.tolist(), sizes.tolist()):
-        out[k] = data[at : at + s]
-        at += s
-    return out
-
-
-def confirm(part: pd.DataFrame) -> pd.DataFrame:
-    """One bit a window: it starts in a document smaller than all of this lane that have it."""
-    hashes, ids, checks, flags = [], [], [], []
-    for n, data in zip(part["size"], part["payload"]):
-        flag, body = ex.split_flags(data)
-        raw = ex.unpack(body)
-        flags.append(flag)
-        hashes.append(np.frombuffer(raw, np.uint64, n))
-        ids.append(np.frombuffer(raw, np.int64, n, 8 * n))
-        checks.append(np.frombuffer(raw, np.uint32, n, 16 * n))
-    h, own, check = np.concatenate(hashes), np.concatenate(ids), np.concatenate(checks)
-    order = np.lexsort((check, h))
-    fresh = np.ones(len(order), bool)
-    fresh[1:] = (h[order][1:] != h[order][:-1]) | (check[order][1:] != check[order][:-1])
-    starts = np.flatnonzero(fresh)
-    low = np.minimum.reduceat(own[order], starts)
-    bit = np.empty(len(order), bool)
-    bit[order] = np.repeat(low, np.diff(np.append(starts, len(order)))) < own[order]
-    cuts = np.cumsum(part["size"].to_numpy())[:-1]
-    packed = [ex.with_flags(f, np.packbits(x).tobytes()) for f, x in zip(flags, np.split(bit, cuts))]
-    return pd.DataFrame({"lane": part["lane"].to_numpy(), "bucket": part["bucket"].to_numpy(), "payload": packed})
-
-
-def phrases_of(w: Windows, earlier: np.ndarray) -> list[tuple[int, int | None]]:
-    """(window start, exempt document) of the phrases to compile; runs of removable windows are thinned out."""
-    gone = earlier[w.which] | (w.ids > w.first[w.which])
-    starts, which = w.starts[gone], w.which[gone]
+        self.symbols = ex.Symbols(docs["doc_id"].to_numpy(np.int64), edges, ex.word_hashes(raw, self.starts, self.ends))
+        self.anchors = ex.find_anchors(self.symbols, WINDOW, ANCHOR)
+
+    def text(self, start: int, end: int) -> bytes:
+        """Words start .. end - 1, joined by one space."""
+        return self.line[self.starts[start] : self.ends[end - 1]] if end > start else b""
+
+    def claims(self, flags: dict[int, bytes], bits: int) -> ex.WindowClaims:
+        again, _ = ex.recurring(self.anchors, flags, bits)
+        return ex.WindowClaims(self.symbols, self.anchors.windows(again), WINDOW)
+
+    def chunks(self) -> Iterator[tuple[int, int]]:
+        """Ranges of documents with about CHUNK bytes of text."""
+        edges, begin = self.symbols.edges, 0
+        for i in range(1, len(edges)):
+            if i == len(edges) - 1 or self.starts[min(edges[i + 1], len(self.starts)) - 1] - self.starts[min(edges[begin], len(self.starts) - 1)] > CHUNK:
+                yield begin, i
+                begin = i
+
+
+def phrases_of(w: ex.WindowClaims, gone: np.ndarray, earlier: np.ndarray) -> list[tuple[int, int | None]]:
+    """(window start, exempt document) of the phrases to compile out of some windows (a mask of all); runs of removable
+    windows are thinned out."""
+    starts, which, owner = w.starts[gone], w.which[gone], w.owner[gone]
     if not len(starts):
         return []
-    owner = w.owner[gone]
     run = np.ones(len(starts), bool)
     run[1:] = (np.diff(starts) != 1) | (owner[1:] != owner[:-1])
     head = np.maximum.accumulate(np.where(run, starts, 0))
@@ -145,54 +91,54 @@ def phrases_of(w: Windows, earlier: np.ndarray) -> list[tuple[int, int | None]]:
 
 def compile_phrases(lane: Lane, phrases: list[tuple[int, int | None]]):
     """The shard's automaton. Words keep their bytes, one character each; a phrase has a space at both ends."""
-    flat = [x for ws in lane.words for x in ws]
     machine = ahocorasick.Automaton()
     for start, exempt in phrases:
-        text = b" ".join(flat[start : start + WINDOW])
-        machine.add_word(f" {text.decode('latin-1')} ", (exempt,))
+        machine.add_word(f" {lane.text(start, start + WINDOW).decode('latin-1')} ", (exempt,))
     if phrases:
         machine.make_automaton()
     return machine
 
 
-def locate(lane: Lane, machine) -> np.ndarray:
-    """Words of the lane that an occurrence of a phrase covers, by streaming every document through the automaton."""
-    depth = np.zeros(lane.symbols.edges[-1] + 1, np.int64)
-    if not len(machine):
-        return depth[:-1] > 0
-    for i, words in enumerate(lane.words):
-        if len(words) < WINDOW:
+def locate(lane: Lane, machine, begin: int, end: int, depth: np.ndarray) -> None:
+    """Count the occurrences of phrases over every word, by streaming documents begin .. end - 1 through the automaton."""
+    edges = lane.symbols.edges
+    for i in range(begin, end):
+        a, b = int(edges[i]), int(edges[i + 1])
+        if b - a < WINDOW:
             continue
         doc_id = int(lane.symbols.ids[i])
-        text = f" {b' '.join(words).decode('latin-1')} "
-        found = [end for end, (exempt,) in machine.iter(text) if exempt != doc_id]
+        found = [at for at, (exempt,) in machine.iter(f" {lane.text(a, b).decode('latin-1')} ") if exempt != doc_id]
         if found:
-            # the phrase ends with the space at `end`; the words before it are counted by their ends
-            ends = np.cumsum([len(w) + 1 for w in words])
-            stop = np.searchsorted(ends, np.array(found)) + 1 + lane.symbols.edges[i]
+            # a phrase ends with the space behind its last word
+            stop = np.searchsorted(lane.ends[a:b] - lane.starts[a] + 1, np.array(found)) + 1 + a
             np.add.at(depth, stop - WINDOW, 1)
             np.subtract.at(depth, stop, 1)
-    return np.cumsum(depth[:-1]) > 0
 
 
 def mark(lane: Lane, answers: pd.DataFrame, bits: int) -> np.ndarray:
-    by_bucket = {b: ex.split_flags(p) for b, p in zip(answers["bucket"], answers["payload"])}
-    flags = next((unpack_flags(f) for f, _ in by_bucket.values() if f), {})
-    w = lane.windows(flags, bits)
-    earlier = np.zeros(len(w.hashes), bool)
-    for bucket, a, b in ex.bucket_slices(w.hashes, bits):
-        earlier[a:b] = np.unpackbits(np.frombuffer(by_bucket[bucket][1], np.uint8), count=b - a).astype(bool)
-    return locate(lane, compile_phrases(lane, phrases_of(w, earlier)))
+    """Words of the lane that a recurring phrase covers."""
+    flags, by_bucket = ex.verdicts(answers)
+    w = lane.claims(flags, bits)
+    earlier = w.earlier(by_bucket, bits)
+    gone = earlier[w.which] | (w.ids > w.first[w.which])
+    depth = np.zeros(lane.symbols.edges[-1] + 1, np.int32)
+    for begin, end in lane.chunks():
+        machine = compile_phrases(lane, phrases_of(w, gone & (w.owner >= begin) & (w.owner < end), earlier))
+        if len(machine):
+            locate(lane, machine, begin, end, depth)
+    return np.cumsum(depth[:-1]) > 0
 
 
 def remove_repeats(docs: DataFrame, result: str = RESULT, rows_of=None, carry: bool = False) -> DataFrame:
     """Per document: n_words, n_removed, kept_sha256 and the kept word ranges (or what rows_of makes of a lane).
 
-    Null text has no words; rows with a null id are one document after all others; texts shorter than a window lose nothing; rows with one doc_id never remove each other's
-    words; other columns of docs are ignored; an empty table gives no row.
+    Null text has no words; rows with a null id are one document after all others; texts shorter than a window lose
+    nothing; rows with one doc_id never remove each other's words; other columns of docs are ignored; an empty table
+    gives no row.
     """
     total = ex.text_bytes(docs)
-    bits = ex.bucket_bits(total / WORD_BYTES * 2 / (WINDOW - ANCHOR + 2))
+    plan = ex.layout(total, total / WORD_BYTES * 2 / (WINDOW - ANCHOR + 2))
+    bits = plan.bits
     rows_of = rows_of or digest_rows
 
     def first(part: pd.DataFrame) -> pd.DataFrame:
@@ -200,27 +146,32 @@ def remove_repeats(docs: DataFrame, result: str = RESULT, rows_of=None, carry: b
         return ex.send_anchors(lane.anchors, lane.number, bits)
 
     def second(part: pd.DataFrame, answers: pd.DataFrame) -> pd.DataFrame:
-        flags = dict(zip(answers["bucket"], answers["payload"]))
-        return Lane(part).windows(flags, bits).send(bits, flags)
+        flags, lane = dict(zip(answers["bucket"], answers["payload"])), Lane(part)
+        return ex.evidence(lane.claims(flags, bits).rows(bits), lane.number, flags)
 
     def last(part: pd.DataFrame, answers: pd.DataFrame) -> pd.DataFrame:
         lane = Lane(part)
         return rows_of(lane, mark(lane, answers, bits))
 
-    found = ex.two_rounds(ex.deal(docs, total, carry=carry), first, second, confirm, last, result)
+    found = ex.two_rounds(ex.deal(docs, plan.lanes, carry=carry), first, second, ex.confirm, last, result)
     return found if carry else found.withColumn("doc_id", plain_id("doc_id"))
 
 
+def _kept(lane: Lane, i: int, gone: np.ndarray) -> tuple[int, int, list[list[int]]]:
+    """First word of a document, words gone, and the kept ranges (within the document)."""
+    a, b = int(lane.symbols.edges[i]), int(lane.symbols.edges[i + 1])
+    g = gone[a:b]
+    flips = np.flatnonzero(np.diff(np.concatenate([[False], ~g, [False]]).astype(np.int8))).reshape(-1, 2).tolist()
+    return a, int(g.sum()), flips
+
+
 def digest_rows(lane: Lane, gone: np.ndarray) -> pd.DataFrame:
     out = []
-    for i, words in enumerate(lane.words):
-        a, b = int(lane.symbols.edges[i]), int(lane.symbols.edges[i + 1])
-        g = gone[a:b]
-        n = int(g.sum())
-        flips = np.flatnonzero(np.diff(np.concatenate([[False], ~g, [False]]).astype(np.int8))).reshape(-1, 2).tolist()
-        kept = words if not n else [w for s, e in flips for w in words[s:e]]
+    for i, doc_id in enumerate(lane.symbols.ids.tolist()):
+        a, n, flips = _kept(lane, i, gone)
+        kept = b" ".join(lane.text(a + s, a + e) for s, e in flips)
         spans = [{"start": s, "end": e} for s, e in flips]
-        out.append((int(lane.symbols.ids[i]), b - a, n, hashlib.sha256(b" ".join(kept)).hexdigest(), spans))
+        out.append((doc_id, int(lane.symbols.edges[i + 1]) - a, n, hashlib.sha256(kept).hexdigest(), spans))
     return pd.DataFrame(out, columns=["doc_id", "n_words", "n_removed", "kept_sha256", "kept"])
 
 
@@ -233,10 +184,10 @@ def without_repeats(docs: DataFrame) -> DataFrame:
 
     def rows(lane: Lane, gone: np.ndarray) -> pd.DataFrame:
         texts = lane.docs["text"].where(lane.docs["text"].notna(), None).tolist()
-        for i, words in enumerate(lane.words):
-            g = gone[lane.symbols.edges[i] : lane.symbols.edges[i + 1]]
-            if g.any():
-                texts[i] = b" ".join(w for w, out in zip(words, g.tolist()) if not out).decode("utf-8", "replace")
+        for i in range(len(texts)):
+            a, n, flips = _kept(lane, i, gone)
+            if n:
+                texts[i] = b" ".join(lane.text(a + s, a + e) for s, e in flips).decode("utf-8", "replace")
         return pd.DataFrame({"text": texts, "row": lane.docs["row"].tolist()})
 
     rest = docs.select(*[c for c in docs.columns if c != "text"]).schema

@@ -1,25 +1,29 @@
-"""Substring deduplication with a sharded, run-compressed Burrows-Wheeler index.
+"""Substring deduplication with a sharded, run-length Burrows-Wheeler index.
 
 A string of WINDOW bytes is removed wherever it also starts in a document with a smaller id. The anchor exchange
 (exchange.py) leaves the places that can matter: anchors (24-byte strings) that several documents hold. Around each,
-the 26 bytes to the left and to the right hold every window that chose it. These contexts are indexed in shards by
-the anchor's hash:
-
-- equal contexts of all documents are one run, which keeps its smallest document id as sample;
-- runs are sorted by (anchor, right context), the order of a suffix array whose suffixes start at the anchor;
-- a step takes the next byte to the left as the Burrows-Wheeler column and sorts stably by it (the LF mapping), which
-  gives the suffix order one byte further left. After t steps neighbours that agree on t bytes to the left, the anchor
-  and 26 - t bytes to the right are one suffix interval of length 50: all occurrences of one window. Their smallest
-  sample says in which document the window starts first.
-
-Every context is so streamed through the index once; the steps at which its interval has an earlier document are its
-long matches, sent back to its lane as 27 bits, where the covered bytes are removed. A document meets each shard only
-with what recurs in it, so the index of the corpus is never in one place.
+the 26 bytes to the left and to the right hold every window that chose it. A shard, that is a range of anchor hashes,
+gets the distinct contexts of every lane and builds the transform of their text, in which an anchor is one symbol:
+
+- level t holds the suffixes that start t bytes left of an anchor, in suffix order; its transform is the byte before
+  each. It is kept as runs of equal bytes: their heads, where they begin, and where the LF mapping sends them, so that
+  the next level's order is the runs' order, block by block;
+- a run ends where a suffix interval of length 50 ends, and keeps the smallest document id in it as its sample, so the
+  samples of an interval's runs say in which document its window starts first;
+- every context streams through the index: from its row it steps along LF, and at each level the run it is in tells
+  whether its matching statistic against smaller documents, cut off at 50, is full. These long matches go back to the
+  lane as 27 bits, where the covered bytes are removed.
+
+A document meets each shard only with what recurs in it, so the index of the corpus is never in one place. An anchor in
+so many lanes that its contexts must not meet in one shard (a separator line of all documents) is left to the hashes
+of its windows instead, which spread over all buckets (confirm in exchange.py).
 """
 
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
@@ -76,16 +80,23 @@ class Contexts:
         first = order[fresh]
         self.anchor, self.rows, self.first = anchor[first], rows[first], self.ids[first]
 
-    def send(self, lane: int, bits: int, flags: dict[int, bytes]) -> pd.DataFrame:
-        out = [
-            (bucket, lane, b - a, ex.with_flags(flags[bucket], ex.pack(self.anchor[a:b], self.first[a:b], self.rows[a:b])))
-            for bucket, a, b in ex.bucket_slices(self.anchor, bits)
-        ]
-        return pd.DataFrame(out, columns=["bucket", "lane", "size", "payload"])
+    def rows_by_bucket(self, bits: int) -> list[tuple[int, int, bytes]]:
+        return [(bucket, b - a, ex.pack(self.anchor[a:b], self.first[a:b], self.rows[a:b])) for bucket, a, b in ex.bucket_slices(self.anchor, bits)]
+
+
+@dataclass
+class Level:
+    """Runs of one level's transform: first rows, bytes, first rows on the next level, and the smallest document of the
+    window whose interval a run lies in (NEVER where the window leaves its document)."""
+
+    starts: np.ndarray
+    heads: np.ndarray
+    next: np.ndarray
+    first: np.ndarray
 
 
 class RunIndex:
-    """Runs of equal contexts with their smallest document id, in suffix order."""
+    """The run-length transform of contexts, level by level. A row of level 0 is a distinct context."""
 
     def __init__(self, anchor: np.ndarray, rows: np.ndarray, ids: np.ndarray):
         left, right, valid = rows[:, :SIDE], rows[:, SIDE : 2 * SIDE], rows[:, -2:]
@@ -96,38 +107,58 @@ class RunIndex:
         wide, anchor_sorted = wide[order], anchor[order]
         fresh = np.ones(len(order), bool)
         fresh[1:] = (anchor_sorted[1:] != anchor_sorted[:-1]) | (wide[1:] != wide[:-1]).any(axis=1)
-        self.run_of = np.empty(len(order), np.int64)
-        self.run_of[order] = np.cumsum(fresh) - 1
+        self.row_of = np.empty(len(order), np.int64)
+        self.row_of[order] = np.cumsum(fresh) - 1
         heads = order[fresh]
-        self.anchor, self.left, self.right, self.valid, self.sample = anchor[heads], left[heads], right[heads], valid[heads], ids[heads]
-
-    def first_documents(self):
-        """For t = 0 .. SIDE the smallest document id of every run's window with t bytes left of the anchor."""
-        n = len(self.anchor)
-        order = np.arange(n)
-        split = np.ones(n, bool)  # a new (left bytes, anchor) class begins
-        split[1:] = self.anchor[1:] != self.anchor[:-1]
-        klass = np.cumsum(split) - 1
+        self.levels = list(self._levels(anchor[heads], left[heads], right[heads], valid[heads], ids[heads]))
+
+    @staticmethod
+    def _levels(anchor, left, right, valid, ids) -> Iterator[Level]:
+        n = len(anchor)
+        row = np.arange(n)  # context of each row of the level
+        apart = np.ones(n, bool)  # the anchor and the bytes left of it differ from the row before
+        apart[1:] = anchor[1:] != anchor[:-1]
+        differ = right[1:] != right[:-1]
+        shared = np.where(differ.any(axis=1), differ.argmax(axis=1), SIDE)
+        shared[apart[1:]] = -1
         for t in range(SIDE + 1):
-            if t:
-                column = self.left[order, t - 1]
-                step = np.argsort(column, kind="stable")
-                order, klass, column = order[step], klass[step], column[step]
-                split = np.ones(n, bool)
-                split[1:] = (klass[1:] != klass[:-1]) | (column[1:] != column[:-1])
-                klass = np.cumsum(split) - 1
-            begin = split.copy()
             width = SIDE - t
-            if width:
-                r = self.right[order, :width]
-                begin[1:] |= (r[1:] != r[:-1]).any(axis=1)
-            whole = (self.valid[order, 0] >= t) & (self.valid[order, 1] >= width)
-            starts = np.flatnonzero(begin)
-            low = np.minimum.reduceat(np.where(whole, self.sample[order], NEVER), starts)
-            out = np.empty(n, np.int64)
-            out[order] = np.repeat(low, np.diff(np.append(starts, n)))
-            out[order[~whole]] = NEVER
-            yield t, out
+            # which right context of that width, by rank
+            kind = np.cumsum(np.concatenate([[True], shared < width])) - 1
+            whole = (valid[row, 0] >= t) & (valid[row, 1] >= width)
+            interval = apart.copy()
+            interval[1:] |= kind[row][1:] != kind[row][:-1]
+            interval[1:] |= whole[1:] != whole[:-1]
+            byte = np.where(valid[row, 0] > t, left[row, min(t, SIDE - 1)].astype(np.uint16), np.uint16(256)) if t < SIDE else np.zeros(n, np.uint16)
+            run = interval.copy()
+            run[1:] |= byte[1:] != byte[:-1]
+            starts = np.flatnonzero(run)
+            sample = np.minimum.reduceat(np.where(whole, ids[row], NEVER), starts)
+            own = np.flatnonzero(interval[starts])
+            first = np.repeat(np.minimum.reduceat(sample, own), np.diff(np.append(own, len(starts))))
+            heads, sizes = byte[starts], np.diff(np.append(starts, n))
+            order = np.argsort(heads, kind="stable")
+            ends = np.cumsum(sizes[order])
+            following = np.empty(len(starts), np.int64)
+            following[order] = ends - sizes[order]
+            yield Level(starts, heads, following, first)
+            if t < SIDE:
+                # the blocks of the runs in the order of the next level
+                moved = np.repeat(starts[order] - following[order], sizes[order]) + np.arange(n)
+                klass = np.cumsum(apart)[moved]
+                byte = byte[moved]
+                apart = np.ones(n, bool)
+                apart[1:] = (klass[1:] != klass[:-1]) | (byte[1:] != byte[:-1])
+                row = row[moved]
+
+    def long_matches(self, rows: np.ndarray, ids: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+        """(t, whether the window t bytes left of the anchor starts in a document before ids) along LF from rows of
+        level 0: the matching statistics, cut off at the window."""
+        at = rows
+        for t, level in enumerate(self.levels):
+            run = np.searchsorted(level.starts, at, side="right") - 1
+            yield t, level.first[run] < ids
+            at = level.next[run] + (at - level.starts[run])
 
 
 def answer_contexts(part: pd.DataFrame) -> pd.DataFrame:
@@ -140,60 +171,68 @@ def answer_contexts(part: pd.DataFrame) -> pd.DataFrame:
         anchors.append(np.frombuffer(raw, np.uint64, n))
         ids.append(np.frombuffer(raw, np.int64, n, 8 * n))
         rows.append(np.frombuffer(raw, np.uint8, offset=16 * n).reshape(n, 2 * SIDE + 2))
-    anchor, own, row = np.concatenate(anchors), np.concatenate(ids), np.concatenate(rows)
-    index = RunIndex(anchor, row, own)
+    own = np.concatenate(ids)
+    index = RunIndex(np.concatenate(anchors), np.concatenate(rows), own)
     bits = np.zeros(len(own), np.uint32)
-    for t, first in index.first_documents():
-        bits |= (first[index.run_of] < own).astype(np.uint32) << np.uint32(t)
+    for t, hit in index.long_matches(index.row_of, own):
+        bits |= hit.astype(np.uint32) << np.uint32(t)
     cuts = np.cumsum(part["size"].to_numpy())[:-1]
     packed = [ex.with_flags(f, ex.pack(x)) for f, x in zip(flags, np.split(bits, cuts))]
     return pd.DataFrame({"lane": part["lane"].to_numpy(), "bucket": part["bucket"].to_numpy(), "payload": packed})
 
 
-def covered(lane: ex.Symbols, c: Contexts, answers: pd.DataFrame, bits: int) -> np.ndarray:
+def covered(lane: ex.Symbols, c: Contexts, claims: ex.WindowClaims, answers: dict[int, bytes], bits: int) -> np.ndarray:
     """Bytes of the lane that a recurring window covers."""
     verdict = np.zeros(len(c.anchor), np.uint32)
-    by_bucket = dict(zip(answers["bucket"], answers["payload"]))
     for bucket, a, b in ex.bucket_slices(c.anchor, bits):
-        verdict[a:b] = np.frombuffer(ex.unpack(ex.split_flags(by_bucket[bucket])[1]), np.uint32)
+        verdict[a:b] = np.frombuffer(ex.unpack(answers[bucket]), np.uint32)
     mine = verdict[c.which]
     # a context that a smaller document of this lane has too recurs with all its windows
     mine[c.ids > c.first[c.which]] = np.uint32((1 << (SIDE + 1)) - 1)
     left, right = c.rows[c.which, -2], c.rows[c.which, -1]
-    depth = np.zeros(len(lane.values) + 1, np.int64)
+    depth = np.zeros(len(lane.values) + 1, np.int32)
     for t in range(SIDE + 1):
         ok = ((mine >> np.uint32(t)) & 1).astype(bool) & (left >= t) & (right >= SIDE - t)
         np.add.at(depth, c.at[ok] - t, 1)
         np.subtract.at(depth, c.at[ok] - t + WINDOW, 1)
+    gone = claims.earlier(answers, bits, 1 << bits)[claims.which] | (claims.ids > claims.first[claims.which])
+    np.add.at(depth, claims.starts[gone], 1)
+    np.subtract.at(depth, claims.starts[gone] + WINDOW, 1)
     return np.cumsum(depth[:-1]) > 0
 
 
 def remove_repeats(docs: DataFrame) -> DataFrame:
     """Per document: n_bytes, n_removed, n_spans, kept_sha256 and the removed spans (byte offsets).
 
-    Null text is empty; rows with a null id are one document after all others; texts shorter than a window lose nothing; rows with one doc_id never remove each other's
-    bytes; other columns of docs are ignored; an empty table gives no row. Matches never cross documents.
+    Null text is empty; rows with a null id are one document after all others; texts shorter than a window lose
+    nothing; rows with one doc_id never remove each other's bytes; other columns of docs are ignored; an empty table
+    gives no row. Matches never cross documents.
     """
     total = ex.text_bytes(docs)
-    bits = ex.bucket_bits(total * 2 / (SIDE + 2))
+    plan = ex.layout(total, total * 2 / (SIDE + 2))
+    bits = plan.bits
+
+    def seen(part: pd.DataFrame, flags: dict[int, bytes]) -> tuple[ex.Symbols, bytes, Contexts, ex.WindowClaims]:
+        lane, whole = lane_bytes(part)
+        a = ex.find_anchors(lane, WINDOW, ANCHOR)
+        again, hot = ex.recurring(a, flags, bits)
+        return lane, whole, Contexts(lane, a, again & ~hot), ex.WindowClaims(lane, a.windows(again & hot), WINDOW)
 
     def first(part: pd.DataFrame) -> pd.DataFrame:
-        lane, _ = lane_bytes(part)
-        a = ex.find_anchors(lane, ex.Rolling(lane.values), WINDOW, ANCHOR)
-        return ex.send_anchors(a, int(part["lane"].iloc[0]), bits)
+        return ex.send_anchors(ex.find_anchors(lane_bytes(part)[0], WINDOW, ANCHOR), int(part["lane"].iloc[0]), bits)
 
     def second(part: pd.DataFrame, answers: pd.DataFrame) -> pd.DataFrame:
-        lane, _ = lane_bytes(part)
-        a = ex.find_anchors(lane, ex.Rolling(lane.values), WINDOW, ANCHOR)
         flags = dict(zip(answers["bucket"], answers["payload"]))
-        return Contexts(lane, a, ex.recurring(a, flags, bits)).send(int(part["lane"].iloc[0]), bits, flags)
+        _, _, contexts, claims = seen(part, flags)
+        return ex.evidence(contexts.rows_by_bucket(bits) + claims.rows(bits, 1 << bits), int(part["lane"].iloc[0]), flags)
+
+    def answer(part: pd.DataFrame) -> pd.DataFrame:
+        return (answer_contexts if part["bucket"].iloc[0] < 1 << bits else ex.confirm)(part)
 
     def last(part: pd.DataFrame, answers: pd.DataFrame) -> pd.DataFrame:
-        lane, whole = lane_bytes(part)
-        a = ex.find_anchors(lane, ex.Rolling(lane.values), WINDOW, ANCHOR)
-        flags = {b: ex.split_flags(p)[0] for b, p in zip(answers["bucket"], answers["payload"])}
-        again = ex.recurring(a, flags, bits)
-        gone = covered(lane, Contexts(lane, a, again), answers, bits)
+        flags, by_bucket = ex.verdicts(answers)
+        lane, whole, contexts, claims = seen(part, flags)
+        gone = covered(lane, contexts, claims, by_bucket, bits)
         out = []
         for i, doc_id in enumerate(lane.ids.tolist()):
             a0, b0 = int(lane.edges[i]), int(lane.edges[i + 1])
@@ -207,7 +246,7 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
             out.append((doc_id, b0 - a0, int(g.sum()), len(flips), hashlib.sha256(kept).hexdigest(), spans))
         return pd.DataFrame(out, columns=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "spans"])
 
-    found = ex.two_rounds(ex.deal(docs, total), first, second, answer_contexts, last, RESULT)
+    found = ex.two_rounds(ex.deal(docs, plan.lanes), first, second, answer, last, RESULT)
     return found.withColumn("doc_id", plain_id("doc_id"))
 
 
