@@ -1,13 +1,15 @@
 """Near-duplicate vectors by lattice hashing with E8.
 
-A table is a random orthonormal projection to eight dimensions, scaled, and the nearest point of the lattice E8 (the
-densest packing there, with a cheap exact decoder): a vector's cell. Besides its own cell a vector also enters the
-neighbouring cells that are nearest to it, out of the 240 around it. Two vectors meet in a table if they share a cell.
-Within a cell, cosines are taken by blocks of a matrix product in double precision; a pair that meets in several cells
-counts in the first of them only. Equal vectors are one row until the end, so copies cost nothing.
-
-With 3 tables, 4 cells each and scale 4 a pair at cosine 0.93 in 64 dimensions misses all of them with probability
-below 0.0001 (measured in the tests); closer pairs meet more surely. A random pair meets with probability 0.11.
+A table is two random orthonormal projections to eight dimensions, scaled, each with the nearest point of the lattice
+E8 (the densest packing there, with a cheap exact decoder); a pair of lattice points is a cell. Besides its own point a
+vector probes on each side the neighbouring point that is nearest to it, out of the 240 around, so it enters four cells
+a table. Two vectors meet in a table if they share a cell. Only ids and cells are exchanged at first; cells that one
+vector has alone are dropped, and vectors are fetched for the others. Within a cell cosines are taken by blocks of a
+matrix product in double precision; a pair that meets in several cells counts in the first of them only. Equal vectors
+are one row until the end, so copies cost nothing.
+
+With 12 tables and scale 4 a pair at cosine 0.93 in 64 dimensions misses all of them with probability below 0.001;
+closer pairs meet more surely. A random pair meets with probability 0.002 (the tests hold 0.999 and 0.005).
 """
 
 from __future__ import annotations
@@ -24,8 +26,9 @@ from setsim.llm.components import components
 from setsim.llm.simhash import hook
 
 THRESHOLD = 0.93
-TABLES = 3
-CELLS = 4
+TABLES = 12
+#: Points on each of the two sides of a table: the own one and the nearest neighbours.
+POINTS = 2
 SCALE = 4.0
 SEED = 20
 #: Rows of a block of a cell; cells with more rows are split into pairs of blocks. Rows of a shard of cells, about.
@@ -67,32 +70,40 @@ def nearest(x: np.ndarray) -> np.ndarray:
     return np.where(closer[:, None], a, b)
 
 
-def projections(dim: int, tables: int, seed: int) -> np.ndarray:
+def projections(dim: int, count: int, seed: int) -> np.ndarray:
     rng = np.random.default_rng(seed)
     out = []
-    for _ in range(tables):
+    for _ in range(count):
         q, _ = np.linalg.qr(rng.standard_normal((max(dim, 8), 8)))
         out.append(q[:dim])
     return np.array(out)
 
 
-def cells(unit: np.ndarray, tables: int = TABLES, per_table: int = CELLS, scale: float = SCALE, seed: int = SEED) -> np.ndarray:
-    """(rows, tables * per_table) cell keys: the table in the upper bits, a hash of the lattice point below.
+def points(unit: np.ndarray, tables: int = TABLES, scale: float = SCALE, seed: int = SEED) -> np.ndarray:
+    """(rows, tables, 2 sides, POINTS) hashes of 32 bits of lattice points.
 
     scale is meant for 64 dimensions; it follows the root of the dimension, since a projection to eight dimensions
     keeps sqrt(8 / dim) of a distance.
     """
     mult = np.random.default_rng(seed + 1).integers(1, 1 << 62, 8, dtype=np.int64) | 1
-    out = np.empty((len(unit), tables, per_table), np.int64)
-    for t, p in enumerate(projections(unit.shape[1], tables, seed)):
+    out = np.empty((len(unit), tables * 2, POINTS), np.uint32)
+    for t, p in enumerate(projections(unit.shape[1], 2 * tables, seed)):
         x = unit @ p * (scale * (unit.shape[1] / 64) ** 0.5)
         own = nearest(x)
-        near = np.argsort(-((x - own) @ ROOTS.T), axis=1, kind="stable")[:, : per_table - 1]
-        points = np.concatenate([own[:, None], own[:, None] + ROOTS[near]], axis=1)
-        h = (np.rint(2 * points).astype(np.int64) * mult).sum(axis=2)
-        h ^= h >> 29
-        out[:, t] = (np.int64(t) << 56) | (h & ((1 << 56) - 1))
-    return out.reshape(len(unit), -1)
+        toward = (x - own) @ ROOTS.T
+        near = toward.argmax(axis=1)[:, None] if POINTS == 2 else np.argsort(-toward, axis=1, kind="stable")[:, : POINTS - 1]
+        found = np.concatenate([own[:, None], own[:, None] + ROOTS[near]], axis=1)
+        h = (np.rint(2 * found).astype(np.int64) * mult).sum(axis=2).view(np.uint64)
+        out[:, t] = ((h ^ (h >> np.uint64(29))) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(32)).astype(np.uint32)
+    return out.reshape(len(unit), tables, 2, POINTS)
+
+
+def cells(sides: np.ndarray) -> np.ndarray:
+    """(rows, tables * POINTS^2) cell keys of points: a table's number and both hashes, mixed."""
+    n, tables = sides.shape[:2]
+    both = (sides[:, :, 0, :, None].astype(np.uint64) << np.uint64(32)) | sides[:, :, 1, None, :]
+    both = (both ^ (both >> np.uint64(31))) * np.uint64(0xD6E8FEB86659FD93) + np.arange(tables, dtype=np.uint64)[None, :, None, None]
+    return both.reshape(n, -1).view(np.int64)
 
 
 def _unit(raw: list[bytes], dim: int) -> np.ndarray:
@@ -106,34 +117,32 @@ def valid(embedding: Column, label: Column) -> Column:
     return F.coalesce(label.isNotNull() & finite & F.exists(embedding, lambda v: v != 0), F.lit(False))
 
 
-def _spread(distinct: DataFrame) -> DataFrame:
-    """A row for every cell that a vector enters: label, dim, cell, id, n, vector (packed doubles)."""
+def _cell_rows(distinct: DataFrame) -> DataFrame:
+    """A row for every cell that a vector enters: label, dim, id, v (hash of the vector), cell."""
 
     def run(batches):
         for part in batches:
             out = []
             for dim, group in part.groupby("dim"):
-                raw = [np.asarray(v, np.float64).tobytes() for v in group["embedding"]]
-                keys = cells(_unit(raw, int(dim)))
-                out.append(pd.DataFrame({
-                    "label": np.repeat(group["label"].to_numpy(), keys.shape[1]), "dim": int(dim), "cell": keys.ravel(),
-                    "id": np.repeat(group["id"].to_numpy(), keys.shape[1]), "n": np.repeat(group["n"].to_numpy(), keys.shape[1]),
-                    "vector": np.repeat(np.array(raw, object), keys.shape[1]),
-                }))
+                x = _unit([np.asarray(v, np.float64).tobytes() for v in group["embedding"]], int(dim))
+                keys = cells(points(x))
+                k = keys.shape[1]
+                out.append(pd.DataFrame({"label": np.repeat(group["label"].to_numpy(), k), "dim": int(dim), "id": np.repeat(group["id"].to_numpy(), k), "v": np.repeat(group["v"].to_numpy(), k), "cell": keys.ravel()}))
             if out:
                 yield pd.concat(out)
 
-    return distinct.mapInPandas(run, "label string, dim long, cell long, id long, n long, vector binary")
+    named = distinct.select("label", "dim", "id", F.xxhash64("embedding").alias("v"), "embedding")
+    return named.mapInPandas(run, "label string, dim long, id long, v long, cell long")
 
 
 def _split(rows: DataFrame, total: int) -> DataFrame:
-    """Rows with their block pair (i <= j) and shard; a cell of one block has the pair 0, 0."""
+    """Rows of cells that several vectors enter, with their block pair (i <= j) and shard; a cell of one block has the
+    pair 0, 0."""
     key = ["label", "dim", "cell"]
-    large = rows.groupBy(*key).agg(F.count("*").alias("rows")).where(F.col("rows") > BLOCK)
-    blocks = large.select(*key, F.ceil(F.col("rows") / BLOCK).cast("int").alias("blocks"))
-    marked = rows.join(F.broadcast(blocks) if total <= BLOCK * 50_000 else blocks, key, "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+    counted = rows.groupBy(*key).agg(F.count("*").alias("rows")).where(F.col("rows") > 1)
+    blocks = counted.select(*key, F.ceil(F.col("rows") / BLOCK).cast("int").alias("blocks"))
     own = F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int")
-    paired = marked.withColumn("block", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    paired = rows.join(blocks, key).withColumn("block", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     pair = paired.withColumn("i", F.least("block", "other")).withColumn("j", F.greatest("block", "other"))
     shards = max(8, -(-total // SHARD_ROWS))
     return pair.withColumn("shard", F.pmod(F.xxhash64(*key, "i", "j"), F.lit(shards)))
@@ -151,37 +160,53 @@ def _links_of(x: np.ndarray, block: np.ndarray, i: int, j: int, threshold: float
     return np.concatenate(us), np.concatenate(vs)
 
 
+def _first_cell(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """The smallest cell key that each row of a shares with the row of b."""
+    out = np.empty(len(a), np.int64)
+    top = np.iinfo(np.int64).max
+    for at in range(0, len(a), 4096):
+        x = cells(a[at : at + 4096]).reshape(-1, TABLES, POINTS**2)
+        y = cells(b[at : at + 4096]).reshape(-1, TABLES, POINTS**2)
+        met = (x[:, :, :, None] == y[:, :, None, :]).any(axis=3)
+        out[at : at + 4096] = np.where(met, x, top).min(axis=(1, 2))
+    return out
+
+
 def _search(part: pd.DataFrame, threshold: float) -> pd.DataFrame:
     out = []
-    for (_, dim, cell, i, j), g in part.groupby(["label", "dim", "cell", "i", "j"]):
-        if len(g) < 2:
-            continue
-        x = _unit(g["vector"].tolist(), int(dim))
-        ids, n = g["id"].to_numpy(np.int64), g["n"].to_numpy(np.int64)
-        u, v = _links_of(x, g["block"].to_numpy(), i, j, threshold)
-        if not len(u):
-            continue
-        used = np.unique(np.concatenate([u, v]))
-        keys = np.zeros((len(x), TABLES * CELLS), np.int64)
-        keys[used] = cells(x[used])
-        mine = np.zeros(len(u), bool)
-        for a in range(0, len(u), 1 << 16):
-            ku, kv = keys[u[a : a + (1 << 16)]], keys[v[a : a + (1 << 16)]]
-            least = np.full(len(ku), np.iinfo(np.int64).max)
-            for c in range(ku.shape[1]):
-                least = np.where((kv == ku[:, c : c + 1]).any(axis=1), np.minimum(least, ku[:, c]), least)
-            mine[a : a + (1 << 16)] = least == cell
-        links = np.zeros(len(x), np.int64)
-        np.add.at(links, u[mine], n[v[mine]])
-        np.add.at(links, v[mine], n[u[mine]])
-        order = np.argsort(ids, kind="stable")
-        rank = np.empty(len(order), np.int64)
-        rank[order] = np.arange(len(order))
-        label = np.arange(len(order))
-        hook(label, rank[u], rank[v])
-        root = ids[order[label[rank]]]
-        some = (links > 0) | (root != ids)
-        out.append(pd.DataFrame({"a": ids[some], "b": root[some], "links": links[some]}))
+    for dim, same in part.groupby("dim"):
+        # a vector of the shard is unpacked and hashed once, however many of the shard's cells it is in
+        where = same.groupby(["id", "v"]).ngroup().to_numpy()
+        _, one = np.unique(where, return_index=True)
+        ids = same["id"].to_numpy(np.int64)[one]
+        unit = _unit([np.asarray(v, np.float64).tobytes() for v in same["embedding"].iloc[one]], int(dim))
+        counts = same["n"].to_numpy(np.int64)[one]
+        sides = None
+        columns = same[["label", "cell", "i", "j", "block"]].reset_index(drop=True)
+        for (_, cell, i, j), g in columns.groupby(["label", "cell", "i", "j"]):
+            if len(g) < 2:
+                continue
+            rows = where[g.index.to_numpy()]
+            u, v = _links_of(unit[rows], g["block"].to_numpy(), i, j, threshold)
+            if not len(u):
+                continue
+            if sides is None:
+                sides = points(unit)
+            links = np.zeros(len(rows), np.int64)
+            for a in range(0, len(u), 1 << 16):
+                x, y = u[a : a + (1 << 16)], v[a : a + (1 << 16)]
+                mine = _first_cell(sides[rows[x]], sides[rows[y]]) == cell
+                np.add.at(links, x[mine], counts[rows[y[mine]]])
+                np.add.at(links, y[mine], counts[rows[x[mine]]])
+            own = ids[rows]
+            order = np.argsort(own, kind="stable")
+            rank = np.empty(len(order), np.int64)
+            rank[order] = np.arange(len(order))
+            label = np.arange(len(order))
+            hook(label, rank[u], rank[v])
+            root = own[order[label[rank]]]
+            some = (links > 0) | (root != own)
+            out.append(pd.DataFrame({"a": own[some], "b": root[some], "links": links[some]}))
     return pd.concat(out) if out else pd.DataFrame({"a": [], "b": [], "links": []}).astype("int64")
 
 
@@ -200,13 +225,12 @@ def near_duplicates(vectors: DataFrame, threshold: float = THRESHOLD) -> DataFra
         good.groupBy("label", "embedding").agg(F.min("vec_id").alias("id"), F.count("*").alias("n")).withColumn("dim", F.size("embedding").cast("long")),
         "lattice-distinct",
     )
-    total = distinct.count() * TABLES * CELLS
-    found = stage(
-        _split(_spread(distinct.repartition(max(8, total // 200_000))), total)
-        .groupBy("shard")
-        .applyInPandas(lambda part: _search(part, threshold), "a long, b long, links long"),
-        "lattice-links",
-    )
+    total = distinct.count() * TABLES * POINTS**2
+    entered = stage(_cell_rows(distinct.repartition(max(8, total // 500_000))), "lattice-cells")
+    # rows of one id may have different vectors, which their hash tells apart
+    vectors = distinct.select("id", "n", "embedding", F.xxhash64("embedding").alias("v"))
+    met = _split(entered, total).join(vectors, ["id", "v"])
+    found = stage(met.groupBy("shard").applyInPandas(lambda part: _search(part, threshold), "a long, b long, links long"), "lattice-links")
     roots = components(found.select("a", "b"))
     counts = found.groupBy(F.col("a").alias("id")).agg(F.sum("links").alias("links"))
     per_distinct = (

@@ -198,8 +198,11 @@ def test_lattice_meets_at_the_threshold():
     g -= (g * a).sum(axis=1, keepdims=True) * a
     g /= np.linalg.norm(g, axis=1, keepdims=True)
     b = 0.93 * a + np.sqrt(1 - 0.93**2) * g
-    met = (lattice.cells(a)[:, :, None] == lattice.cells(b)[:, None, :]).any(axis=(1, 2))
-    assert met.mean() > 0.999
+    c = rng.permutation(a)
+    keys = {k: lattice.cells(lattice.points(x)) for k, x in (("a", a), ("b", b), ("c", c))}
+    meet = lambda x, y: np.array([len(np.intersect1d(u, v)) > 0 for u, v in zip(x, y)])
+    assert meet(keys["a"], keys["b"]).mean() >= 0.999
+    assert meet(keys["a"], keys["c"])[(a != c).any(axis=1)].mean() <= 0.005
     x = rng.standard_normal((500, 8)) * 2
     best = ((x[:, None] - (lattice.nearest(x)[:, None] + np.vstack([np.zeros(8), lattice.ROOTS]))) ** 2).sum(axis=2).argmin(axis=1)
     assert len(lattice.ROOTS) == 240 and (best == 0).all()
