@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
 import ctypes
+import shutil
 import tempfile
 import uuid
 import zlib
@@ -13,6 +15,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _LOCAL_DIR: list[str] = []
+_STAGED: list[str] = []
 
 #: Largest estimated size, in bytes, of a table that is broadcast; beyond it the shuffle join is used.
 BROADCAST_LIMIT = 8 << 20
@@ -36,12 +39,17 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; a temporary one of this process only where that is unset (tests)."""
+    """The folder of spark.checkpoint.dir, or the checkpoint folder set on the context. Only a local session without
+    either (tests) gets a temporary folder of this process; on a cluster that would lose data, so it is refused."""
     conf = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    conf = conf or spark.sparkContext.getCheckpointDir()
     if conf:
         return conf.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not _LOCAL_DIR:
         _LOCAL_DIR.append(tempfile.mkdtemp(prefix="setsim-stage-"))
+        atexit.register(shutil.rmtree, _LOCAL_DIR[0], ignore_errors=True)
     return f"file://{_LOCAL_DIR[0]}"
 
 
@@ -50,7 +58,25 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    _STAGED.append(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.staged_path = path
+    return out
+
+
+def staged() -> int:
+    """A mark for drop_staged."""
+    return len(_STAGED)
+
+
+def drop_staged(spark: SparkSession, since: int, *keep: DataFrame) -> None:
+    """Delete the tables staged since a mark but for some. Only for tables that no frame still in use reads."""
+    kept = {df.staged_path for df in keep}
+    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    for path in [p for p in _STAGED[since:] if p not in kept]:
+        place = jvm.org.apache.hadoop.fs.Path(path)
+        place.getFileSystem(conf).delete(place, True)
+        _STAGED.remove(path)
 
 
 def broadcast_if_small(df: DataFrame, rows: int, row_bytes: int, limit: int = BROADCAST_LIMIT) -> DataFrame:
@@ -108,3 +134,20 @@ def trimmed(f: Callable) -> Callable:
         return out
 
     return one if f.__code__.co_argcount == 1 else two
+
+
+def lean(run: Callable) -> Callable:
+    """A function of Arrow batches that trims memory when its partition is done."""
+
+    def go(batches):
+        yield from run(batches)
+        trim()
+
+    return go
+
+
+def pieces(batches: Iterable[pa.RecordBatch], rows: int = 500) -> Iterator[pa.RecordBatch]:
+    """The same rows in smaller batches, so that few texts are Python strings at a time."""
+    for batch in batches:
+        for i in range(0, batch.num_rows, rows):
+            yield batch.slice(i, rows)

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from setsim.llm.common import chunks_of, crc_fold, table, unit_of
+from setsim.llm.common import chunks_of, crc_fold, lean, table, unit_of
 
 NS = (1, 2, 3, 4)
 SLOTS_LOG2 = 20
@@ -175,7 +175,7 @@ def identify(docs: DataFrame, filters: Filters) -> DataFrame:
             names, scores = zip(*found) if found else ((), ())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(names, pa.string()), pa.array(scores, pa.float64())], schema=schema)
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, lang_pred string, score double")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(lean(run), "doc_id long, lang_pred string, score double")
 
 
 def op8_langid(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -5,19 +5,19 @@ and so on up to the repetition limit; the k-th repetition of a word costs k (k -
 pattern is repeated again only after cheaper words are used up. Words flow from patterns to the quotas of sources
 they belong to; the flow fills as much of the quotas as can be filled, at least cost. A pattern that is granted r
 times its words takes all its documents floor(r) times, and the documents first in a seeded order once more, up to
-what is left, then the one other document whose size comes nearest to the words still missing. The order is 24 bits of md5(seed:doc_id); its cut is found by three histograms of 256 bins a pattern,
-so neither a sort nor one pattern's documents ever meet in one task. The driver sees patterns and bins only; the
-number of patterns must be moderate (they are few sets of named sources).
+what is left, then the one other document whose size comes nearest to the words still missing. The order is 24 bits of
+md5(seed:doc_id); its cut is found by three histograms of 256 bins a pattern, so neither a sort nor one pattern's
+documents ever meet in one task. The driver sees one row a pattern. Patterns that share no source with others are
+granted in closed form; the flow is solved for each connected group of overlapping patterns, of at most MAX_OVERLAPPING.
 """
 
 from __future__ import annotations
 
-import json
 from collections.abc import Sequence
 from fractions import Fraction
 from heapq import heappop, heappush
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from setsim.llm.common import broadcast_if_small, stage, table
@@ -26,6 +26,8 @@ WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (5, 2, 1)
 REPEATS = 3
 SEED = "mix-1"
+#: Most patterns of a connected group for the flow, which the driver solves; more are refused.
+MAX_OVERLAPPING = 2_000
 
 
 def words(text: Column) -> Column:
@@ -103,8 +105,36 @@ class Flow:
 
 def route(patterns: dict[tuple, int], quotas: dict, limit: int = REPEATS) -> dict[tuple, dict]:
     """Words that each pattern (a tuple of sources, with its words) gives to each of its sources."""
-    names = list(quotas)
     keys = [p for p in patterns if patterns[p] and any(s in quotas for s in p)]
+    group: dict = {s: s for s in quotas}
+
+    def top(s):
+        while group[s] != s:
+            group[s] = group[group[s]]
+            s = group[s]
+        return s
+
+    for p in keys:
+        known = [s for s in p if s in quotas]
+        for s in known[1:]:
+            group[top(s)] = top(known[0])
+    connected: dict = {}
+    for p in keys:
+        connected.setdefault(top(next(s for s in p if s in quotas)), []).append(p)
+    out: dict[tuple, dict] = {}
+    for members in connected.values():
+        known = [s for s in members[0] if s in quotas]
+        if len(members) == 1 and len(known) == 1:
+            out[members[0]] = {known[0]: min(quotas[known[0]], limit * patterns[members[0]])}
+        elif len(members) > MAX_OVERLAPPING:
+            raise ValueError(f"{len(members)} overlapping membership patterns; merge sources, or mix them apart")
+        else:
+            out |= _flow(members, patterns, quotas, limit)
+    return out
+
+
+def _flow(keys: list[tuple], patterns: dict[tuple, int], quotas: dict, limit: int) -> dict[tuple, dict]:
+    names = list(dict.fromkeys(s for p in keys for s in p if s in quotas))
     flow = Flow(len(keys) + len(names) + 2)
     source, sink = len(flow.out) - 2, len(flow.out) - 1
     place = {s: len(keys) + i for i, s in enumerate(names)}
@@ -131,51 +161,50 @@ def _rank(doc_id: Column, seed: str) -> Column:
     return F.conv(F.substring(F.md5(text.cast("binary")), 1, 6), 16, 10).cast("long")
 
 
-def _cuts(sized: DataFrame, extra: dict[str, int]) -> tuple[dict[str, int], dict[str, int]]:
-    """For every pattern key the 24-bit rank below which documents are taken once more, and the words then missing."""
-    cut, prefix, left = {k: 0 for k in extra}, {}, dict(extra)
+def _cuts(sized: DataFrame, start: DataFrame, patterns: int) -> DataFrame:
+    """start (pattern, base, left: words to take once more) with the 24-bit rank below which documents are taken once
+    more (cut) and the words then still missing (left), by histograms of the ranks, eight bits at a time."""
+    state = start.select("pattern", "base", "left", F.lit(0).cast("long").alias("cut"), F.lit(0).cast("long").alias("open"))
+    rows = sized.where(F.col("size") > 0).select("pattern", "rank", "size")
     for level in range(3):
-        bin_ = F.shiftright("rank", 16 - 8 * level)
-        rows = sized.where(F.col("size") > 0)
-        if level:
-            if not prefix:
-                break
-            spark = sized.sparkSession
-            open_ = spark.createDataFrame(list(prefix.items()), "pattern string, open long")
-            rows = rows.join(broadcast_if_small(open_, len(prefix), 100), "pattern").where(F.shiftright("rank", 24 - 8 * level) == F.col("open"))
-        bins: dict[str, list] = {}
-        for r in rows.groupBy("pattern", bin_.alias("bin")).agg(F.sum("size").alias("n")).collect():
-            if r["pattern"] in left:
-                bins.setdefault(r["pattern"], []).append((r["bin"], r["n"]))
-        prefix = {}
-        for key, found in bins.items():
-            for b, n in sorted(found):
-                if n > left[key]:
-                    prefix[key] = b
-                    break
-                left[key] -= n
-                cut[key] = (b + 1) << (16 - 8 * level)
-    return cut, left
-
-
-def _last(sized: DataFrame, cut: dict[str, int], left: dict[str, int]) -> dict[str, int]:
-    """For a pattern with words missing, the untaken document whose size comes nearest to them, if that helps."""
-    rows = [(k, cut[k], n) for k, n in left.items() if n > 0]
-    if not rows:
-        return {}
-    need = sized.sparkSession.createDataFrame(rows, "pattern string, cut long, need long")
-    apart = F.abs(F.col("size") - F.col("need"))
+        shift = 16 - 8 * level
+        small = state.select("pattern", "left", "open").where("open IS NOT NULL")
+        inside = rows.join(broadcast_if_small(small, patterns, 100), "pattern").where(F.shiftright("rank", shift + 8) == F.col("open"))
+        bins = inside.groupBy("pattern", "left", F.shiftright("rank", shift).alias("bin")).agg(F.sum("size").alias("n"))
+        upto = bins.withColumn("upto", F.sum("n").over(Window.partitionBy("pattern").orderBy("bin")))
+        full = F.col("upto") <= F.col("left")
+        step = upto.groupBy("pattern").agg(
+            F.max(F.when(full, F.col("upto"))).alias("used"), F.max(F.when(full, F.col("bin"))).alias("full"), F.min(F.when(~full, F.col("bin"))).alias("next")
+        )
+        state = stage(
+            state.join(step, "pattern", "left").select(
+                "pattern",
+                "base",
+                (F.col("left") - F.coalesce("used", F.lit(0))).alias("left"),
+                F.coalesce((F.col("full") + 1) * (1 << shift), "cut").alias("cut"),
+                F.col("next").alias("open"),
+            ),
+            "mixing-cuts",
+        )
+    return state
+
+
+def _last(sized: DataFrame, state: DataFrame, patterns: int) -> DataFrame:
+    """pattern, last: where words are missing, the untaken document whose size comes nearest to them, if that helps."""
+    apart = F.abs(F.col("size") - F.col("left"))
+    need = state.where("left > 0").select("pattern", "cut", "left")
     found = (
-        sized.join(broadcast_if_small(need, len(rows), 100), "pattern")
-        .where((F.col("rank") >= F.col("cut")) & (apart < F.col("need")))
+        sized.join(broadcast_if_small(need, patterns, 100), "pattern")
+        .where((F.col("rank") >= F.col("cut")) & (apart < F.col("left")))
         .groupBy("pattern")
         .agg(F.min(F.struct(apart.alias("apart"), "rank", "doc_id")).alias("best"))
     )
-    return {r["pattern"]: r["best"]["doc_id"] for r in found.collect()}
+    return found.select("pattern", F.col("best.doc_id").alias("last"))
 
 
-def plan(sized: DataFrame, weights: dict | None = None, limit: int = REPEATS) -> tuple[dict, dict, list[tuple]]:
-    """Source sizes, targets and (pattern key, base repeats, cut, last document). sized: see there."""
+def plan(sized: DataFrame, weights: dict | None = None, limit: int = REPEATS) -> tuple[dict, dict, dict, DataFrame]:
+    """Source sizes, targets, the key of every pattern, and the plan: pattern, base (repeats), cut, last (document).
+    sized: see there."""
     patterns, keys, sizes = {}, {}, {}
     for r in sized.groupBy("pattern", "members").agg(F.sum("size").alias("n")).collect():
         members = tuple(r["members"])
@@ -186,10 +215,11 @@ def plan(sized: DataFrame, weights: dict | None = None, limit: int = REPEATS) ->
     wanted = targets(sizes, weights or source_weights(list(sizes)), total, limit)
     granted = route(patterns, {s: int(t + Fraction(1, 2)) for s, t in wanted.items()}, limit)
     grants = {p: sum(granted.get(p, {}).values()) for p in patterns}
-    base = {p: grants[p] // n if n else 0 for p, n in patterns.items()}
-    cut, left = _cuts(sized, {keys[p]: grants[p] - base[p] * n for p, n in patterns.items() if n})
-    last = _last(sized, cut, left)
-    return sizes, wanted, [(k, base[p], cut.get(k, 0), last.get(k)) for p, k in keys.items()]
+    rows = [(keys[p], grants[p] // n if n else 0, grants[p] % n if n else 0) for p, n in patterns.items()]
+    start = sized.sparkSession.createDataFrame(rows, "pattern string, base long, left long")
+    state = _cuts(sized, start, len(rows))
+    last = _last(sized, state, len(rows))
+    return sizes, wanted, keys, stage(state.join(last, "pattern", "left").select("pattern", "base", "cut", "last"), "mixing-plan")
 
 
 def _repeats(limit: int) -> Column:
@@ -198,39 +228,34 @@ def _repeats(limit: int) -> Column:
     return F.least(F.coalesce(F.col("base") + more.cast("long"), F.lit(0)), F.lit(limit))
 
 
-PLAN = "pattern string, base long, cut long, last long"
-
-
 def sized(docs: DataFrame, memberships: Column, seed: str = SEED) -> DataFrame:
     members = F.array_sort(F.array_distinct(memberships))
     return docs.select(F.col("doc_id").cast("long"), members.alias("members"), _key(memberships).alias("pattern"), words(F.col("text")).alias("size"), _rank(F.col("doc_id"), seed).alias("rank"))
 
 
-def mix(docs: DataFrame, memberships: Column | None = None, weights: dict | None = None, limit: int = REPEATS, seed: str = SEED) -> DataFrame:
-    """docs with column repeats: how often the mix takes the document (0 .. limit).
+def mix(docs: DataFrame, memberships: Column | None = None, weights: dict | None = None, limit: int = REPEATS, seed: str = SEED, column: str = "repeats") -> DataFrame:
+    """docs with a column that says how often the mix takes the document (0 .. limit); it takes the place of an input
+    column of that name.
 
     memberships: an array of source names, by default the one source of the row. Null text has no words; documents
-    without words are taken as often as their pattern's rank says, which costs nothing. Repeated rows share a rank.
-    Rows come back in place, without a shuffle: the plan is a small table by pattern, broadcast if it is small.
+    without words are taken as often as their pattern's rank says, which costs nothing. Repeated rows and rows without
+    an id share a rank; an empty table gives no row. Rows come back in place, without a shuffle: the plan is a small
+    table by pattern, broadcast if it is small.
     """
     memberships = F.array(F.col("source")) if memberships is None else memberships
-    spark = docs.sparkSession
-    _, _, rows = plan(stage(sized(docs, memberships, seed), "mixing-sizes"), weights, limit)
-    small = broadcast_if_small(spark.createDataFrame(rows, PLAN), len(rows), 200)
+    _, _, keys, plans = plan(stage(sized(docs, memberships, seed), "mixing-sizes"), weights, limit)
     row = F.struct(*(F.col(c) for c in docs.columns)).alias("row")
     keyed = docs.select(row, F.col("doc_id").cast("long").alias("doc_id"), _key(memberships).alias("pattern"), _rank(F.col("doc_id"), seed).alias("rank"))
-    return keyed.join(small, "pattern", "left").select("row.*", _repeats(limit).alias("repeats"))
+    joined = keyed.join(broadcast_if_small(plans, len(keys), 200), "pattern", "left")
+    return joined.select(*(F.col(f"row.`{c}`").alias(c) for c in docs.columns if c != column), _repeats(limit).alias(column))
 
 
 def op10_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text", "source")
     rows = stage(sized(docs, F.array("source")), "mixing-sizes")
-    sizes, wanted, plans = plan(rows)
-    source = {k: json.loads(k)["s"][0] for k, *_ in plans}
-    small = spark.createDataFrame(
-        [(*p, sizes[source[p[0]]], float(wanted[source[p[0]]])) for p in plans], PLAN + ", source_size long, target double"
-    )
-    joined = rows.join(broadcast_if_small(small, len(plans), 200), "pattern")
+    sizes, wanted, keys, plans = plan(rows)
+    about = spark.createDataFrame([(k, sizes[m[0]], float(wanted[m[0]])) for m, k in keys.items()], "pattern string, source_size long, target double")
+    joined = rows.join(broadcast_if_small(plans.join(about, "pattern"), len(keys), 200), "pattern")
     return joined.select("doc_id", "size", "source_size", "target", (F.col("size") * _repeats(REPEATS)).alias("taken"))
 
 

@@ -23,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from setsim.llm.common import broadcast_if_small, chunks_of, stage, table
+from setsim.llm.common import broadcast_if_small, chunks_of, lean, stage, table
 
 SEQUENCE = 1024
 WINDOW_SEQUENCES = 64
@@ -92,7 +92,7 @@ def tokenise(docs: DataFrame, folder: str | None = None, engine: str = "ranks")
                     at[queue] = at.get(queue, 0) + n
                 yield _batch(out, STAGED_ARROW)
 
-    return docs.select(F.col("doc_id").cast("long"), "text", F.col("source").cast("string")).mapInArrow(run, STAGED)
+    return docs.select(F.col("doc_id").cast("long"), "text", F.col("source").cast("string")).mapInArrow(lean(run), STAGED)
 
 
 STAGED_ARROW = pa.schema([
@@ -247,7 +247,7 @@ def pack(
                 yield _batch(out, PIECES_ARROW)
 
     small = broadcast_if_small(offsets.select("queue", "lane", "base"), rows, 64)
-    return staged.join(small, ["queue", "lane"]).mapInArrow(run, PIECES)
+    return staged.join(small, ["queue", "lane"]).mapInArrow(lean(run), PIECES)
 
 
 def sequences(pieces: DataFrame) -> DataFrame:

@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from setsim.llm.common import broadcast_if_small, known_id, plain_id, stage, table
+from setsim.llm.common import broadcast_if_small, drop_staged, known_id, lean, pieces, plain_id, stage, staged, table
 from setsim.llm.components import components
 
 SHINGLE = 3
@@ -65,11 +65,11 @@ def fingerprints(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
     schema = pa.schema([("doc_id", pa.int64()), ("fp", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in pieces(batches):
             fps = np.array([fingerprint(shingle_hashes(t, shingle)) for t in batch.column(1).to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps)], schema=schema)
 
-    return docs.select(known_id("doc_id"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, fp long")
+    return docs.select(known_id("doc_id"), F.col("text").cast("string")).mapInArrow(lean(run), "doc_id long, fp long")
 
 
 def gray_rank(x: np.ndarray) -> np.ndarray:
@@ -198,8 +198,10 @@ def classes(docs: DataFrame) -> DataFrame:
 def keep_first(docs: DataFrame) -> DataFrame:
     """The rows of docs whose document is the smallest of its class, all columns. Rows with one doc_id stay together,
     rows without one stay."""
+    mark = staged()
     found = classes(docs)
     lost = stage(found.where("doc_id <> component_id").select(F.col("doc_id").alias("lost_id")).distinct(), "simhash-lost")
+    drop_staged(docs.sparkSession, mark, lost)
     small = broadcast_if_small(lost, lost.count(), 8)
     return docs.join(small, docs["doc_id"] == small["lost_id"], "left_anti")
 

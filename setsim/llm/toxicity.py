@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from setsim.llm.common import crc_fold, table, unit_of
+from setsim.llm.common import crc_fold, lean, pieces, table, unit_of
 
 MAX_TOXIC, MAX_CLEAN = 2000, 4000
 THRESHOLD = 0.7
@@ -259,12 +259,12 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ready = Model(*bare).ready()
-        for batch in batches:
+        for batch in pieces(batches):
             scores = [ready.score(t) for t in batch.column(1).to_pylist()]
             labels = [int(s >= THRESHOLD) for s in scores]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64()), pa.array(labels, pa.int32())], schema=schema)
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, score double, predicted int")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(lean(run), "doc_id long, score double, predicted int")
 
 
 def keep_clean(docs: DataFrame, model: Model) -> DataFrame:
@@ -273,10 +273,10 @@ def keep_clean(docs: DataFrame, model: Model) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ready = Model(*bare).ready()
-        for batch in batches:
+        for batch in pieces(batches):
             yield batch.filter(pa.array([ready.score(t) < THRESHOLD for t in batch.column(at).to_pylist()], pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)
 
 
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -298,9 +298,46 @@ def test_flow_routes_overlapping_sources():
     assert sum(g.get("a", 0) for g in got.values()) == 150 and sum(g.get("b", 0) for g in got.values()) == 160
     # convex costs: nothing is taken a third time before all is taken twice where it can be
     assert sum(got["a",].values()) <= 200 and sum(got["a", "b"].values()) <= 200
+    many = {(f"s{i}",): 10 + i for i in range(20_000)}
+    assert mixing.route(many, {p[0]: 25 for p in many}) == {p: {p[0]: min(25, 3 * n)} for p, n in many.items()}
+    with pytest.raises(ValueError):
+        mixing.route({("x", f"s{i}"): 1 for i in range(mixing.MAX_OVERLAPPING + 1)}, {"x": 5})
     assert mixing.targets({"x": 10, "y": 1000}, {"x": 5, "y": 1}) == {"x": 30, "y": 980}
 
 
+def test_mixing_with_a_column_of_that_name(spark):
+    import corpus_pipeline
+
+    docs = spark.createDataFrame([(i, f"a b {i}", "s", 7) for i in range(5)], "doc_id long, text string, source string, repeats int")
+    mixed = mixing.mix(docs)
+    assert mixed.columns == ["doc_id", "text", "source", "repeats"] and {r["repeats"] for r in mixed.collect()} == {1}
+    stay = corpus_pipeline.mix_sources(spark, docs, "")
+    assert stay.columns == docs.columns and {r["repeats"] for r in stay.collect()} == {7}
+
+
+def test_staging_is_shared_or_refused(spark, monkeypatch):
+    from setsim.llm import common
+
+    mark = common.staged()
+    a, b = common.stage(spark.range(3), "a"), common.stage(spark.range(4), "b")
+    common.drop_staged(spark, mark, b)
+    assert b.count() == 4 and common.staged() == mark + 1
+    with pytest.raises(Exception):
+        a.count()
+
+    class Cluster:
+        class sparkContext:
+            master = "spark://host"
+            getConf = staticmethod(lambda: {})
+            getCheckpointDir = staticmethod(lambda: None)
+
+        class conf:
+            get = staticmethod(lambda *a: None)
+
+    with pytest.raises(RuntimeError):
+        common.shared_dir(Cluster)
+
+
 def test_toxicity(spark, sf):
     rnd = random.Random(2)
     clean = [" ".join(rnd.choice(["alpha", "beta", "gamma", "delta"]) for _ in range(30)) for _ in range(200)]
