@@ -33,7 +33,7 @@ LANE_BYTES_A_BUCKET_ANCHOR = 16
 #: Least and largest text bytes of a lane (the largest from 4 TB on, where rows begin to hold fewer anchors).
 LANE_BYTES = (1 << 20, 128 << 20)
 #: An anchor in more lanes than this is hot.
-HOT_LANES = 32
+HOT_LANES = 1024
 #: Symbols that are hashed together (with a window more they stay below 2^18, the length of the tables of powers).
 BLOCK = (1 << 18) - 256
 #: Bits of a position within a block; the other bits of a sort key are hash.
@@ -168,7 +168,9 @@ def find_anchors(lane: Symbols, n: int, k: int) -> Anchors:
     for begin in range(0, total, BLOCK):
         part = lane.values[begin : begin + BLOCK + n - 1]
         starts = np.arange(begin, min(begin + BLOCK, total))
-        starts = starts[starts + n <= lane.edges[lane.owner(starts) + 1]]
+        i, j = lane.owner(np.array([begin, starts[-1]])).tolist()
+        inside = np.diff(np.clip(lane.edges[i : j + 2], begin, starts[-1] + 1))
+        starts = starts[starts + n <= np.repeat(lane.edges[i + 1 : j + 2], inside)]
         if not len(starts):
             continue
         grams = Rolling(part).grams(k)

@@ -98,12 +98,16 @@ def points(unit: np.ndarray, tables: int = TABLES, scale: float = SCALE, seed: i
     return out.reshape(len(unit), tables, 2, POINTS)
 
 
+def _keys(sides: np.ndarray, table: int) -> np.ndarray:
+    """(rows, POINTS^2) cell keys of one table: its number and the hashes of both points, mixed."""
+    both = (sides[:, 0, :, None].astype(np.uint64) << np.uint64(32)) | sides[:, 1, None, :]
+    both = (both ^ (both >> np.uint64(31))) * np.uint64(0xD6E8FEB86659FD93) + np.uint64(table)
+    return both.reshape(len(sides), -1).view(np.int64)
+
+
 def cells(sides: np.ndarray) -> np.ndarray:
-    """(rows, tables * POINTS^2) cell keys of points: a table's number and both hashes, mixed."""
-    n, tables = sides.shape[:2]
-    both = (sides[:, :, 0, :, None].astype(np.uint64) << np.uint64(32)) | sides[:, :, 1, None, :]
-    both = (both ^ (both >> np.uint64(31))) * np.uint64(0xD6E8FEB86659FD93) + np.arange(tables, dtype=np.uint64)[None, :, None, None]
-    return both.reshape(n, -1).view(np.int64)
+    """(rows, tables * POINTS^2) cell keys of points."""
+    return np.concatenate([_keys(sides[:, t], t) for t in range(sides.shape[1])], axis=1)
 
 
 def _unit(raw: list[bytes], dim: int) -> np.ndarray:
@@ -118,7 +122,7 @@ def valid(embedding: Column, label: Column) -> Column:
 
 
 def _cell_rows(distinct: DataFrame) -> DataFrame:
-    """A row for every cell that a vector enters: label, dim, id, v (hash of the vector), cell."""
+    """A row for every cell that a vector enters: label, dim, id, v (hash of the vector), cell, slot (its place among the vector's cells)."""
 
     def run(batches):
         for part in batches:
@@ -127,12 +131,12 @@ def _cell_rows(distinct: DataFrame) -> DataFrame:
                 x = _unit([np.asarray(v, np.float64).tobytes() for v in group["embedding"]], int(dim))
                 keys = cells(points(x))
                 k = keys.shape[1]
-                out.append(pd.DataFrame({"label": np.repeat(group["label"].to_numpy(), k), "dim": int(dim), "id": np.repeat(group["id"].to_numpy(), k), "v": np.repeat(group["v"].to_numpy(), k), "cell": keys.ravel()}))
+                out.append(pd.DataFrame({"label": np.repeat(group["label"].to_numpy(), k), "dim": int(dim), "id": np.repeat(group["id"].to_numpy(), k), "v": np.repeat(group["v"].to_numpy(), k), "cell": keys.ravel(), "slot": np.tile(np.arange(k, dtype=np.int32), len(keys))}))
             if out:
                 yield pd.concat(out)
 
     named = distinct.select("label", "dim", "id", F.xxhash64("embedding").alias("v"), "embedding")
-    return named.mapInPandas(run, "label string, dim long, id long, v long, cell long")
+    return named.mapInPandas(run, "label string, dim long, id long, v long, cell long, slot int")
 
 
 def _split(rows: DataFrame, total: int) -> DataFrame:
@@ -160,15 +164,18 @@ def _links_of(x: np.ndarray, block: np.ndarray, i: int, j: int, threshold: float
     return np.concatenate(us), np.concatenate(vs)
 
 
-def _first_cell(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """The smallest cell key that each row of a shares with the row of b."""
-    out = np.empty(len(a), np.int64)
-    top = np.iinfo(np.int64).max
-    for at in range(0, len(a), 4096):
-        x = cells(a[at : at + 4096]).reshape(-1, TABLES, POINTS**2)
-        y = cells(b[at : at + 4096]).reshape(-1, TABLES, POINTS**2)
-        met = (x[:, :, :, None] == y[:, :, None, :]).any(axis=3)
-        out[at : at + 4096] = np.where(met, x, top).min(axis=(1, 2))
+def _counts_here(a: np.ndarray, b: np.ndarray, table: int, cell: int) -> np.ndarray:
+    """Whether pairs of points that share a cell of a table share none of an earlier table, and no smaller one of it."""
+    left = np.arange(len(a))
+    for t in range(table):
+        x, y = a[left, t], b[left, t]
+        met = (x[:, :, :, None] == y[:, :, None, :]).any(axis=(2, 3)).all(axis=1)
+        left = left[~met]
+    out = np.zeros(len(a), bool)
+    if len(left):
+        x, y = _keys(a[left, table], table), _keys(b[left, table], table)
+        low = np.where((x[:, :, None] == y[:, None, :]).any(axis=2), x, np.iinfo(np.int64).max).min(axis=1)
+        out[left] = low == cell
     return out
 
 
@@ -182,7 +189,7 @@ def _search(part: pd.DataFrame, threshold: float) -> pd.DataFrame:
         unit = _unit([np.asarray(v, np.float64).tobytes() for v in same["embedding"].iloc[one]], int(dim))
         counts = same["n"].to_numpy(np.int64)[one]
         sides = None
-        columns = same[["label", "cell", "i", "j", "block"]].reset_index(drop=True)
+        columns = same[["label", "cell", "slot", "i", "j", "block"]].reset_index(drop=True)
         for (_, cell, i, j), g in columns.groupby(["label", "cell", "i", "j"]):
             if len(g) < 2:
                 continue
@@ -192,10 +199,10 @@ def _search(part: pd.DataFrame, threshold: float) -> pd.DataFrame:
                 continue
             if sides is None:
                 sides = points(unit)
-            links = np.zeros(len(rows), np.int64)
+            links, table_ = np.zeros(len(rows), np.int64), int(g["slot"].iloc[0]) // POINTS**2
             for a in range(0, len(u), 1 << 16):
                 x, y = u[a : a + (1 << 16)], v[a : a + (1 << 16)]
-                mine = _first_cell(sides[rows[x]], sides[rows[y]]) == cell
+                mine = _counts_here(sides[rows[x]], sides[rows[y]], table_, cell)
                 np.add.at(links, x[mine], counts[rows[y[mine]]])
                 np.add.at(links, y[mine], counts[rows[x[mine]]])
             own = ids[rows]

@@ -94,6 +94,9 @@ class Level:
     next: np.ndarray
     first: np.ndarray
 
+    def run_of(self, rows: int) -> np.ndarray:
+        return np.repeat(np.arange(len(self.starts)), np.diff(np.append(self.starts, rows)))
+
 
 class RunIndex:
     """The run-length transform of contexts, level by level. A row of level 0 is a distinct context."""
@@ -110,11 +113,13 @@ class RunIndex:
         self.row_of = np.empty(len(order), np.int64)
         self.row_of[order] = np.cumsum(fresh) - 1
         heads = order[fresh]
-        self.levels = list(self._levels(anchor[heads], left[heads], right[heads], valid[heads], ids[heads]))
+        self.rows = len(heads)
+        self._parts = (anchor[heads], left[heads], right[heads], valid[heads], ids[heads])
 
-    @staticmethod
-    def _levels(anchor, left, right, valid, ids) -> Iterator[Level]:
-        n = len(anchor)
+    def levels(self) -> Iterator[Level]:
+        """One level after the other; none is kept."""
+        anchor, left, right, valid, ids = self._parts
+        n = self.rows
         row = np.arange(n)  # context of each row of the level
         apart = np.ones(n, bool)  # the anchor and the bytes left of it differ from the row before
         apart[1:] = anchor[1:] != anchor[:-1]
@@ -151,13 +156,14 @@ class RunIndex:
                 apart[1:] = (klass[1:] != klass[:-1]) | (byte[1:] != byte[:-1])
                 row = row[moved]
 
-    def long_matches(self, rows: np.ndarray, ids: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-        """(t, whether the window t bytes left of the anchor starts in a document before ids) along LF from rows of
-        level 0: the matching statistics, cut off at the window."""
-        at = rows
-        for t, level in enumerate(self.levels):
-            run = np.searchsorted(level.starts, at, side="right") - 1
-            yield t, level.first[run] < ids
+    def long_matches(self, ids: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+        """(t, for every context given whether its window t bytes left of the anchor starts in a document before its
+        own one in ids) along LF from level 0: the matching statistics, cut off at the window. Equal contexts walk as
+        one row."""
+        at = np.arange(self.rows)
+        for t, level in enumerate(self.levels()):
+            run = level.run_of(self.rows)[at]
+            yield t, level.first[run][self.row_of] < ids
             at = level.next[run] + (at - level.starts[run])
 
 
@@ -174,7 +180,7 @@ def answer_contexts(part: pd.DataFrame) -> pd.DataFrame:
     own = np.concatenate(ids)
     index = RunIndex(np.concatenate(anchors), np.concatenate(rows), own)
     bits = np.zeros(len(own), np.uint32)
-    for t, hit in index.long_matches(index.row_of, own):
+    for t, hit in index.long_matches(own):
         bits |= hit.astype(np.uint32) << np.uint32(t)
     cuts = np.cumsum(part["size"].to_numpy())[:-1]
     packed = [ex.with_flags(f, ex.pack(x)) for f, x in zip(flags, np.split(bits, cuts))]

@@ -30,8 +30,8 @@ def test_index_answers_what_a_suffix_array_does(seed):
     anchor, rows, ids = contexts(seed)
     side = runindex.SIDE
     index = runindex.RunIndex(anchor, rows, ids)
-    assert all(len(x.starts) <= index.row_of.max() + 1 for x in index.levels)
-    for t, hit in index.long_matches(index.row_of, ids):
+    assert all(len(x.starts) <= index.row_of.max() + 1 for x in index.levels())
+    for t, hit in index.long_matches(ids):
         # the suffixes t bytes left of the anchor, sorted; equal neighbours of full length are one interval
         text = []
         for a, r in zip(anchor, rows):
@@ -48,7 +48,7 @@ def test_transform_is_the_suffix_order():
     anchor, rows, ids = contexts(9)
     index = runindex.RunIndex(anchor, rows, ids)
     at = np.arange(index.row_of.max() + 1)
-    for t, level in enumerate(index.levels):
+    for t, level in enumerate(index.levels()):
         key = {}
         for a, r, row in zip(anchor, rows, index.row_of):
             key[row] = ([256 if r[-2] <= i else int(r[i]) for i in range(t)][::-1], int(a), bytes(r[runindex.SIDE : 2 * runindex.SIDE]))
@@ -101,12 +101,13 @@ def test_exchanged_rows_grow_in_proportion():
 def test_hot_anchors_go_by_windows(spark, monkeypatch):
     """A line of all documents between ever new text: its anchors are in all lanes, and the answer stays exact."""
     monkeypatch.setattr(ex, "LANE_BYTES", (1, 200))
+    monkeypatch.setattr(ex, "HOT_LANES", 8)
     rnd = random.Random(8)
     line = "=" * 30 + " chapter of the book " + "=" * 30
     texts = ["".join(rnd.choice("abcdefgh") for _ in range(60)) + line + "".join(rnd.choice("abcdefgh") for _ in range(60)) for _ in range(120)]
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     plan = ex.layout(ex.text_bytes(docs), 1000)
-    assert plan.lanes > ex.HOT_LANES
+    assert plan.lanes > 8
     seen, want = set(), []
     for i, t in enumerate(texts):
         gone = np.zeros(len(t), bool)
