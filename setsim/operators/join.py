@@ -12,33 +12,72 @@ from setsim.plans.predicates import Hamming, Predicate, UnsupportedPredicate
 PAIRS = ["id1", "id2", "isize", "len1", "len2"]
 
 
-def resolve(scheme: Scheme | str, pred: Predicate) -> Scheme:
-    """A scheme by name; auto takes size bands where the predicate allows them, else prefixes. Never an inexact one."""
+def resolve(scheme: Scheme | str, pred: Predicate, *sets: DataFrame) -> Scheme:
+    """A scheme by name; auto takes the exact scheme of least estimated intermediate size over a sample of the sets."""
     if isinstance(scheme, Scheme):
         return scheme
     if scheme == "auto":
-        from setsim.operators.schemes import TwoLevel
+        from setsim.plans.tuning import choose_scheme
 
-        if isinstance(pred, Hamming):
-            return TwoLevel.preset(pred.k)
-        scheme = "banded" if Banded().supports(pred) else "prefix"
-    return {"banded": Banded, "partition": lambda: Banded(inner="partition"), "prefix": Prefix, "banded_prefix": lambda: Prefix(banded=True), "identity": Identity}[scheme]()
+        return choose_scheme(sets, pred)
+    return {"banded": Banded, "halves": lambda: Banded(inner="halves"), "partition": lambda: Banded(inner="partition"), "prefix": Prefix, "banded_prefix": lambda: Prefix(banded=True), "identity": Identity}[scheme]()
 
 
 def _sides(sig: DataFrame, n: int, *more: str) -> DataFrame:
-    return sig.select("sig", "level", F.col("id").alias(f"id{n}"), F.col("len").alias(f"len{n}"), F.col("band").alias(f"band{n}"), *(F.col(c).alias(f"{c}{n}") for c in more))
+    return sig.select("sig", "level", *(c for c in ("row", "column") if c in sig.columns), F.col("id").alias(f"id{n}"), F.col("len").alias(f"len{n}"), F.col("band").alias(f"band{n}"), *(F.col(c).alias(f"{c}{n}") for c in more))
 
 
-def candidates(sig_r: DataFrame, sig_s: DataFrame, pred: Predicate, self_join: bool, dedup: bool = True) -> DataFrame:
-    """Pairs that share a signature, once each. Sizes and levels are tested inside the join, before a row is made."""
-    on = [F.col("r.sig") == F.col("s.sig"), F.col("r.level") == F.col("s.level"), pred.size_column(F.col("len1"), F.col("len2"))]
+#: Sets of one signature that may meet in one place; the sets of a hotter one are dealt to pairs of blocks.
+HOT_SIGNATURE = 5_000
+
+
+def candidates(sig_r: DataFrame, sig_s: DataFrame, pred: Predicate, self_join: bool, dedup: bool = True, hot: int = HOT_SIGNATURE) -> DataFrame:
+    """Pairs that share a signature, once each. Sizes and levels are tested inside the join, before a row is made.
+
+    A signature of more than hot sets (on either side) is dealt to block pairs: r's sets to a row of blocks, s's to a
+    column, so that two sets still meet in one place, and no place holds more than about 2 hot rows.
+    """
+    sizes = _blocks(sig_r, hot)
+    sizes = sizes if self_join and pred.symmetric else sizes.unionByName(_blocks(sig_s, hot)).groupBy("sig", "level").agg(F.max("blocks").alias("blocks"))
+    dealt = [_dealt(sig, sizes, mine) for sig, mine in ((sig_r, True), (sig_s, False))]
+    on = [F.col(f"r.{c}") == F.col(f"s.{c}") for c in ("sig", "level", "row", "column")]
+    on.append(pred.size_column(F.col("len1"), F.col("len2")))
     if self_join:
         on.append(F.col("id1") < F.col("id2"))
     on.append((F.col("r.level") == 0) | (F.col("r.level") == F.greatest("band1", "band2")))
-    joined = _sides(sig_r, 1).alias("r").join(_sides(sig_s, 2).alias("s"), on).select("id1", "id2", "len1", "len2")
+    joined = _sides(dealt[0], 1).alias("r").join(_sides(dealt[1], 2).alias("s"), on).select("id1", "id2", "len1", "len2")
     return joined.distinct() if dedup else joined
 
 
+def _blocks(sig: DataFrame, hot: int) -> DataFrame:
+    counted = sig.groupBy("sig", "level").agg(F.count("*").alias("rows")).where(F.col("rows") > hot)
+    return counted.select("sig", "level", F.ceil(F.col("rows") / hot).cast("int").alias("blocks"))
+
+
+def _dealt(sig: DataFrame, sizes: DataFrame, mine: bool) -> DataFrame:
+    """Signature rows with the places (row, column) where they meet the other side's; one place unless it is hot."""
+    marked = sig.join(sizes, ["sig", "level"], "left")
+    own = F.pmod(F.xxhash64("id", F.lit(11)), F.col("blocks")).cast("int")
+    other = F.explode(F.when(F.col("blocks").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    row, column = (F.coalesce(own, F.lit(0)), F.col("other")) if mine else (F.col("other"), F.coalesce(own, F.lit(0)))
+    return marked.withColumn("other", other).withColumn("row", row).withColumn("column", column)
+
+
+def probe_join(r: DataFrame, s: DataFrame, pred: Predicate, self_join: bool = False, list_limit: int = 10_000) -> DataFrame:
+    """Identity scheme in probe form: inverted lists of s (chunks of about list_limit sets), probed with every element
+    of r; matches are counted a pair. For predicates that ask for a common element."""
+    e = s.where("len > 0").select(F.col("id").alias("id2"), F.col("len").alias("len2"), F.explode("elems").alias("elem"))
+    counts = e.groupBy("elem").agg(F.ceil(F.count("*") / list_limit).cast("int").alias("chunks"))
+    chunk = F.pmod(F.xxhash64("id2", F.lit(17)), F.col("chunks"))
+    lists = e.join(counts, "elem").groupBy("elem", chunk.alias("chunk")).agg(F.collect_list(F.struct("id2", "len2")).alias("list"))
+    probes = r.where("len > 0").select(F.col("id").alias("id1"), F.col("len").alias("len1"), F.explode("elems").alias("elem"))
+    met = probes.join(lists, "elem").select("id1", "len1", F.explode("list").alias("x")).select("id1", "len1", "x.id2", "x.len2")
+    met = met.where(pred.size_column(F.col("len1"), F.col("len2")))
+    met = met.where("id1 < id2") if self_join else met
+    counted = met.groupBy("id1", "id2", "len1", "len2").agg(F.count("*").alias("isize"))
+    return counted.where(pred.column(F.col("isize"), F.col("len1"), F.col("len2"))).select(*PAIRS)
+
+
 def verify_arrays(pairs: DataFrame, r: DataFrame, s: DataFrame, pred: Predicate) -> DataFrame:
     left = r.select(F.col("id").alias("id1"), F.col("elems").alias("e1"))
     right = s.select(F.col("id").alias("id2"), F.col("elems").alias("e2"))
@@ -77,7 +116,7 @@ def _counted(r: DataFrame, s: DataFrame, pred: Predicate, self_join: bool) -> Da
 
 
 def _join(r: DataFrame, s: DataFrame, pred: Predicate, scheme, verify: str, self_join: bool) -> DataFrame:
-    scheme = resolve(scheme, pred)
+    scheme = resolve(scheme, pred, *([r] if self_join else [r, s]))
     if not scheme.supports(pred):
         raise UnsupportedPredicate(f"{scheme.name} does not serve {type(pred).__name__}")
     if not pred.empty_sets:

@@ -77,7 +77,7 @@ def timed_join(sets: DataFrame, pred, scheme, verify: str = "array"):
 
     from setsim.operators.join import candidates, resolve, verify_arrays
 
-    ready = resolve(scheme, pred).prepare(pred, sets)
+    ready = resolve(scheme, pred, sets).prepare(pred, sets)
     marks = [time.time()]
     sig = ready.signatures(sets).persist()
     sig.count()

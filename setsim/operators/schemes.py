@@ -22,8 +22,13 @@ from setsim.plans.predicates import Containment, Hamming, Jaccard, Predicate, Un
 
 SIGNATURES = "id long, len long, band int, level int, sig long"
 _ARROW = pa.schema([("id", pa.int64()), ("len", pa.int64()), ("band", pa.int32()), ("level", pa.int32()), ("sig", pa.int64())])
-#: More signatures a set than this are refused.
+#: More signatures a set than this are refused, but for partitions, which have one more than the distance.
 MAX_SIGNATURES = 10_000
+#: Sets, and elements of sets, of a sample that parameters are tuned on; documented bounds of what tuning reads.
+TUNE_SETS = 20_000
+TUNE_ELEMENTS = 2_000_000
+#: Elements of sets whose signatures are made together.
+BATCH_ELEMENTS = 500_000
 CATCH_ALL = 0x5EED
 
 
@@ -58,13 +63,24 @@ class Scheme:
         return self.signatures(sets)
 
 
+def _batches(whole: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    """Slices of at most 1000 sets and about BATCH_ELEMENTS elements; a larger set is a slice of its own."""
+    lens, at, total = whole.column(2).to_numpy(), 0, 0
+    for i in range(whole.num_rows):
+        if i > at and (i - at == 1000 or total + lens[i] > BATCH_ELEMENTS):
+            yield whole.slice(at, i - at)
+            at, total = i, 0
+        total += lens[i]
+    if whole.num_rows > at:
+        yield whole.slice(at, whole.num_rows - at)
+
+
 def _rows(sets: DataFrame, make) -> DataFrame:
     """make(ids, lens, flat elements, offsets) yields (row numbers, band, level, signatures) for batches of sets."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for at in range(0, whole.num_rows, 1000):
-                batch = whole.slice(at, 1000)
+            for batch in _batches(whole):
                 ids, lens = batch.column(0).to_numpy(), batch.column(2).to_numpy()
                 lists = batch.column(1)
                 flat = lists.flatten().to_numpy(zero_copy_only=False).view(np.uint64)
@@ -102,13 +118,16 @@ class TwoLevel(Scheme):
     seed: int = 42
     level: int = 0
     identity_domain: int | None = None
+    sig_bits: int = 64
     name = "two_level"
 
     def __post_init__(self):
         if self.k < 0 or not 1 <= self.n1 <= self.k + 1 or self.n2 < 1 or (self.n1 * self.n2 <= self.k + 1 and not self.n1 * self.n2 == self.k + 1 == self.n1):
             raise ValueError(f"n1 = {self.n1}, n2 = {self.n2} do not serve k = {self.k}")
-        if self.count() > MAX_SIGNATURES:
+        if self.count() > MAX_SIGNATURES and self.n1 != self.k + 1:
             raise ValueError(f"{self.count()} signatures a set")
+        if self.sig_bits not in (32, 64):
+            raise ValueError("signatures have 32 or 64 bits")
 
     @staticmethod
     def partition(k: int, **more) -> TwoLevel:
@@ -145,7 +164,7 @@ class TwoLevel(Scheme):
         return isinstance(pred, Hamming) and pred.k <= self.k
 
     def of(self, elements: np.ndarray, owner: np.ndarray, n: int) -> Iterator[np.ndarray]:
-        """Signatures of n sets, one array a signature."""
+        """Signatures of n sets, as arrays of a row a set and a column a part."""
         with np.errstate(over="ignore"):
             buckets = self.n1 * self.n2
             if self.identity_domain:
@@ -154,32 +173,91 @@ class TwoLevel(Scheme):
                 bucket = (mix(elements ^ np.uint64(self.seed)) % np.uint64(buckets)).astype(np.int64)
             digest = np.zeros((n, buckets), np.uint64)
             np.bitwise_xor.at(digest, (owner, bucket), mix(elements + np.uint64(0x9E3779B97F4A7C15 ^ self.seed)))
-            for i, r in enumerate(self.residuals()):
-                part = digest[:, i * self.n2 : (i + 1) * self.n2]
-                for j, chosen in enumerate(combinations(range(self.n2), max(0, self.n2 - r))):
-                    sig = np.full(n, (self.level << 40) ^ (i << 20) ^ j, np.uint64)
+            digest = digest.reshape(n, self.n1, self.n2)
+            residuals = np.array(self.residuals())
+            for r in np.unique(residuals):
+                parts = np.flatnonzero(residuals == r)
+                part = digest[:, parts]
+                for j, chosen in enumerate(combinations(range(self.n2), max(0, self.n2 - int(r)))):
+                    sig = np.broadcast_to(np.uint64((self.level << 40) ^ j) ^ (parts.astype(np.uint64) << np.uint64(20)), (n, len(parts)))
                     for c in chosen:
-                        sig = mix(sig * np.uint64(0x9E3779B97F4A7C15) + part[:, c])
-                    yield sig
+                        sig = mix(sig * np.uint64(0x9E3779B97F4A7C15) + part[:, :, c])
+                    yield sig if self.sig_bits == 64 else sig >> np.uint64(32)
 
     def signatures(self, sets):
         def make(lens, flat, offsets):
             rows = np.arange(len(lens))
             for sig in self.of(flat, np.repeat(rows, lens), len(lens)):
-                yield rows, 0, 0, sig
+                yield np.repeat(rows, sig.shape[1]), 0, 0, np.ascontiguousarray(sig).ravel()
 
         return _rows(sets, make)
 
 
+@dataclass(frozen=True)
+class SetSample:
+    """Some sets on the driver, bounded by TUNE_SETS and TUNE_ELEMENTS: sizes, flat elements, and their share of all."""
+
+    lens: np.ndarray
+    flat: np.ndarray
+    rate: float
+
+    def part(self, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return _pick(self.flat, np.concatenate([[0], np.cumsum(self.lens)]), rows)
+
+
+def set_sample(*sets: DataFrame, most: int = TUNE_SETS, elements: int = TUNE_ELEMENTS) -> SetSample:
+    """A hash sample of sets for tuning. Sets of over a tenth of the bound of elements are left out of it."""
+    size = [s.agg(F.count("*").alias("n"), F.sum("len").alias("e")).first() for s in sets]
+    n, e = sum(r["n"] for r in size), sum(r["e"] or 0 for r in size)
+    rate = min(1.0, most / max(1, n), elements / max(1, e))
+    unit = F.pmod(F.xxhash64("id", F.lit(13)), F.lit(1 << 52)) / (1 << 52)
+    chosen = [r["elems"] for s in sets for r in s.where((unit < rate) & (F.col("len") <= elements // 10)).select("elems").collect()]
+    flat = np.concatenate([np.array(x, np.int64) for x in chosen] or [np.zeros(0, np.int64)]).view(np.uint64)
+    return SetSample(np.array([len(x) for x in chosen], np.int64), flat, rate)
+
+
+def estimated_f2(schemes: list, elements: np.ndarray, owner: np.ndarray, n: int, rate: float) -> list[float]:
+    """Intermediate size of two-level schemes over all sets, from a sample of n: signatures grow with the sets,
+    collisions with their square."""
+    out = []
+    for scheme in schemes:
+        total = hits = 0
+        for sig in scheme.of(elements, owner, n):
+            counts = np.unique(sig, return_counts=True)[1].astype(np.float64)
+            total, hits = total + sig.size, hits + float((counts * (counts - 1) / 2).sum())
+        out.append(total / rate + hits / rate**2)
+    return out
+
+
+def settings(k: int, most: int = 4) -> list[tuple[int, int]]:
+    """(n1, n2) worth trying for distance k: parts of 0 to most - 1 differences, each with few buckets more than that;
+    at most four times the signatures of the partition, and 64 more."""
+    out = []
+    for d in range(most):
+        n1 = -(-(k + 1) // (d + 1))
+        for n2 in range(max(1, d + 1), 2 * d + 4):
+            if n1 * n2 > k + 1 or n1 == k + 1:
+                try:
+                    if TwoLevel(k, n1, n2).count() <= 4 * (k + 1) + 64:
+                        out.append((n1, n2))
+                except ValueError:
+                    continue
+            if d == 0:
+                break
+    return out
+
+
 @dataclass(frozen=True)
 class Banded(Scheme):
     """Size bands around a hamming scheme: a set enters the level of its band and the next one.
 
-    A pair meets at the level of its larger set's band. inner(k, level) makes the scheme of a level.
+    A pair meets at the level of its larger set's band. inner says how a level's scheme is made: tuned (the setting of
+    least estimated intermediate size for the sets of that level, from a bounded sample), halves, theory, partition.
+    Hamming distance is served by bands of k + 1 sizes.
     """
 
-    inner: str = "halves"
-    params: tuple = ()  # (k, n1, n2) that replace the preset at their k
+    inner: str = "tuned"
+    params: tuple = ()  # (k, n1, n2) for the level of that distance, or (level, k, n1, n2); replace inner
     tight: bool = True
     seed: int = 42
     pred: Predicate | None = None
@@ -187,6 +265,8 @@ class Banded(Scheme):
     name = "banded_two_level"
 
     def supports(self, pred):
+        if isinstance(pred, Hamming):
+            return True
         try:
             size_bands(pred, 1)
         except UnsupportedPredicate:
@@ -196,19 +276,40 @@ class Banded(Scheme):
     def prepare(self, pred, *sets):
         if not self.supports(pred):
             raise UnsupportedPredicate("size bands need bounds on partner sizes and distances")
-        return replace(self, pred=pred, max_len=largest(*sets))
+        ready = replace(self, pred=pred, max_len=largest(*sets))
+        return replace(ready, params=(*self.params, *ready.tuned(set_sample(*sets)))) if self.inner == "tuned" else ready
+
+    def tuned(self, sample: SetSample) -> tuple[tuple[int, int, int, int], ...]:
+        """(level, k, n1, n2) of least estimated intermediate size; levels the sample says nothing about are left out."""
+        bands, out = self.bands(), []
+        band = np.searchsorted(np.array([b.low for b in bands]), sample.lens, side="right")
+        for b in bands:
+            rows = np.flatnonzero((band == b.number) | (band + 1 == b.number))
+            if len(rows) < 2 or b.k == 0:
+                continue
+            elements, owner = sample.part(rows)
+            tried = settings(b.k)
+            costs = estimated_f2([TwoLevel(b.k, n1, n2, seed=self.seed, level=b.number) for n1, n2 in tried], elements, owner, len(rows), sample.rate)
+            out.append((b.number, b.k, *tried[int(np.argmin(costs))]))
+        return tuple(out)
 
     def scheme(self, band: Band) -> TwoLevel:
-        for k, n1, n2 in self.params:
-            if k == band.k:
+        for *level, k, n1, n2 in self.params:
+            if k == band.k and level in ([], [band.number]):
                 return TwoLevel(k, n1, n2, seed=self.seed, level=band.number)
-        if self.inner == "partition":
-            return TwoLevel.partition(band.k, seed=self.seed, level=band.number)
-        return TwoLevel.preset(band.k, self.inner, seed=self.seed, level=band.number)
+        kind = "halves" if self.inner == "tuned" else self.inner
+        if kind != "partition":
+            try:
+                return TwoLevel.preset(band.k, kind, seed=self.seed, level=band.number)
+            except ValueError:
+                pass  # too many signatures: partitions have the fewest that lose nothing
+        return TwoLevel.partition(band.k, seed=self.seed, level=band.number)
 
     def bands(self) -> list[Band]:
         """Bands up to the largest set; the last one ends there, which lowers its distance bound."""
         pred, top = self.pred, self.max_len
+        if isinstance(pred, Hamming):
+            return [Band(i + 1, i * (pred.k + 1), i * (pred.k + 1) + pred.k, pred.k) for i in range(top // (pred.k + 1) + 2)]
         found = [b for b in size_bands(pred, top, self.tight) if b.low <= top]
         if found and found[-1].high > top and self.tight:
             last, before = found[-1], found[-2].low if len(found) > 1 else found[-1].low
@@ -223,11 +324,12 @@ class Banded(Scheme):
         def make(lens, flat, offsets):
             band = np.searchsorted(lows, lens, side="right")
             for level in np.unique(np.concatenate([band, band + 1])):
-                rows = np.flatnonzero(((band == level) | (band + 1 == level)) & (lens > 0))
+                rows = np.flatnonzero(((band == level) | (band + 1 == level)) & ((lens > 0) | self.pred.empty_sets))
                 if len(rows) and level in schemes:
                     elements, owner = _pick(flat, offsets, rows)
                     for sig in schemes[level].of(elements, owner, len(rows)):
-                        yield rows, band[rows], level, sig
+                        each = np.repeat(rows, sig.shape[1])
+                        yield each, band[each], level, np.ascontiguousarray(sig).ravel()
 
         return _rows(sets, make)
 
@@ -240,6 +342,36 @@ def general(pred: Predicate, **more) -> Banded:
     return scheme
 
 
+@dataclass(frozen=True)
+class BandedBy(Scheme):
+    """Size bands around any scheme that makes signatures without levels: identity, minhash. Sets meet at the level of
+    the larger one's band only, so pairs of sizes too far apart never meet."""
+
+    inner: Scheme
+    lows: tuple = ()
+
+    @property
+    def name(self):
+        return f"banded_{self.inner.name}"
+
+    @property
+    def exact(self):
+        return self.inner.exact
+
+    def supports(self, pred):
+        return self.inner.supports(pred) and not pred.empty_sets and Banded(inner="partition").supports(pred)
+
+    def prepare(self, pred, *sets):
+        bands = replace(Banded(inner="partition"), pred=pred, max_len=largest(*sets)).bands()
+        return replace(self, inner=self.inner.prepare(pred, *sets), lows=tuple(b.low for b in bands))
+
+    def signatures(self, sets):
+        made = self.inner.signatures(sets).where("len > 0")
+        band = F.size(F.filter(F.array(*(F.lit(x) for x in self.lows)), lambda x: x <= F.col("len")))
+        rows = made.select("id", "len", band.alias("band"), "sig").withColumn("level", F.explode(F.array(F.col("band"), F.col("band") + 1)))
+        return rows.select("id", "len", "band", "level", F.xxhash64("level", "sig").alias("sig"))
+
+
 @dataclass(frozen=True)
 class Identity(Scheme):
     """Every element is a signature."""
@@ -342,7 +474,7 @@ class MinHash(Scheme):
 
     gamma: object = "0.8"
     recall: float = 0.95
-    g: int = 3
+    g: int | None = None  # None: tuned by prepare, 3 without it
     l: int | None = None  # noqa: E741
     rule: str = "exact"
     seed: int = 42
@@ -352,30 +484,50 @@ class MinHash(Scheme):
     def rounds(self) -> int:
         if self.l:
             return self.l
-        s = float(as_fraction(self.gamma)) ** self.g
+        s = float(as_fraction(self.gamma)) ** (self.g or 3)
         miss = math.log(1 - self.recall)
         return max(1, math.ceil(miss / math.log(1 - s)) if self.rule == "exact" and s < 1 else math.ceil(-miss / s))
 
     def probability(self, similarity: float) -> float:
-        return 1 - (1 - similarity**self.g) ** self.rounds()
+        return 1 - (1 - similarity ** (self.g or 3)) ** self.rounds()
 
     def supports(self, pred):
         return isinstance(pred, Jaccard)
 
     def signatures(self, sets):
-        rounds, g, seed = self.rounds(), self.g, self.seed
-
         def make(lens, flat, offsets):
             rows = np.flatnonzero(lens > 0)
-            if not len(rows):
-                return
-            elements, starts = flat, offsets[rows]
-            with np.errstate(over="ignore"):
-                for i in range(rounds):
-                    sig = np.full(len(rows), i + 1, np.uint64)
-                    for j in range(g):
-                        h = mix(elements ^ np.uint64((seed * 0x9E3779B97F4A7C15 + (i * g + j + 1) * 0xC2B2AE3D27D4EB4F) % (1 << 64)))
-                        sig = mix(sig * np.uint64(0x9E3779B97F4A7C15) + np.minimum.reduceat(h, starts))
+            if len(rows):
+                for sig in self.of(flat, offsets[rows]):
                     yield rows, 0, 0, sig
 
         return _rows(sets, make)
+
+    def of(self, elements: np.ndarray, starts: np.ndarray) -> Iterator[np.ndarray]:
+        """Signatures of sets that begin at starts, one array a round."""
+        g = self.g or 3
+        with np.errstate(over="ignore"):
+            for i in range(self.rounds()):
+                sig = np.full(len(starts), i + 1, np.uint64)
+                for j in range(g):
+                    h = mix(elements ^ np.uint64((self.seed * 0x9E3779B97F4A7C15 + (i * g + j + 1) * 0xC2B2AE3D27D4EB4F) % (1 << 64)))
+                    sig = mix(sig * np.uint64(0x9E3779B97F4A7C15) + np.minimum.reduceat(h, starts))
+                yield sig
+
+    def prepare(self, pred, *sets):
+        """Of the sizes 2 to 6 the one with the least estimated intermediate size at the recall asked for."""
+        if self.g or self.l:
+            return self
+        sample = set_sample(*sets, elements=TUNE_ELEMENTS // 4)
+        lens = sample.lens[sample.lens > 0]
+        if not len(lens):
+            return replace(self, g=3)
+        starts = np.concatenate([[0], np.cumsum(lens)[:-1]])
+        costs = {}
+        for g in (2, 3, 4, 5, 6):
+            total = hits = 0.0
+            for sig in replace(self, g=g).of(sample.flat, starts):
+                counts = np.unique(sig, return_counts=True)[1].astype(np.float64)
+                total, hits = total + len(sig), hits + float((counts * (counts - 1) / 2).sum())
+            costs[g] = total / sample.rate + hits / sample.rate**2
+        return replace(self, g=min(costs, key=costs.get))

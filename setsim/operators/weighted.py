@@ -86,23 +86,46 @@ def weighted_prefix(weights: list[int], t: int) -> int:
     return len(weights)
 
 
-_ARROW = pa.schema([("id", pa.int64()), ("wsize", pa.int64()), ("band", pa.int32()), ("level", pa.int32()), ("kind", pa.int32()), ("sig", pa.binary())])
-_DDL = "id long, wsize long, band int, level int, kind int, sig binary"
-DFS, TAIL, OVER = 0, 1, 2
+_ARROW = pa.schema([("id", pa.int64()), ("wsize", pa.int64()), ("band", pa.int32()), ("level", pa.int32()), ("kind", pa.int32()), ("sig", pa.int64())])
+_DDL = "id long, wsize long, band int, level int, kind int, sig long"
+DFS, OVER = 0, 2
 
 
-def signatures(sets: DataFrame, levels: list[tuple[int, int, int, int]], heavy: int | None, limit: int = MAX_SIGNATURES) -> DataFrame:
+def _levels_column(levels: list[tuple[int, int, int, int]]):
+    """band of a set, and the levels it enters as (level, t)."""
+    band = F.lit(0)
+    for n, lo, hi, _ in levels:
+        band = F.when(F.col("wsize").between(lo, hi), n).otherwise(band)
+    every = F.array(*(F.struct(F.lit(n).alias("level"), F.lit(t).cast("bigint").alias("t")) for n, _, _, t in levels))
+    single = len(levels) == 1
+    mine = F.filter(every, lambda x: (F.col("wsize") >= x["t"]) & (F.lit(single) | (x["level"] == F.col("band")) | (x["level"] == F.col("band") + 1)))
+    return band.cast("int"), mine
+
+
+def prefix_signatures(sets: DataFrame, levels: list[tuple[int, int, int, int]]) -> DataFrame:
+    """Weighted prefixes at every level of a set, in built-in functions: elements are kept, the heaviest first, as long
+    as what is not yet kept weighs t or more."""
+    band, mine = _levels_column(levels)
+    rows = sets.withColumn("band", band).withColumn("l", F.explode(mine)).select("id", "wsize", "band", "l.level", "l.t", "we")
+    start = F.struct(F.col("wsize").cast("bigint").alias("left"), F.lit(0).alias("n"))
+    step = lambda a, x: F.when(a["left"] >= F.col("t"), F.struct((a["left"] - x["w"]).cast("bigint").alias("left"), (a["n"] + 1).alias("n"))).otherwise(a)
+    kept = F.slice("we", F.lit(1), F.aggregate("we", start, step, lambda a: a["n"]))
+    out = rows.select("id", "wsize", "band", "level", F.explode(kept).alias("x"))
+    return out.select("id", "wsize", "band", "level", F.xxhash64("level", "x.elem").alias("sig"))
+
+
+def signatures(sets: DataFrame, levels: list[tuple[int, int, int, int]], heavy: int, limit: int = MAX_SIGNATURES) -> DataFrame:
     """levels: (number, low, high, t): a set enters the level of its band and the next (one level: only that).
 
-    heavy None: weighted prefixes, kind TAIL, instead of enumeration. kind: DFS for enumerated signatures; a set with too
-    many of them has its prefix signatures instead, kind OVER, which meet the TAIL signatures of all sets.
+    kind: DFS for enumerated signatures; a set with too many of them at a level has one row of kind OVER instead.
     """
     single = len(levels) == 1
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
 
-        digest = lambda level, kind, elems: xxhash.xxh3_128_digest(f"{level}:{kind}:{','.join(map(str, elems))}")
+        digest = lambda level, elems: xxhash.xxh3_64_intdigest(f"{level}:{','.join(map(str, elems))}") - (1 << 63)
+        give = lambda out: pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), _ARROW)], schema=_ARROW)
         for batch in batches:
             out = []
             for row in batch.to_pylist():
@@ -114,25 +137,24 @@ def signatures(sets: DataFrame, levels: list[tuple[int, int, int, int]], heavy:
                 for number, _, _, t in levels:
                     if wsize < t or not (single or number in (band, band + 1)):
                         continue
-                    found = heavy_prefixes(w, t, heavy, order, limit) if heavy is not None else None
+                    found = heavy_prefixes(w, t, heavy, order, limit)
+                    if found is None:
+                        out.append((row["id"], wsize, band, number, OVER, 0))
                     for taken in found or ():
-                        out.append((row["id"], wsize, band, number, DFS, digest(number, 0, sorted(elems[i] for i in taken))))
-                    kind = TAIL if heavy is None else OVER
-                    for i in range(weighted_prefix(w, t) if found is None else 0):
-                        out.append((row["id"], wsize, band, number, kind, digest(number, 1, [elems[i]])))
+                        out.append((row["id"], wsize, band, number, DFS, digest(number, sorted(elems[i] for i in taken))))
                     if len(out) > 50_000:
-                        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), _ARROW)], schema=_ARROW)
+                        yield give(out)
                         out = []
             if out:
-                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), _ARROW)], schema=_ARROW)
+                yield give(out)
 
     return sets.select("id", "we", "wsize").mapInArrow(run, _DDL)
 
 
-def _pairs(sig: DataFrame, pred, mode: str) -> DataFrame:
-    a = sig.select("sig", *(F.col(c).alias(f"{c}1") for c in ("id", "wsize", "band", "kind")), "level")
-    b = sig.select("sig", *(F.col(c).alias(f"{c}2") for c in ("id", "wsize", "band", "kind")), F.col("level").alias("l2"))
-    on = [F.col("a.sig") == F.col("b.sig"), F.col("id1") < F.col("id2"), (F.col("level") == F.greatest("band1", "band2")) | (F.col("band1") == 0)]
+def _pairs(sig: DataFrame, pred) -> DataFrame:
+    a = sig.select("sig", *(F.col(c).alias(f"{c}1") for c in ("id", "wsize", "band")), "level")
+    b = sig.select("sig", *(F.col(c).alias(f"{c}2") for c in ("id", "wsize", "band")), F.col("level").alias("l2"))
+    on = [F.col("a.sig") == F.col("b.sig"), F.col("level") == F.col("l2"), F.col("id1") < F.col("id2"), (F.col("level") == F.greatest("band1", "band2")) | (F.col("band1") == 0)]
     if isinstance(pred, WeightedJaccard):
         on.append(pred.p * F.greatest("wsize1", "wsize2") <= pred.q * F.least("wsize1", "wsize2"))
     joined = a.alias("a").join(b.alias("b"), on).select("id1", "id2", F.col("wsize1").alias("w1"), F.col("wsize2").alias("w2"))
@@ -158,34 +180,53 @@ def levels_of(sets: DataFrame, pred) -> list[tuple[int, int, int, int]]:
     return [(n, lo, hi, max(1, ceil_div(pred.p * lo, pred.q))) for n, lo, hi in weight_bands(pred.gamma, bounds["lo"], bounds["hi"])]
 
 
-def weighted_self_join(sets: DataFrame, pred, scheme: str = "heavy_prefix", prune_weight: int | None = None, limit: int = MAX_SIGNATURES) -> DataFrame:
+def weighted_self_join(sets: DataFrame, pred, scheme: str = "heavy_prefix", prune_weight: int | str | None = None, limit: int = MAX_SIGNATURES) -> DataFrame:
     """Pairs of weighted sets (from attach): id1, id2, wisize, w1, w2.
 
-    heavy_prefix: prune_weight is how heavy a prefix must be to stand alone, by default 1000 ln N. prefix: the rare
-    elements whose rest is too light. Weighted jaccard is served level by level of weighted size bands.
+    heavy_prefix: prune_weight is how heavy a prefix must be to stand alone, by default 1000 ln N; "tuned" takes the
+    multiple of that with the least estimated intermediate size. prefix: the rare elements whose rest is too light.
+    Weighted jaccard is served level by level of weighted size bands. A set with over limit signatures meets all others
+    by its prefix, which loses nothing either.
     """
     levels = levels_of(sets, pred)
     if scheme == "prefix":
-        sig = signatures(sets, levels, None)
-        return verify_weighted(_pairs(sig, pred, "prefix"), sets, pred)
+        return verify_weighted(_pairs(prefix_signatures(sets, levels), pred), sets, pred)
     heavy = prune_weight if prune_weight is not None else round(SCALE * math.log(max(2, sets.count())))
+    heavy = tune_prune_weight(sets, pred, limit) if heavy == "tuned" else heavy
     # enumeration is the dear part and its rows are read twice
     sig = signatures(sets, levels, heavy, limit).persist()
-    found = _pairs(sig.where(F.col("kind") == DFS), pred, "dfs")
-    over = sig.where(F.col("kind") == OVER).select("sig").distinct()
-    if not over.agg(F.count("*")).first()[0]:
+    found = _pairs(sig.where(F.col("kind") == DFS), pred)
+    over = sig.where(F.col("kind") == OVER).select("id", "level").distinct()
+    if not over.take(1):
         return verify_weighted(found, sets, pred)
-    # a set with too many signatures meets all others by its prefix
-    tails = signatures(sets, levels, None)
-    crowded = tails.join(over, "sig", "left_semi")
-    return verify_weighted(found.unionByName(_pairs(crowded, pred, "over")).distinct(), sets, pred)
+    tails = prefix_signatures(sets, levels)
+    hot = tails.join(over, ["id", "level"], "left_semi").select("sig").distinct()
+    return verify_weighted(found.unionByName(_pairs(tails.join(hot, "sig", "left_semi"), pred)).distinct(), sets, pred)
+
+
+def tune_prune_weight(sets: DataFrame, pred, limit: int = MAX_SIGNATURES, factors: tuple[float, ...] = (0.25, 0.5, 1.0, 2.0), most: int = 2_000) -> int:
+    """The prune weight of least estimated intermediate size, from a hash sample of about most sets: signatures grow
+    with the sets, collisions with their square."""
+    n = sets.count()
+    rate = min(1.0, most / max(1, n))
+    some = sets.where(F.pmod(F.xxhash64("id", F.lit(19)), F.lit(1 << 52)) < rate * (1 << 52)).persist()
+    usual = SCALE * math.log(max(2, n))
+    rows = prune_weight_report(some, pred, factors, limit, usual).collect()
+    some.unpersist()
+    return min(rows, key=lambda r: (r["signatures"] / rate + r["collisions"] / rate**2, r["prune_weight"]))["prune_weight"]
+
+
+def unit_weights(sets: DataFrame) -> DataFrame:
+    """Plain sets as weighted ones in which every element weighs 1, so that a weighted overlap is an overlap."""
+    return sets.where("len > 0").select("id", F.transform("elems", lambda x: F.struct(F.lit(1).cast("bigint").alias("w"), x.alias("elem"))).alias("we"), F.col("len").alias("wsize"))
 
 
-def prune_weight_report(sets: DataFrame, pred, factors: tuple[float, ...] = (0.25, 0.5, 0.75, 1.0, 1.5, 2.0), limit: int = MAX_SIGNATURES) -> DataFrame:
+def prune_weight_report(sets: DataFrame, pred, factors: tuple[float, ...] = (0.25, 0.5, 0.75, 1.0, 1.5, 2.0), limit: int = MAX_SIGNATURES, usual: float | None = None) -> DataFrame:
     """Intermediate size of heavy prefixes by how heavy they must be, as a multiple of 1000 ln N."""
     from setsim.operators import measures
 
-    usual, levels, out = SCALE * math.log(max(2, sets.count())), levels_of(sets, pred), None
+    usual = SCALE * math.log(max(2, sets.count())) if usual is None else usual
+    levels, out = levels_of(sets, pred), None
     for f in factors:
         heavy = max(1, round(f * usual))
         sig = signatures(sets, levels, heavy, limit).where(F.col("kind") == DFS)

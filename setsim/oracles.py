@@ -10,13 +10,13 @@ def _words(id_: str, text: str, source: str) -> str:
 
 
 LINE_ROWS = (
-    "SELECT doc_id * 100000 + i - 1 AS id, str FROM (SELECT doc_id, unnest(l) AS str, generate_subscripts(l, 1) AS i "
-    "FROM (SELECT doc_id, string_split(text, chr(10)) AS l FROM documents)) WHERE length(str) BETWEEN 30 AND 90"
+    "SELECT doc_id * 4294967296 + i - 1 AS id, str FROM (SELECT doc_id, unnest(l) AS str, generate_subscripts(l, 1) AS i "
+    "FROM (SELECT doc_id, string_split(text, chr(10)) AS l FROM documents)) WHERE trim(str) <> ''"
 )
 DOCS = _words("doc_id", "text", "documents")
 LINES = _words("id", "str", f"(SELECT min(id) AS id, str FROM ({LINE_ROWS}) GROUP BY str)")
 LINES_ALL = _words("id", "str", f"({LINE_ROWS})")
-CONV = _words("conv_id * 1000 + turn", "text", "conversations")
+CONV = _words("conv_id * 4294967296 + turn", "text", "conversations")
 PART = _words("p_partkey", "concat_ws(' ', p_name, p_brand, p_type)", "part")
 BENCH = _words("item_id", "text", "benchmark")
 ORDERS = "SELECT DISTINCT l_orderkey AS id, l_partkey AS elem FROM lineitem"
@@ -99,7 +99,6 @@ SELECT id1, id2, dist FROM (
 URLS = "SELECT page_id AS id, url AS str FROM pages"
 PART_NAMES = "SELECT min(p_partkey) AS id, p_name AS str FROM part GROUP BY p_name"
 SUPPLIER_NAMES = "SELECT s_suppkey AS id, s_name AS str FROM supplier"
-ASCII_LINES = f"SELECT id, str FROM ({LINE_ROWS}) WHERE strlen(str) = length(str)"
 
 
 def _typo(source: str, i: int) -> str:
@@ -167,12 +166,13 @@ def oracle_sql() -> dict[str, str]:
             out[f"jaccard_docs_{tag}{suffix}"] = self_join(DOCS, jaccard(p, q))
             out[f"wjaccard_docs_{tag}{suffix}"] = f"{DOC_WEIGHTS} {p + q} * wisize >= {p} * (w1 + w2)"
             out[f"wjaccard_lines_{tag}{suffix}"] = f"{LINE_WEIGHTS} {p + q} * wisize >= {p} * (w1 + w2)"
-    for name in ("id", "plain_pf"):
-        out[f"jaccard_docs_080_{name}"] = out["jaccard_docs_080"]
+        for suffix in ("", "_pf"):
+            out[f"jaccard_lines_{tag}{suffix}"] = self_join(LINES, jaccard(p, q))
+    for name in ("080_id", "080_plain_pf", "preset", "auto", "probe", "banded_id"):
+        out[f"jaccard_docs_{name}"] = out["jaccard_docs_080"]
     out |= {
         "jaccard_docs_plain_partition": out["jaccard_docs_080"],
         "jaccard_docs_relational": out["jaccard_docs_080"],
-        "jaccard_lines_080": self_join(LINES, jaccard(4, 5)),
         "jaccard_lines_inline": self_join(LINES, jaccard(4, 5)),
         "jaccard_lines_dup": self_join(LINES_ALL, jaccard(4, 5)),
         "jaccard_part": self_join(PART, jaccard(4, 5)),
@@ -191,6 +191,8 @@ def oracle_sql() -> dict[str, str]:
         "binary_jaccard": join(CONV, DOCS, "23 * isize >= 3 * (len1 + len2)", "id_r, id_s, isize"),
         "binary_contain": join(BENCH, DOCS, "10 * isize >= 9 * len1", "id_r, id_s, isize"),
         "woverlap_join": f"{DOC_WEIGHTS} wisize >= 400000",
+        "wjaccard_lines_tuned": out["wjaccard_lines_080"],
+        "overlap_unit_weights": self_join(ORDERS, "isize >= 4", "id1, id2, isize"),
         "wjaccard_copies": COPIES,
         "whamming_lines": WEIGHTED_HAMMING,
         "copies_bag": "SELECT id, elem, unnest(range(1, w + 1)) AS occ FROM (SELECT l_orderkey AS id, l_partkey AS elem, CAST(sum(l_quantity) AS BIGINT) AS w FROM lineitem GROUP BY 1, 2) WHERE w > 0",
@@ -198,9 +200,9 @@ def oracle_sql() -> dict[str, str]:
         "edit_join_url": edit(URLS, 3),
         "edit_join_url_pf": edit(URLS, 3),
         "edit_join_url_filtered": edit(URLS, 2),
+        **{f"edit_join_url_k{k}{x}": edit(URLS, k) for k in (1, 2) for x in ("", "_pf")},
         "edit_join_part": edit(PART_NAMES, 2),
         "edit_join_supp": edit(SUPPLIER_NAMES, 2),
-        "edit_join_lines": edit(ASCII_LINES, 2),
         "edit_join_typos": edit(TYPOS, 2),
         "edit_bound_recall": EDIT_BOUNDS,
         "ngram_sets": "SELECT DISTINCT page_id AS id, substr(url, CAST(i AS BIGINT), 3) AS gram FROM (SELECT page_id, url, unnest(range(1, length(url) - 1)) AS i FROM pages)",
@@ -214,7 +216,7 @@ def oracle_sql() -> dict[str, str]:
         "f2_identity": f"WITH e AS ({DOCS}), c AS (SELECT count(*) AS c FROM e GROUP BY elem) {F2}",
         "lsh_subset_check": "SELECT CAST(0 AS BIGINT) AS violations",
         "two_level_complete_check": "SELECT CAST(0 AS BIGINT) AS violations",
-        "filter_precision_identity": f"SELECT (SELECT count(*) FROM ({self_join(LINES, 'true')})) AS candidates, (SELECT count(*) FROM ({self_join(LINES, jaccard(4, 5))})) AS results",
+        "filter_precision_identity": f"SELECT (SELECT count(*) FROM ({self_join(ORDERS, 'true')})) AS candidates, (SELECT count(*) FROM ({self_join(ORDERS, jaccard(4, 5))})) AS results",
         "topk_neighbours": f"""
 WITH p AS ({self_join(DOCS, jaccard(1, 2))}),
 b AS (SELECT id1 AS id, id2 AS nbr, isize, len1 + len2 AS t FROM p UNION ALL SELECT id2, id1, isize, len1 + len2 FROM p),
@@ -231,7 +233,7 @@ r AS (SELECT id, nbr, row_number() OVER (PARTITION BY id ORDER BY isize::DOUBLE
         "page_text_tokens": r"""SELECT page_id, CAST(len(list_filter(string_split_regex(regexp_replace(regexp_replace(html, '(?is)<script[^>]*>.*?</script>|<style[^>]*>.*?</style>|<!--.*?-->', ' ', 'g'), '(?s)<[^>]*>', ' ', 'g'), '\s+'), lambda w: w <> '')) AS BIGINT) AS n FROM pages""",
     }
     ids = "SELECT doc_id AS id FROM documents WHERE text IS NOT NULL"
-    out |= {k: hamming(DOCS, ids, 6) for k in ("hamming_docs", "hamming_docs_pf", "hamming_docs_theory")}
+    out |= {k: hamming(DOCS, ids, 6) for k in ("hamming_docs", "hamming_docs_pf", "hamming_docs_theory", "hamming_docs_banded", "hamming_docs_32_bits")}
     out["hamming_docs_enumeration"] = hamming(DOCS, ids, 3)
-    out |= {k: hamming(SIGNS, "SELECT vec_id AS id FROM embeddings", 16) for k in ("hamming_emb", "hamming_emb_partition")}
+    out |= {k: hamming(SIGNS, "SELECT vec_id AS id FROM embeddings", 16) for k in ("hamming_emb", "hamming_emb_partition", "hamming_vectors")}
     return out

@@ -7,8 +7,8 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from setsim.operators.schemes import Banded, Identity, Prefix, Scheme, TwoLevel
-from setsim.plans.predicates import Predicate
+from setsim.operators.schemes import Banded, Identity, Prefix, Scheme, TwoLevel, settings
+from setsim.plans.predicates import Hamming, Predicate
 
 #: Sets of a sample, about; documented bound of what tuning reads.
 SAMPLE_SETS = 1_000_000
@@ -56,26 +56,41 @@ def measure(sets: DataFrame, schemes: list[Scheme], rate: float, target: float)
     return [Estimate(s, by.get(i, (0, 0))[0] * grow, by.get(i, (0, 0))[1] * grow**2) for i, s in enumerate(schemes)]
 
 
-def tune_two_level(sets: DataFrame, k: int, growth: float = 1.0, settings: list[tuple[int, int]] | None = None, sample_sets: int = SAMPLE_SETS) -> list[Estimate]:
-    """Estimates for all settings, the least first. growth: how many times larger the real input is than sets."""
+def tune_two_level(sets: DataFrame, k: int, growth: float = 1.0, settings: list[tuple[int, int]] | None = None, sample_sets: int = SAMPLE_SETS, by: str = "sample") -> list[Estimate]:
+    """Estimates for all settings, the least first. growth: how many times larger the real input is than sets.
+    by: "sample", or "sketch" for measure_sketch over all sets."""
+    if by == "sketch":
+        found = measure_sketch(sets, [TwoLevel(k, a, b) for a, b in settings or grid(k)])
+        return sorted((Estimate(e.scheme, e.signatures * growth, e.collisions * growth**2) for e in found), key=lambda e: e.f2)
     n = sets.count()
     rate = min(1.0, sample_sets / max(1, n))
     schemes = [TwoLevel(k, a, b) for a, b in settings or grid(k)]
     return sorted(measure(sample(sets, rate), schemes, rate, growth), key=lambda e: e.f2)
 
 
-def choose_scheme(sets: DataFrame, pred: Predicate, sample_sets: int = 10_000) -> Scheme:
-    """The exact scheme with the least estimated intermediate size; hashing that may lose pairs is never chosen."""
-    n = sets.count()
-    rate = min(1.0, sample_sets / max(1, n))
-    some = sample(sets if pred.empty_sets else sets.where("len > 0"), rate)
+def choose_scheme(sets: DataFrame | tuple, pred: Predicate, sample_sets: int = 5_000) -> Scheme:
+    """The exact scheme with the least estimated intermediate size over a hash sample; hashing that may lose pairs is
+    never chosen. sets: one collection, or those of both sides."""
+    from functools import reduce
+
+    sets = reduce(DataFrame.unionByName, sets) if isinstance(sets, tuple) else sets
+    sets = sets if pred.empty_sets else sets.where("len > 0")
+    size = sets.agg(F.count("*").alias("n"), F.sum("len").alias("e")).first()
+    rate = min(1.0, sample_sets / max(1, size["n"]), 100 * sample_sets / max(1, size["e"] or 1))
+    some = sample(sets, rate).persist()
     options: list[Scheme] = [Identity(), Prefix()]
     banded = Banded()
-    if banded.supports(pred):
-        options += [banded, Banded(inner="partition"), Prefix(banded=True)]
-    ready = [s.prepare(pred, some) for s in options]
-    best = min(measure(some, ready, rate, 1.0), key=lambda e: e.f2).scheme
-    return options[[type(r) is type(best) and r == best for r in ready].index(True)]
+    if isinstance(pred, Hamming):
+        options += [TwoLevel(pred.k, n1, n2) for n1, n2 in settings(pred.k, 3)]
+    elif banded.supports(pred):
+        options += [banded, Prefix(banded=True)]
+    options = [o for o in options if o.supports(pred)]
+    if len(options) > 1:
+        ready = [s.prepare(pred, some) for s in options]
+        best = min(measure(some, ready, rate, 1.0), key=lambda e: e.f2).scheme
+        options = [options[next(i for i, r in enumerate(ready) if r is best)]]
+    some.unpersist()
+    return options[0]
 
 
 def tune_minhash(sets: DataFrame, gamma, recall: float = 0.95, sizes=(2, 3, 4, 5, 6)) -> list[Estimate]:
@@ -84,3 +99,15 @@ def tune_minhash(sets: DataFrame, gamma, recall: float = 0.95, sizes=(2, 3, 4, 5
     n = sets.count()
     rate = min(1.0, SAMPLE_SETS / max(1, n))
     return sorted(measure(sample(sets, rate), [MinHash(gamma, recall, g) for g in sizes], rate, 1.0), key=lambda e: e.f2)
+
+
+def measure_sketch(sets: DataFrame, schemes: list[Scheme], width: int = 5, depth: int = 32) -> list[Estimate]:
+    """The same estimates from one pass of random counters a scheme over all signatures, instead of a sample."""
+    from setsim.operators import measures
+
+    out = []
+    for s in schemes:
+        sig = s.signatures(sets)
+        row = measures.f2_sketch(sig, width, depth).crossJoin(sig.agg(F.count("*").alias("n"))).first()  # one row each
+        out.append(Estimate(s, row["n"], max(0.0, ((row["second_moment"] or 0.0) - row["n"]) / 2)))
+    return out

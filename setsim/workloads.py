@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -13,11 +14,12 @@ from setsim.operators.join import (
     banded_union_join,
     candidates,
     completeness_violations,
+    probe_join,
     set_similarity_join,
     set_similarity_self_join,
 )
 from setsim.operators.reference import ml_minhash_join
-from setsim.operators.schemes import Banded, Identity, MinHash, Prefix, TwoLevel
+from setsim.operators.schemes import Banded, BandedBy, Identity, MinHash, Prefix, TwoLevel, estimated_f2, set_sample
 from setsim.plans import predicates as P
 from setsim.plans.bands import size_bands
 from setsim.plans.tuning import choose_scheme, tune_two_level
@@ -27,6 +29,11 @@ from setsim.streaming import windows
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def _tasks(spark: SparkSession) -> int:
+    """As many tasks as a shuffle has, at least one a core: what is all computing is never squeezed into fewer."""
+    return max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
+
+
 # ---- collections ------------------------------------------------------------------------------------------------
 
 
@@ -35,9 +42,9 @@ def docs(spark: SparkSession, d: str) -> DataFrame:
 
 
 def line_rows(spark: SparkSession, d: str) -> DataFrame:
-    """id, str: lines of 30 to 90 characters; id is 100000 doc_id + position."""
-    rows = read_table(spark, d, "documents", "doc_id", "text").select("doc_id", F.posexplode(tokens.lines(F.col("text"))).alias("pos", "str"))
-    return rows.where(F.length("str").between(30, 90)).select((F.col("doc_id") * 100000 + F.col("pos")).alias("id"), "str")
+    """id, str: all lines but empty ones; id is 2^32 doc_id + position."""
+    rows = spread(read_table(spark, d, "documents", "doc_id", "text")).select("doc_id", F.posexplode(tokens.lines(F.col("text"))).alias("pos", "str"))
+    return rows.where(F.trim("str") != "").select((F.col("doc_id") * (1 << 32) + F.col("pos")).alias("id"), "str")
 
 
 def lines(spark: SparkSession, d: str) -> DataFrame:
@@ -47,7 +54,7 @@ def lines(spark: SparkSession, d: str) -> DataFrame:
 
 def conversations(spark: SparkSession, d: str) -> DataFrame:
     rows = read_table(spark, d, "conversations", "conv_id", "turn", "text")
-    return from_text(rows.select((F.col("conv_id") * 1000 + F.col("turn")).alias("id"), "text"), "id", "text")
+    return from_text(rows.select((F.col("conv_id") * (1 << 32) + F.col("turn")).alias("id"), "text"), "id", "text")
 
 
 def parts(spark: SparkSession, d: str) -> DataFrame:
@@ -87,7 +94,7 @@ def synthetic(spark: SparkSession, d: str) -> DataFrame:
         return F.conv(F.substring(F.md5(F.concat(seed, F.lit(":"), j.cast("string")).cast("binary")), 1, 8), 16, 10).cast("bigint") % 200
 
     # few bytes in, much to compute: dealt to all cores
-    keys = read_table(spark, d, "orders", "o_orderkey").select(F.col("o_orderkey").cast("bigint").alias("k")).repartition(spark.sparkContext.defaultParallelism, "k")
+    keys = read_table(spark, d, "orders", "o_orderkey").select(F.col("o_orderkey").cast("bigint").alias("k")).repartition(_tasks(spark), "k")
     return sets_of(keys, k, F.transform(F.sequence(F.lit(0).cast("bigint"), F.lit(49).cast("bigint")), lambda j: 200 * j + value_at(k, j)))
 
 
@@ -103,10 +110,6 @@ def supplier_names(spark: SparkSession, d: str) -> DataFrame:
     return read_table(spark, d, "supplier", "s_suppkey", "s_name").select(F.col("s_suppkey").alias("id"), F.col("s_name").alias("str"))
 
 
-def ascii_lines(spark: SparkSession, d: str) -> DataFrame:
-    return line_rows(spark, d).where(F.col("str").rlike(r"^[\x00-\x7F]*$"))
-
-
 def planted_typos(rows: DataFrame, k: int) -> DataFrame:
     """A misspelt copy of every string with k letters replaced at places and by letters that md5 chooses."""
     out = F.col("str")
@@ -122,7 +125,7 @@ def weighted_by_idf(collection: Callable, scale: int = weighted.SCALE) -> Callab
     def make(spark: SparkSession, d: str) -> DataFrame:
         sets = collection(spark, d).persist()
         # enumeration is all computing: over all cores, however few bytes the sets have
-        return weighted.attach(sets, weighted.idf_weights(sets, scale=scale)).repartition(spark.sparkContext.defaultParallelism, "id").persist()
+        return weighted.attach(sets, weighted.idf_weights(sets, scale=scale)).repartition(_tasks(spark), "id").persist()
 
     return make
 
@@ -151,6 +154,17 @@ def weighted_join(pred, scheme: str = "heavy_prefix", sets: Callable = weighted_
     return lambda spark, d: weighted.weighted_self_join(sets(spark, d), pred, scheme, **more)
 
 
+def unit_overlap(spark, d):
+    """Overlap of at least four parts through heavy prefixes of unit weights."""
+    return weighted.weighted_self_join(weighted.unit_weights(order_parts(spark, d)), P.WeightedOverlap(4), prune_weight=3).select("id1", "id2", F.col("wisize").alias("isize"))
+
+
+def bit_vectors(spark: SparkSession, d: str) -> DataFrame:
+    """Embeddings as 0/1 vectors of their signs, and these as sets."""
+    rows = read_table(spark, d, "embeddings", "vec_id", "embedding").select("vec_id", F.transform("embedding", lambda x: F.when(x > 0, 1).otherwise(0)).alias("bits"))
+    return sets_of(rows, F.col("vec_id"), tokens.vector_to_set(F.col("bits")))
+
+
 def edits(rows: Callable, k: int, **more) -> Query:
     return lambda spark, d: strings.edit_distance_join(rows(spark, d), k, **more)
 
@@ -174,8 +188,8 @@ def wjaccard_copies(spark, d):
     return set_similarity_self_join(sets, P.Jaccard("0.8"), "banded_prefix")
 
 
-def wjaccard_lsh(spark, d):
-    return weighted.weighted_minhash(weighted_docs(spark, d), "0.8")
+def wjaccard_lsh(gamma: str) -> Query:
+    return lambda spark, d: weighted.weighted_minhash(weighted_docs(spark, d), gamma)
 
 
 def whamming_lines(spark, d):
@@ -207,7 +221,7 @@ def edit_bound_recall(spark, d):
 def gram_length_sweep(spark, d):
     """Work and false positives of the edit join over urls by n-gram length, for both schemes."""
     strs, out = urls(spark, d).persist(), None
-    for k in (1, 3):
+    for k in (1, 2, 3):
         for n in range(1, 7):
             for scheme in ("two_level", "prefix"):
                 row = strings.edit_filter_report(strs, k, n, scheme)
@@ -276,7 +290,7 @@ def f2_two_level(spark, d):
     sets = docs(spark, d).persist()
     out = None
     for gamma in ("0.8", "0.85", "0.9"):
-        for name, scheme in (("two_level", Banded()), ("partition", Banded(inner="partition")), ("banded_prefix", Prefix(banded=True)), ("lsh_95", MinHash(gamma))):
+        for name, scheme in (("two_level", Banded()), ("two_level_preset", Banded(inner="halves")), ("partition", Banded(inner="partition")), ("banded_prefix", Prefix(banded=True)), ("lsh_95", MinHash(gamma))):
             sig = scheme.prepare(P.Jaccard(gamma), sets).signatures(sets)
             row = measures.f2(sig).select(F.lit(gamma).alias("gamma"), F.lit(name).alias("scheme"), "signatures", "collisions", "f2")
             out = row if out is None else out.unionByName(row)
@@ -320,12 +334,12 @@ def lsh_subset_check(spark, d):
 
 
 def two_level_complete_check(spark, d):
-    return completeness_violations(lines(spark, d), P.Jaccard("0.8"), Banded()).agg(F.count("*").alias("violations"))
+    return completeness_violations(conversations(spark, d), P.Jaccard("0.2"), Banded(inner="partition")).agg(F.count("*").alias("violations"))
 
 
 def filter_precision_identity(spark, d):
-    """Candidates of the identity scheme without any size test, and results, over lines at 0.8."""
-    sets = lines(spark, d)
+    """Candidates of the identity scheme without any size test, and results, over orders at 0.8."""
+    sets = order_parts(spark, d)
     sig = Identity().signatures(sets)
     found = candidates(sig, sig, P.Overlap(0), True)
     return measures.filter_report(found, set_similarity_self_join(sets, P.Jaccard("0.8"), "identity", "count")).select("candidates", "results")
@@ -342,8 +356,8 @@ def filter_report_schemes(spark, d):
 
 
 def collision_curve(spark, d):
-    """How often pairs of lines meet under two_level and minhash, by jaccard in tenths."""
-    sets, out = lines(spark, d).persist(), None
+    """How often pairs of orders meet under two_level and minhash, by jaccard in tenths."""
+    sets, out = order_parts(spark, d).persist(), None
     pairs = set_similarity_self_join(sets, P.Overlap(1), "identity", "count").persist()
     for name, scheme in (("two_level", Banded()), ("lsh_95", MinHash("0.8"))):
         sig = scheme.prepare(P.Jaccard("0.8"), sets).signatures(sets)
@@ -352,6 +366,78 @@ def collision_curve(spark, d):
     return out
 
 
+def tuned_bands(spark, d):
+    """Every level's own best setting over documents at 0.8, and the estimated intermediate size of it and of the preset."""
+    sets, rows = docs(spark, d).persist(), []
+    sample = set_sample(sets)
+    ready = Banded().prepare(P.Jaccard("0.8"), sets)
+    bands = ready.bands()
+    band = np.searchsorted(np.array([b.low for b in bands]), sample.lens, side="right")
+    for b in bands:
+        some = np.flatnonzero((band == b.number) | (band + 1 == b.number))
+        if len(some) > 1 and b.k:
+            elements, owner = sample.part(some)
+            tuned = ready.scheme(b)
+            fixed = Banded(inner="halves", pred=ready.pred, max_len=ready.max_len).scheme(b)
+            costs = estimated_f2([tuned, fixed], elements, owner, len(some), sample.rate)
+            rows.append((b.number, b.k, tuned.n1, tuned.n2, len(some), *costs))
+    return spark.createDataFrame(rows, "level long, k long, n1 long, n2 long, sets long, f2_tuned double, f2_preset double")
+
+
+def fixed_and_tuned_growth(spark, d):
+    """Intermediate size over the synthetic sets at 0.8, estimated for inputs up to 1,000 times as large: (4, 4) as it
+    is, and the best setting at each size."""
+    sets, rows = synthetic(spark, d).persist(), []
+    n = sets.count()
+    found = tune_two_level(sets, 10)
+    for growth in (1, 10, 100, 1000):
+        cost = {(e.scheme.n1, e.scheme.n2): e.signatures * growth + e.collisions * growth**2 for e in found}
+        best = min(cost, key=cost.get)
+        rows.append((growth, n * growth, cost[4, 4], cost[best], *best))
+    return spark.createDataFrame(rows, "growth long, n long, f2_fixed double, f2_tuned double, n1 long, n2 long")
+
+
+def f2_thresholds(spark, d):
+    """Intermediate size over the synthetic sets by threshold: two_level at its best setting, minhash at 0.95 and 0.99."""
+    sets, out = synthetic(spark, d).persist(), None
+    for gamma in ("0.8", "0.85", "0.9", "0.95"):
+        pred = P.Jaccard(gamma)
+        k = P.jaccard_as_hamming(gamma, 50)
+        for name, scheme in (("two_level", tune_two_level(sets, k)[0].scheme), ("lsh_95", MinHash(gamma)), ("lsh_99", MinHash(gamma, 0.99))):
+            row = measures.f2(scheme.prepare(pred, sets).signatures(sets)).select(F.lit(gamma).alias("gamma"), F.lit(name).alias("scheme"), "signatures", "collisions", "f2")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+def grid_lines(spark, d):
+    """Schemes by threshold and size over lines (hash subsets of a quarter, a half and all): intermediate size, seconds,
+    and how much faster than banded prefixes."""
+    sets, rows = lines(spark, d).where("len > 0").persist(), []
+    for gamma in ("0.8", "0.85", "0.9"):
+        for part in (1, 2, 4):
+            some = sets.where(F.pmod(F.xxhash64("id", F.lit(5)), F.lit(4)) < part).persist()
+            n, taken = some.count(), {}
+            for name, scheme in (("banded_prefix", Prefix(banded=True)), ("two_level", Banded()), ("lsh_95", MinHash(gamma))):
+                ready = scheme.prepare(P.Jaccard(gamma), some)
+                size = measures.f2(ready.signatures(some)).first()["f2"]
+                out, times, sizes = measures.timed_join(some, P.Jaccard(gamma), ready)
+                out.unpersist()
+                taken[name] = sum(times.values())
+                rows.append((gamma, n, name, size, sizes["results"], taken[name], measures.speedup(taken["banded_prefix"], taken[name])))
+            some.unpersist()
+    return spark.createDataFrame(rows, "gamma string, n long, scheme string, f2 long, results long, seconds double, speedup double")
+
+
+def wjaccard_lsh_recall(spark, d):
+    """Recall of weighted minhash over documents, against weighted prefixes, by threshold."""
+    sets, out = weighted_docs(spark, d), None
+    for gamma in ("0.8", "0.85", "0.9"):
+        row = measures.recall(weighted.weighted_minhash(sets, gamma), weighted.weighted_self_join(sets, P.WeightedJaccard(gamma), "prefix"))
+        row = row.select(F.lit(gamma).alias("gamma"), "found", "exact", "recall")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 def equal_size(gamma: str) -> TwoLevel:
     """The scheme for sets of 50 elements: jaccard at that size is a hamming distance."""
     k = P.jaccard_as_hamming(gamma, 50)
@@ -526,6 +612,18 @@ def queries() -> dict[str, Query]:
         "jaccard_cust_parts": self_join(customer_parts, P.Jaccard("0.1"), "banded_prefix"),
         "jaccard_synth": jaccard_synth,
         "hot_split": hot_split,
+        "jaccard_docs_preset": self_join(docs, P.Jaccard("0.8"), "halves"),
+        "jaccard_docs_auto": self_join(docs, P.Jaccard("0.8"), "auto"),
+        "jaccard_docs_probe": lambda spark, d: probe_join(docs(spark, d), docs(spark, d), P.Jaccard("0.8"), True),
+        "jaccard_docs_banded_id": self_join(docs, P.Jaccard("0.8"), BandedBy(Identity())),
+        "jaccard_lines_085": self_join(lines, P.Jaccard("0.85"), "banded"),
+        "jaccard_lines_090": self_join(lines, P.Jaccard("0.9"), "banded"),
+        "jaccard_lines_080_pf": self_join(lines, P.Jaccard("0.8"), "banded_prefix"),
+        "jaccard_lines_085_pf": self_join(lines, P.Jaccard("0.85"), "banded_prefix"),
+        "jaccard_lines_090_pf": self_join(lines, P.Jaccard("0.9"), "banded_prefix"),
+        "hamming_docs_banded": distances(self_join(docs, P.Hamming(6), Banded())),
+        "hamming_docs_32_bits": distances(self_join(docs, P.Hamming(6), TwoLevel.preset(6, sig_bits=32))),
+        "hamming_vectors": distances(self_join(bit_vectors, P.Hamming(16), Banded())),
         "hamming_docs": distances(self_join(docs, P.Hamming(6))),
         "hamming_docs_pf": distances(self_join(docs, P.Hamming(6), Prefix())),
         "hamming_docs_theory": distances(self_join(docs, P.Hamming(6), TwoLevel.preset(6, "theory"))),
@@ -540,19 +638,28 @@ def queries() -> dict[str, Query]:
         "containment_join": slim(self_join(docs, P.Containment("0.9", "min"), "identity", "count"), "id1", "id2", "isize"),
         "binary_jaccard": binary_jaccard,
         "binary_contain": binary_contain,
-        "woverlap_join": weighted_join(P.WeightedOverlap(400_000), limit=200),
+        "woverlap_join": weighted_join(P.WeightedOverlap(400_000)),
         "wjaccard_copies": wjaccard_copies,
-        "wjaccard_lsh": wjaccard_lsh,
+        "wjaccard_lsh": wjaccard_lsh("0.8"),
+        "wjaccard_lsh_085": wjaccard_lsh("0.85"),
+        "wjaccard_lsh_090": wjaccard_lsh("0.9"),
+        "wjaccard_lsh_recall": wjaccard_lsh_recall,
+        "wjaccard_lines_tuned": weighted_join(P.WeightedJaccard("0.8"), sets=weighted_lines, prune_weight="tuned"),
+        "overlap_unit_weights": unit_overlap,
         "whamming_lines": whamming_lines,
         "prune_weight_sweep": prune_weight_sweep,
         "copies_bag": copies_bag,
         "idf_weights": idf,
         "edit_join_url": edits(urls, 3),
         "edit_join_url_pf": edits(urls, 3, n=4, scheme="prefix"),
+        "edit_join_url_k1": edits(urls, 1),
+        "edit_join_url_k1_pf": edits(urls, 1, n=3, scheme="prefix"),
+        "edit_join_url_k2": edits(urls, 2),
+        "edit_join_url_k2_pf": edits(urls, 2, n=4, scheme="prefix"),
         "edit_join_url_filtered": edits(urls, 2, prefilter=True),
         "edit_join_part": edits(part_names, 2),
         "edit_join_supp": edits(supplier_names, 2),
-        "edit_join_lines": edits(ascii_lines, 2),
+        "edit_join_lines": edits(line_rows, 2),
         "edit_join_typos": lambda spark, d: strings.edit_distance_join(urls(spark, d).unionByName(planted_typos(urls(spark, d), 2)), 2),
         "edit_bound_recall": edit_bound_recall,
         "ngram_sets": ngram_sets,
@@ -586,6 +693,10 @@ def queries() -> dict[str, Query]:
         "scaling_slope_two_level": scaling_slope("two_level"),
         "scaling_slope_lsh": scaling_slope("lsh_95"),
         "f2_growth": f2_growth,
+        "tuned_bands": tuned_bands,
+        "fixed_and_tuned_growth": fixed_and_tuned_growth,
+        "f2_thresholds": f2_thresholds,
+        "grid_lines": grid_lines,
         "topk_neighbours": topk_neighbours,
         "dup_clusters": dup_clusters,
         "dedup_survivors": dedup_survivors,

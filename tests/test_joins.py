@@ -9,8 +9,8 @@ from pyspark.sql import functions as F
 from setsim.functions import tokens
 from setsim.functions.sql import register_functions, similar_pairs
 from setsim.operators import measures, scale, strings, weighted
-from setsim.operators.join import banded_union_join, brute_force, candidates, completeness_violations, set_similarity_join, set_similarity_self_join
-from setsim.operators.schemes import Banded, Identity, MinHash, Prefix, TwoLevel, general
+from setsim.operators.join import banded_union_join, brute_force, candidates, completeness_violations, probe_join, set_similarity_join, set_similarity_self_join
+from setsim.operators.schemes import Banded, BandedBy, Identity, MinHash, Prefix, TwoLevel, general
 from setsim.plans import predicates as P
 from setsim.plans.tuning import choose_scheme, tune_minhash, tune_two_level
 from setsim.sources import sets as S
@@ -108,10 +108,11 @@ def test_vector_example():
     """Six projections of the vector 010110 for two parts of three buckets and distance 3, in identity order."""
     scheme = TwoLevel(3, 2, 3, identity_domain=6)
     elements = np.array([1, 3, 4], np.uint64)
-    sigs = [int(s[0]) for s in scheme.of(elements, np.zeros(3, np.int64), 1)]
+    by_part = lambda e: [int(x) for x in np.stack([s[0] for s in scheme.of(e, np.zeros(len(e), np.int64), 1)]).T.ravel()]
+    sigs = by_part(elements)
     assert len(sigs) == len(set(sigs)) == 6
     other = np.array([1, 3, 4, 5], np.uint64)  # one more element in the last bucket
-    both = [int(s[0]) for s in scheme.of(other, np.zeros(4, np.int64), 1)]
+    both = by_part(other)
     assert [a == b for a, b in zip(sigs, both)] == [True, True, True, True, False, False]
 
 
@@ -121,7 +122,7 @@ def test_far_sets_seldom_meet():
     for _ in range(n):
         a, b = rng.choice(2000, 50, replace=False).astype(np.uint64), rng.choice(2000, 50, replace=False).astype(np.uint64)
         pair = list(scheme.of(np.concatenate([a, b]), np.repeat([0, 1], 50), 2))
-        met += any(s[0] == s[1] for s in pair)
+        met += any((s[0] == s[1]).any() for s in pair)
     assert met < 0.2 * n
 
 
@@ -303,3 +304,93 @@ def test_outside_reference_is_a_subset(sets):
     exact = set(rows(set_similarity_self_join(sets, P.Jaccard("0.8"))))
     found = set(rows(ml_minhash_join(sets, "0.8", tables=8)))
     assert found <= exact and len(found) >= 0.8 * len(exact)
+
+
+def test_large_sets_and_tuned_bands(spark):
+    """One set of 60,000 elements beside small ones: no band has too many signatures, and nothing is lost."""
+    rng = np.random.default_rng(4)
+    big = sorted(rng.choice(10**9, 60_000, replace=False).tolist())
+    near = sorted([*big[:57_000], *range(-2000, 0)])
+    small = [sorted(rng.choice(50, 12, replace=False).tolist()) for _ in range(300)]
+    sets = spark.createDataFrame([(i, e, len(e)) for i, e in enumerate([big, near, *small])], "id long, elems array<bigint>, len long")
+    pred = P.Jaccard("0.8")
+    found = rows(set_similarity_self_join(sets, pred, Banded()))
+    few = sets.where("len < 100")
+    want = rows(brute_force(few, few, pred))
+    assert (0, 1) in [(r[0], r[1]) for r in found]
+    assert sorted(r for r in found if r[0] > 1) == sorted(want)
+    ready = Banded().prepare(pred, few)
+    assert ready.params and all(len(p) == 4 for p in ready.params)
+
+
+def test_hamming_in_size_bands_and_narrow_signatures(spark, sets):
+    for pred in (P.Hamming(4), P.Hamming(0), P.Hamming(7)):
+        want = rows(brute_force(sets, sets, pred))
+        assert rows(set_similarity_self_join(sets, pred, Banded())) == want
+        assert rows(set_similarity_self_join(sets, pred, Banded(inner="halves"))) == want
+        assert rows(set_similarity_self_join(sets, pred, TwoLevel.preset(pred.k, sig_bits=32))) == want
+    assert TwoLevel.preset(4, sig_bits=32).prepare(P.Hamming(4)).signatures(sets).where("sig < 0 OR sig >= 4294967296").count() == 0
+
+
+def test_banded_identity_and_minhash(spark, sets):
+    pred = P.Jaccard("0.7")
+    want = rows(brute_force(sets, sets, pred))
+    assert rows(set_similarity_self_join(sets, pred, BandedBy(Identity()))) == want
+    found = rows(set_similarity_self_join(sets, pred, BandedBy(MinHash("0.7", 0.99))))
+    assert set(found) <= set(want) and len(found) >= 0.9 * len(want)
+
+
+def test_probe_form_and_auto(spark, sets):
+    for pred in (P.Jaccard("0.7"), P.Overlap(3)):
+        want = rows(brute_force(sets, sets, pred))
+        assert rows(probe_join(sets, sets, pred, True, list_limit=3)) == want
+        assert rows(set_similarity_self_join(sets, pred)) == want
+
+
+def test_hot_signatures_are_dealt(spark, sets):
+    """With a limit of 5 rows almost every signature is hot; self and binary candidates stay the same."""
+    pred = P.Jaccard("0.7")
+    sig = Identity().signatures(sets.where("len > 0"))
+    pairs = lambda hot, own: sorted((r[0], r[1]) for r in candidates(sig, sig, pred, own, hot=hot).collect())
+    for own in (True, False):
+        assert pairs(5, own) == pairs(10**6, own)
+
+
+def test_unit_weights_serve_overlap(spark, sets):
+    want = sorted((r[0], r[1]) for r in rows(brute_force(sets, sets, P.Overlap(4))))
+    for scheme in ("heavy_prefix", "prefix"):
+        got = weighted.weighted_self_join(weighted.unit_weights(sets), P.WeightedOverlap(4), scheme, prune_weight=4)
+        assert sorted((r["id1"], r["id2"]) for r in got.collect()) == want
+        assert all(r["wisize"] >= 4 for r in got.collect())
+
+
+def test_vectors_as_sets(spark):
+    df = spark.createDataFrame([(1, [0, 1, 0, 1, 1, 0]), (2, [0, 0]), (3, [])], "id long, v array<int>")
+    assert [r[0] for r in df.select(tokens.vector_to_set(F.col("v"))).collect()] == [[1, 3, 4], [], []]
+
+
+def test_sketch_tunes_like_counts(spark, sets):
+    from setsim.plans.tuning import tune_two_level
+
+    tried = [(1, 6), (2, 3), (4, 1)]
+    by = {m: {(e.scheme.n1, e.scheme.n2): e for e in tune_two_level(sets, 3, settings=tried, by=m)} for m in ("sample", "sketch")}
+    for k, exact in by["sample"].items():
+        assert by["sketch"][k].signatures == exact.signatures
+        assert abs(by["sketch"][k].f2 - exact.f2) <= 0.35 * exact.f2
+
+
+def test_edit_join_of_lines_with_accents(spark):
+    """Letters, not bytes, count: a line of accented letters against brute force."""
+    words = ["é" * 5, "è" * 5, "éééée", "ééééée", "plain", "plane", "日本語の行", "日本語行", ""]
+    strs = spark.createDataFrame(list(enumerate(words)), "id long, str string")
+
+    def distance(a, b):
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a, 1):
+            row, before = [i], row
+            for j, y in enumerate(b, 1):
+                row.append(min(before[j] + 1, row[-1] + 1, before[j - 1] + (x != y)))
+        return row[-1]
+
+    want = sorted((i, j, distance(a, b)) for i, a in enumerate(words) for j, b in enumerate(words) if i < j and distance(a, b) <= 2)
+    assert sorted(map(tuple, strings.edit_distance_join(strs, 2).collect())) == want

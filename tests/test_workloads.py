@@ -1,5 +1,7 @@
 """Registered queries against their SQL in DuckDB, and what their measures must show."""
 
+import math
+
 import duckdb
 import pandas as pd
 import pytest
@@ -13,6 +15,8 @@ SOME = [
     "jaccard_part", "jaccard_orders", "hot_split", "hamming_docs", "hamming_emb", "overlap_join", "maxfraction_join", "cosine_join", "containment_join",
     "binary_contain", "wjaccard_docs_080", "wjaccard_docs_080_pf", "wjaccard_lines_080", "wjaccard_lines_085_pf", "wjaccard_copies", "whamming_lines", "copies_bag", "idf_weights", "edit_join_url", "edit_join_typos", "edit_bound_recall",
     "ngram_bags", "semantic_group_join", "band_table", "band_membership", "signature_count_table", "prefix_signatures", "f2_identity",
+    "jaccard_docs_preset", "jaccard_docs_auto", "jaccard_docs_probe", "jaccard_docs_banded_id", "jaccard_lines_090", "jaccard_lines_085_pf", "hamming_docs_banded", "hamming_docs_32_bits", "hamming_vectors",
+    "overlap_unit_weights", "wjaccard_lines_tuned", "woverlap_join", "edit_join_url_k1", "edit_join_url_k2_pf", "filter_precision_identity", "two_level_complete_check", "lsh_subset_check",
     "topk_neighbours", "dup_clusters", "dedup_survivors", "result_cube", "exact_vs_pf_diff", "sliding_sets", "session_sets", "page_text_tokens",
 ]
 
@@ -48,8 +52,30 @@ def test_growth_of_the_schemes(spark, sf):
 
 
 def test_recall_is_near_its_setting(spark, sf):
-    for r in workloads.queries()["lsh_recall_sweep"](spark, sf).collect():
-        assert r["exact"] == 0 or r["recall"] >= r["setting"] - 0.25
+    for r in workloads.queries()["lsh_recall_sweep"](spark, sf.replace("sf0.001", "sf0.01")).collect():
+        assert r["exact"] > 40 and r["recall"] >= r["setting"] - 0.04
+
+
+def test_tuned_settings_grow_slower_than_fixed_ones(spark, sf):
+    """A setting that is kept turns quadratic; the best one at each size stays near linear, and wants more signatures."""
+    rows = workloads.queries()["fixed_and_tuned_growth"](spark, sf.replace("sf0.001", "sf0.01")).orderBy("growth").collect()
+    slope = lambda c: math.log10(rows[-1][c] / rows[-2][c])
+    assert slope("f2_fixed") > 1.7 and slope("f2_tuned") < 1.5
+    assert all(r["f2_tuned"] <= r["f2_fixed"] for r in rows)
+
+
+def test_tuned_bands_are_no_worse_than_the_preset(spark, sf):
+    rows = workloads.queries()["tuned_bands"](spark, sf.replace("sf0.001", "sf0.01")).collect()
+    assert rows and all(r["f2_tuned"] <= r["f2_preset"] for r in rows)
+    assert sum(r["f2_tuned"] for r in rows) < 0.8 * sum(r["f2_preset"] for r in rows)
+
+
+def test_thresholds_move_the_measures(spark, sf):
+    """Intermediate size falls as the threshold rises, and minhash pays for a higher recall."""
+    f2 = {(r["scheme"], r["gamma"]): r["f2"] for r in workloads.queries()["f2_thresholds"](spark, sf).collect()}
+    for scheme in ("two_level", "lsh_95", "lsh_99"):
+        assert f2[scheme, "0.8"] > f2[scheme, "0.9"] > f2[scheme, "0.95"]
+    assert all(f2["lsh_99", g] > f2["lsh_95", g] for g in ("0.8", "0.85", "0.9", "0.95"))
 
 
 def test_entry(spark):
