@@ -17,10 +17,12 @@ def lines(text: Column) -> Column:
 
 def qgrams(s: Column, n: int) -> Column:
     """All substrings of n characters, in order, repeats included; none for a shorter string."""
-    starts = F.sequence(F.lit(1), F.length(s) - (n - 1))
-    return F.when(F.length(s) >= n, F.transform(starts, lambda i: F.substring(s, i, F.lit(n)))).otherwise(
-        F.array().cast("array<string>")
-    )
+    chars = F.regexp_extract_all(s, F.lit("(?s)."), F.lit(0))
+    if n == 1:
+        return chars
+    starts = F.sequence(F.lit(0), F.length(s) - n)
+    grams = F.transform(starts, lambda i: F.concat(*(F.get(chars, i + j) for j in range(n))))
+    return F.when(F.length(s) >= n, grams).otherwise(F.array().cast("array<string>"))
 
 
 def numbered(bag: Column) -> Column:

@@ -22,8 +22,11 @@ def safe_threshold(k: int, n: int, bound: str = "safe") -> int:
 
 
 def gram_sets(strings: DataFrame, n: int = 1) -> DataFrame:
-    """Numbered n-gram bags of id, str as sets."""
-    return sets_of(strings, F.col("id"), tokens.hashed(tokens.numbered(tokens.qgrams(F.col("str"), n))))
+    """Numbered n-gram bags of id, str as sets, in time that grows with the strings' lengths. ids must be distinct."""
+    grams = strings.select("id", F.explode_outer(tokens.qgrams(F.col("str"), n)).alias("gram")).groupBy("id", "gram").agg(F.count("gram").alias("n"))
+    copies = F.transform(F.sequence(F.lit(1).cast("bigint"), F.col("n")), lambda i: F.xxhash64("gram", i))
+    rows = grams.select("id", F.when(F.col("n") > 0, copies).otherwise(F.array().cast("array<bigint>")).alias("part"))
+    return sets_of(rows.groupBy("id").agg(F.array_sort(F.flatten(F.collect_list("part"))).alias("elems")), F.col("id"), F.col("elems"))
 
 
 def _gram_candidates(one: DataFrame, k: int, n: int, scheme: str, bound: str = "safe", params: tuple[int, int] | None = None):
