@@ -19,7 +19,7 @@ from setsim.operators.join import (
     set_similarity_self_join,
 )
 from setsim.operators.reference import ml_minhash_join
-from setsim.operators.schemes import Banded, BandedBy, Identity, MinHash, Prefix, TwoLevel, estimated_f2, set_sample
+from setsim.operators.schemes import Banded, BandedBy, Identity, MinHash, Prefix, TwoLevel, estimated_f2, set_sample, settings
 from setsim.plans import predicates as P
 from setsim.plans.bands import size_bands
 from setsim.plans.tuning import choose_scheme, tune_two_level
@@ -389,7 +389,7 @@ def fixed_and_tuned_growth(spark, d):
     is, and the best setting at each size."""
     sets, rows = synthetic(spark, d).persist(), []
     n = sets.count()
-    found = tune_two_level(sets, 10)
+    found = tune_two_level(sets, 10, settings=settings(10))
     for growth in (1, 10, 100, 1000):
         cost = {(e.scheme.n1, e.scheme.n2): e.signatures * growth + e.collisions * growth**2 for e in found}
         best = min(cost, key=cost.get)
@@ -403,7 +403,7 @@ def f2_thresholds(spark, d):
     for gamma in ("0.8", "0.85", "0.9", "0.95"):
         pred = P.Jaccard(gamma)
         k = P.jaccard_as_hamming(gamma, 50)
-        for name, scheme in (("two_level", tune_two_level(sets, k)[0].scheme), ("lsh_95", MinHash(gamma)), ("lsh_99", MinHash(gamma, 0.99))):
+        for name, scheme in (("two_level", tune_two_level(sets, k, settings=settings(k))[0].scheme), ("lsh_95", MinHash(gamma)), ("lsh_99", MinHash(gamma, 0.99))):
             row = measures.f2(scheme.prepare(pred, sets).signatures(sets)).select(F.lit(gamma).alias("gamma"), F.lit(name).alias("scheme"), "signatures", "collisions", "f2")
             out = row if out is None else out.unionByName(row)
     return out
