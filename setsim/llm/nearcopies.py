@@ -6,12 +6,11 @@ blocks to match is free of loss. The pairs that the index does not reach are fou
 one order, two similar sets share a shingle among the first n - ceil(0.8 n) + 1 of each. The order puts shingles that
 are frequent in a sample last; which those are changes the work, never the pairs. Everything that meets is checked exactly,
 in rounds: first what the index links and each document with the one that is first in most of its meetings; then, in
-every meeting, each document with its neighbours by size that belong to another class so far. Rounds go on until one
-links nothing, and no pair is checked twice. So rows are in proportion to the shingles kept, never the square of a
-group. A pair can be missed only if documents of other classes stand between in all its meetings and link neither.
-Before sets are made, parities of each, about as many as it has shingles, tell pairs that differ in too many: sets
-differ in at least as many elements as their parities do. Whole sets are made only of documents that have a pair to
-check.
+every meeting, each document outside the meeting's largest class with the document of another class whose parities are
+nearest to its own; last, every pair of a meeting that is of two classes still. Parities, about as many as a set has
+shingles, tell pairs that differ in too many: sets differ in at least as many elements as their parities do. They go
+with the documents to the meetings, where only pairs that pass them become rows. After the last round every pair that
+meets is of one class or checked, so none is missed. Whole sets are made only of documents that have a pair to check.
 """
 
 from __future__ import annotations
@@ -39,6 +38,11 @@ HOT = 1000
 #: Rows of (shingle, document) of a task, about; pairs given on together.
 TASK_ROWS = 250_000
 PAIRS = 1 << 17
+#: Rounds of nearest documents before the last one; they change the work, never the classes.
+ROUNDS = 2
+#: Words of a set's parities that go with it to its meetings; longer lists are folded.
+BRIEF = 64
+
 
 def shingles(text: str | None) -> np.ndarray:
     """Sorted distinct hashes of the five-word shingles of a whole text; a shorter text is one shingle, no word none."""
@@ -53,6 +57,13 @@ def parities(x: np.ndarray) -> np.ndarray:
     return np.packbits(np.bincount((x & np.uint64(m - 1)).astype(np.int64), minlength=m) & 1).view(np.int64)
 
 
+def folded(words: np.ndarray, most: int = BRIEF) -> np.ndarray:
+    """Parities of fewer remainders: the upper half of the list upon the lower one, until at most so many words are left."""
+    while len(words) > most:
+        words = words[: len(words) // 2] ^ words[len(words) // 2 :]
+    return words
+
+
 def unlike(a: Column, b: Column) -> Column:
     """Remainders at which two sets' parities differ; the longer list is folded to the shorter one's remainders."""
     width = F.least(F.size(a), F.size(b))
@@ -80,13 +91,13 @@ def frequent(docs: DataFrame) -> np.ndarray:
 
 
 SKETCH = pa.schema(
-    [("doc_id", pa.int64()), ("digest", pa.binary()), ("fp", pa.int64()), ("n", pa.int64()), ("odd", pa.list_(pa.int64())), ("cut", pa.list_(pa.int64()))]
+    [("doc_id", pa.int64()), ("digest", pa.binary()), ("fp", pa.int64()), ("n", pa.int64()), ("odd", pa.list_(pa.int64())), ("cut", pa.list_(pa.int64())), ("brief", pa.list_(pa.int64()))]
 )
 
 
 def sketches(docs: DataFrame, last: np.ndarray) -> DataFrame:
     """doc_id, digest of the set, fp (fingerprint), n (its size), odd (parities), cut: the shingles, in the common order,
-    by which a similar set must meet it."""
+    by which a similar set must meet it; brief: parities that go to the meetings."""
     by_hash = np.argsort(last)
     keys = last[by_hash]
 
@@ -106,11 +117,12 @@ def sketches(docs: DataFrame, last: np.ndarray) -> DataFrame:
                     all_ = shingle_hashes(text, SHINGLE)
                     x = np.unique(all_)
                     fp = np.uint64(fingerprint(all_)).view(np.int64)
-                    rows.append((xxhash.xxh128_digest(x.tobytes(), SEED), int(fp), len(x), parities(x), cut(x).view(np.int64)))
-                columns = [pa.array([r[k] for r in rows], SKETCH.field(1 + k).type) for k in range(5)]
+                    odd = parities(x)
+                    rows.append((xxhash.xxh128_digest(x.tobytes(), SEED), int(fp), len(x), odd, cut(x).view(np.int64), folded(odd)))
+                columns = [pa.array([r[k] for r in rows], SKETCH.field(1 + k).type) for k in range(6)]
                 yield pa.RecordBatch.from_arrays([part.column(0), *columns], schema=SKETCH)
 
-    return docs.select(known_id("doc_id").alias("doc_id"), F.col("text").cast("string")).mapInArrow(lean(run), "doc_id long, digest binary, fp long, n long, odd array<long>, cut array<long>")
+    return docs.select(known_id("doc_id").alias("doc_id"), F.col("text").cast("string")).mapInArrow(lean(run), "doc_id long, digest binary, fp long, n long, odd array<long>, cut array<long>, brief array<long>")
 
 
 def shingle_sets(docs: DataFrame) -> DataFrame:
@@ -181,29 +193,96 @@ def firsts(met: DataFrame, tasks: int) -> DataFrame:
     return counted.groupBy("b").agg(F.max(F.struct("n", "a")).alias("best")).select(F.col("best.a").alias("a"), "b")
 
 
-def meetings(rows: DataFrame, tasks: int) -> DataFrame:
-    """Distinct pairs (a < b) of unlike root that meet: in a meeting, by size, each document with the last one before
-    and the next one behind it that are of another root."""
+def _largest(group: np.ndarray, root: np.ndarray) -> np.ndarray:
+    """For rows in the order of group, whether each is of the class that most rows of its group have."""
+    order = np.lexsort((root, group))
+    g, r = group[order], root[order]
+    heads = np.flatnonzero(np.concatenate([[True], (g[1:] != g[:-1]) | (r[1:] != r[:-1])]))
+    rows = np.diff(np.append(heads, len(g)))
+    best = np.lexsort((-rows, g[heads]))
+    first = best[np.concatenate([[True], np.diff(g[heads][best]) != 0])]
+    return root == r[heads[first]][np.cumsum(np.concatenate([[False], group[1:] != group[:-1]]))]
+
+
+def mixed(rows: DataFrame, tasks: int) -> DataFrame:
+    """The rows whose key some row of another root has too."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cols, starts, sizes = _by_key(batches)
+        if not len(starts):
+            return
         kept = np.repeat(starts - np.cumsum(sizes) + sizes, sizes) + np.arange(sizes.sum())
-        if len(kept):
-            group, root = np.repeat(np.arange(len(starts)), sizes), cols["root"][kept]
-            fresh = np.concatenate([[True], (group[1:] != group[:-1]) | (root[1:] != root[:-1])])
-            heads = np.flatnonzero(fresh)
-            runs = np.cumsum(fresh) - 1
-            # the last row of the run before, the first row of the run behind
-            before = np.concatenate([[-1], heads[1:] - 1])[runs]
-            behind = np.append(heads[1:], -1)[runs]
-            for other in (before, behind):
-                at = np.flatnonzero((other >= 0) & (group[other] == group))
-                for i in range(0, len(at), PAIRS):
-                    x, y = kept[at[i : i + PAIRS]], kept[other[at[i : i + PAIRS]]]
-                    ok = _possible(cols, x, y)
-                    x, y = cols["id"][x[ok]], cols["id"][y[ok]]
-                    pairs = np.unique(np.stack([np.minimum(x, y), np.maximum(x, y)]), axis=1)
-                    yield pa.RecordBatch.from_arrays([pa.array(pairs[0]), pa.array(pairs[1])], names=["a", "b"])
+        root, begins = cols["root"][kept], np.cumsum(sizes) - sizes
+        some = np.repeat(np.maximum.reduceat(root, begins) != np.minimum.reduceat(root, begins), sizes)
+        kept = kept[some]
+        for i in range(0, len(kept), PAIRS):
+            yield pa.RecordBatch.from_arrays([pa.array(cols[c][kept[i : i + PAIRS]]) for c in ("key", "id", "n", "root")], names=["key", "id", "n", "root"])
+
+    return rows.repartition(tasks, "key").mapInArrow(lean(run), "key long, id long, n int, root long")
+
+
+def _differing(flat: np.ndarray, at: np.ndarray, width: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Parities in which rows x and y differ, the longer list folded to the shorter one's remainders."""
+    out = np.zeros(len(x), np.int64)
+    low = np.minimum(width[x], width[y])
+    for w in np.unique(low):
+        some = np.flatnonzero(low == w)
+        for i in range(0, len(some), max(1, (1 << 20) // int(w))):
+            part = some[i : i + max(1, (1 << 20) // int(w))]
+            total = np.zeros((len(part), int(w)), np.uint64)
+            for rows in (x[part], y[part]):
+                for k in range(0, int(width[rows].max()), int(w)):
+                    more = np.flatnonzero(width[rows] > k)
+                    total[more] ^= flat[at[rows[more]][:, None] + k + np.arange(w)]
+            out[part] = np.bitwise_count(total).sum(axis=1, dtype=np.int64)
+    return out
+
+
+def crossing(rows: DataFrame, tasks: int, nearest: bool) -> DataFrame:
+    """Distinct pairs (a < b) of unlike root that meet and whose sizes and parities allow a similar pair: all of them, or
+    in a meeting only the nearest one of every document that is not of its largest class. rows: key, id, n, root, brief."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = list(batches)
+        if not held:
+            return
+        table = pa.Table.from_batches(held).combine_chunks()
+        del held
+        key, id_, n, root = (table.column(c).to_numpy() for c in ("key", "id", "n", "root"))
+        lists = table.column("brief").chunk(0) if table.num_rows else pa.array([], pa.list_(pa.int64()))
+        ends = lists.offsets.to_numpy().astype(np.int64)
+        flat = lists.values.to_numpy().view(np.uint64)
+        order = np.lexsort((id_, n, key))
+        key, id_, n, root = key[order], id_[order], n[order].astype(np.int64), root[order]
+        at, width = ends[:-1][order], np.diff(ends)[order]
+        if not len(key):
+            return
+        group = np.cumsum(np.concatenate([[0], key[1:] != key[:-1]]))
+        minor = ~_largest(group, root)
+        asks = np.flatnonzero(minor)
+        # in the order of group and size, the partners that a size allows are a stretch
+        place = (group << 32) + n
+        low = np.searchsorted(place, (group[asks] << 32) + -(-4 * n[asks] // 5))
+        count = np.searchsorted(place, (group[asks] << 32) + 5 * n[asks] // 4, side="right") - low
+        total = np.concatenate([[0], np.cumsum(count)])
+        i = 0
+        while i < len(asks):
+            j = max(i + 1, int(np.searchsorted(total, total[i] + 8 * PAIRS, side="right")) - 1)
+            x = np.repeat(asks[i:j], count[i:j])
+            y = np.arange(total[j] - total[i]) - np.repeat(total[i:j] - total[i], count[i:j]) + np.repeat(low[i:j], count[i:j])
+            i = j
+            ok = (root[x] != root[y]) & (id_[x] != id_[y]) & (nearest | ~minor[y] | (y > x))
+            x, y = x[ok], y[ok]
+            far = _differing(flat, at, width, x, y)
+            ok = 9 * far <= n[x] + n[y]
+            x, y, far = x[ok], y[ok], far[ok]
+            if nearest and len(x):
+                by = np.lexsort((far, x))
+                by = by[np.concatenate([[True], np.diff(x[by]) != 0])]
+                x, y = x[by], y[by]
+            a, b = id_[x], id_[y]
+            pairs = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1)
+            yield pa.RecordBatch.from_arrays([pa.array(pairs[0]), pa.array(pairs[1])], names=["a", "b"])
 
     return rows.repartition(tasks, "key").mapInArrow(lean(run), "a long, b long").distinct()
 
@@ -253,17 +332,18 @@ def classes(docs: DataFrame) -> DataFrame:
     by_fp = stage(one.groupBy("fp").agg(F.min("doc_id").alias("id"), F.count("*").alias("n")), "nearcopies-fingerprints")
     indexed = links(by_fp.select("fp", "id"), by_fp.count())
     close = stage(checked(indexed.union(alike(one, by_fp)).union(firsts(met, tasks)), one, docs), "nearcopies-close")
-    roots, tried = components(close), None
-    while True:
+    roots, tried, briefs = components(close), None, one.select(F.col("doc_id").alias("id"), "brief").distinct()
+    for left in range(ROUNDS, -1, -1):
+        known = met.join(roots.withColumnRenamed("node", "id"), "id", "left").withColumn("root", F.coalesce("root", "id"))
+        met = stage(mixed(known.select("key", "id", "n", "root"), tasks).drop("root"), "nearcopies-mixed")
         known = met.join(roots.withColumnRenamed("node", "id"), "id", "left").withColumn("root", F.coalesce("root", "id"))
-        pairs = meetings(known.select("key", "id", "n", "root"), tasks)
+        pairs = crossing(known.join(briefs, "id").select("key", "id", "n", "root", "brief"), tasks, left > 0)
         pairs = stage(pairs.join(tried, ["a", "b"], "left_anti") if tried else pairs, "nearcopies-untried")
-        more = stage(checked(pairs, one, docs), "nearcopies-close") if pairs.take(1) else None
-        if more is None or not more.take(1):
-            break
+        more = stage(checked(pairs, one, docs), "nearcopies-close")
+        if more.take(1):
+            close = close.union(more)
+            roots = components(close)
         tried = tried.union(pairs) if tried else pairs
-        close = close.union(more)
-        roots = components(close)
     return rows.join(roots.withColumnRenamed("node", "id"), "id", "left").select("doc_id", F.coalesce("root", "id").alias("component_id"))
 
 

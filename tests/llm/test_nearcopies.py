@@ -59,3 +59,30 @@ def test_null_ids_stay_and_no_rows_give_none(spark):
     docs = spark.createDataFrame([(1, "a b c d e f"), (None, "a b c d e f"), (2, "a b c d e f")], "doc_id long, text string")
     assert sorted((r["doc_id"] is None, r["doc_id"]) for r in nearcopies.keep_first(docs).collect()) == [(False, 1), (True, None)]
     assert nearcopies.classes(docs.where("doc_id = 9")).count() == 0
+
+
+def test_documents_between_a_pair_in_all_its_meetings_hide_no_link(spark):
+    # most copies of one text differ in too much from each other and are alike only to a few that lie among them
+    rng = random.Random(3)
+    base = [f"w{rng.randrange(50_000)}" for _ in range(400)]
+    rows = []
+    for i in range(120):
+        words = list(base)
+        for at in rng.sample(range(5, 395), 2 if i in (60, 61) else rng.choice([5, 6, 7])):
+            words[at] = f"x{rng.randrange(10**9)}"
+        rows.append((i, " ".join(words)))
+    want = brute(rows)
+    assert sum(i != r for i, r in want.items()) > 60
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {r["doc_id"]: r["component_id"] for r in nearcopies.classes(docs).collect()} == want
+
+
+def test_parities_in_the_meetings_never_exceed_the_difference():
+    rng = random.Random(5)
+    for size in (3, 80, 700, 6000):
+        x = nearcopies.np.array(sorted(rng.sample(range(1 << 60), size)), nearcopies.np.uint64)
+        y = nearcopies.np.unique(nearcopies.np.concatenate([x[size // 9 :], x[: size // 9] + nearcopies.np.uint64(1)]))
+        lists = [nearcopies.folded(nearcopies.parities(s)).view(nearcopies.np.uint64) for s in (x, y)]
+        flat, width = nearcopies.np.concatenate(lists), nearcopies.np.array([len(s) for s in lists])
+        at, one = nearcopies.np.array([0, len(lists[0])]), nearcopies.np.array([0])
+        assert nearcopies._differing(flat, at, width, one, one + 1)[0] <= 2 * (size // 9)
