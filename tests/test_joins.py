@@ -394,3 +394,15 @@ def test_edit_join_of_lines_with_accents(spark):
 
     want = sorted((i, j, distance(a, b)) for i, a in enumerate(words) for j, b in enumerate(words) if i < j and distance(a, b) <= 2)
     assert sorted(map(tuple, strings.edit_distance_join(strs, 2).collect())) == want
+
+
+def test_equal_sets_meet_once_and_sets_travel_together(spark, monkeypatch):
+    from setsim.operators import join
+
+    rows = [(i, [1, 2, 3, 4, 5, 6, 7, 8, 9, 10 + i % 3]) for i in range(40)] + [(99, [100, 200]), (98, [100, 200])]
+    sets = spark.createDataFrame(rows, "id long, elems array<long>").withColumn("len", F.size("elems").cast("long"))
+    seen, check = [], join.verify_together
+    monkeypatch.setattr(join, "verify_together", lambda pairs, *more: seen.append(pairs.count()) or check(pairs, *more))
+    got = sorted(tuple(r) for r in join.set_similarity_self_join(sets, P.Jaccard("0.8"), "banded").collect())
+    assert got == sorted(tuple(r) for r in join.brute_force(sets, sets, P.Jaccard("0.8")).collect()) and len(got) == 781
+    assert seen == [3]
