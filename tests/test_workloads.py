@@ -92,3 +92,11 @@ def test_gram_lengths(spark, sf):
     assert len({r["results"] for r in by.values()}) == 1
     assert by["two_level", 1]["signatures"] < by["two_level", 3]["signatures"]
     assert by["two_level", 1]["f2"] < by["prefix", 1]["f2"] and by["prefix", 3]["f2"] < by["prefix", 1]["f2"]
+
+
+def test_tables_of_bands_and_signatures_come_from_given_tables(spark, sf):
+    from setsim import workloads
+
+    n = spark.read.parquet(f"{sf}/part.parquet").count()
+    assert sorted((r["n1"], r["sigs"]) for r in workloads.signature_count_table(spark, sf).collect()) == [(3, 30 * n), (4, 22 * n), (6, 16 * n), (9, 13 * n)]
+    assert max(r["l"] for r in workloads.band_table(spark, sf).collect()) <= workloads.order_parts(spark, sf).agg({"len": "max"}).first()[0]
