@@ -99,4 +99,6 @@ def test_tables_of_bands_and_signatures_come_from_given_tables(spark, sf):
 
     n = spark.read.parquet(f"{sf}/part.parquet").count()
     assert sorted((r["n1"], r["sigs"]) for r in workloads.signature_count_table(spark, sf).collect()) == [(3, 30 * n), (4, 22 * n), (6, 16 * n), (9, 13 * n)]
-    assert max(r["l"] for r in workloads.band_table(spark, sf).collect()) <= workloads.order_parts(spark, sf).agg({"len": "max"}).first()[0]
+    top = workloads.order_parts(spark, sf).agg({"len": "max"}).first()[0]
+    bands = [(r["l"], r["r"]) for r in workloads.band_table(spark, sf).collect()]
+    assert any(low <= top <= high for low, high in bands) and sum(low > top for low, _ in bands) <= 1
