@@ -9,13 +9,15 @@ in rounds: first what the index links and each document with the one that is fir
 every meeting, each document outside the meeting's largest class with the document of another class whose parities are
 nearest to its own; last, every pair of a meeting that is of two classes still. Parities, about as many as a set has
 shingles, tell pairs that differ in too many: sets differ in at least as many elements as their parities do. They go
-with the documents to the meetings, where only pairs that pass them become rows. After the last round every pair that
-meets is of one class or checked, so none is missed. Whole sets are made only of documents that have a pair to check.
+with the documents to the meetings. After the last round every pair that meets is of one class or checked, so none is
+missed. Whole sets are made only of documents that have a pair to check. The pairs of the last round, whose number can
+grow with the square of a group, never become rows: documents with a pair that passes the parities go with their sets to
+groups, every pair of which is checked, and a group gives on a spanning forest of its links.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -25,7 +27,7 @@ from pyspark.sql import functions as F
 
 from setsim.llm.common import broadcast_if_small, drop_staged, known_id, lean, stage, staged, unit_of
 from setsim.llm.components import components
-from setsim.llm.simhash import SEED, fingerprint, links, shingle_hashes
+from setsim.llm.simhash import SEED, fingerprint, hook, links, shingle_hashes
 
 SHINGLE = 5
 #: Least parities of a set; longer sets have a power of two, 0.75 to 1.5 times their size.
@@ -42,6 +44,9 @@ PAIRS = 1 << 17
 ROUNDS = 2
 #: Words of a set's parities that go with it to its meetings; longer lists are folded.
 BRIEF = 64
+#: Parities of whole sets, as a multiple of those of the sketch; bytes of sets of a task, about.
+FINE = 8
+TASK_BYTES = 48 << 20
 
 
 def shingles(text: str | None) -> np.ndarray:
@@ -49,10 +54,10 @@ def shingles(text: str | None) -> np.ndarray:
     return np.unique(shingle_hashes(text, SHINGLE))
 
 
-def parities(x: np.ndarray) -> np.ndarray:
+def parities(x: np.ndarray, times: int = 1) -> np.ndarray:
     """Whether a set has an odd number of hashes of each remainder, as words of 64."""
     m = PARITIES
-    while 4 * m < 3 * len(x):
+    while 4 * m < 3 * times * len(x):
         m *= 2
     return np.packbits(np.bincount((x & np.uint64(m - 1)).astype(np.int64), minlength=m) & 1).view(np.int64)
 
@@ -238,55 +243,164 @@ def _differing(flat: np.ndarray, at: np.ndarray, width: np.ndarray, x: np.ndarra
     return out
 
 
-def crossing(rows: DataFrame, tasks: int, nearest: bool) -> DataFrame:
-    """Distinct pairs (a < b) of unlike root that meet and whose sizes and parities allow a similar pair: all of them, or
-    in a meeting only the nearest one of every document that is not of its largest class. rows: key, id, n, root, brief."""
+def _meetings(key: np.ndarray, id_: np.ndarray, n: np.ndarray, root: np.ndarray, like: Callable) -> Iterator[tuple[np.ndarray, ...]]:
+    """Rows (x, y) of one key and unlike root that can be of a similar pair by their sizes and by like(x, y), a lower
+    bound of the elements in which they differ; with it, in parts. x is never of its meeting's largest class, and if y
+    is not either, the pair comes both ways. Rows are in the order of key and n."""
+    group = np.cumsum(np.concatenate([[0], key[1:] != key[:-1]]))
+    asks = np.flatnonzero(~_largest(group, root))
+    # in the order of group and size, the partners that a size allows are a stretch
+    place = (group << 32) + n
+    low = np.searchsorted(place, (group[asks] << 32) + -(-4 * n[asks] // 5))
+    count = np.searchsorted(place, (group[asks] << 32) + 5 * n[asks] // 4, side="right") - low
+    total = np.concatenate([[0], np.cumsum(count)])
+    i = 0
+    while i < len(asks):
+        j = max(i + 1, int(np.searchsorted(total, total[i] + 8 * PAIRS, side="right")) - 1)
+        x = np.repeat(asks[i:j], count[i:j])
+        y = np.arange(total[j] - total[i]) - np.repeat(total[i:j] - total[i], count[i:j]) + np.repeat(low[i:j], count[i:j])
+        i = j
+        ok = (root[x] != root[y]) & (id_[x] != id_[y])
+        x, y = x[ok], y[ok]
+        far = like(x, y)
+        ok = 9 * far <= n[x] + n[y]
+        yield x[ok], y[ok], far[ok]
+
+
+def _lists(column: pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Values, starts and lengths of a column of lists of longs."""
+    lists = column.combine_chunks()
+    lists = lists.chunk(0) if isinstance(lists, pa.ChunkedArray) else lists
+    ends = lists.offsets.to_numpy().astype(np.int64)
+    return lists.values.to_numpy().view(np.uint64), ends[:-1], np.diff(ends)
+
+
+def _met(batches: Iterator[pa.RecordBatch], lists: str) -> tuple[np.ndarray, ...] | None:
+    """key, id, n, root of a task's rows in the order of key, n, id, and values, starts and lengths of a column of lists."""
+    held = list(batches)
+    if not held or not sum(b.num_rows for b in held):
+        return None
+    table = pa.Table.from_batches(held)
+    del held
+    key, id_, n, root = (table.column(c).to_numpy() for c in ("key", "id", "n", "root"))
+    flat, at, width = _lists(table.column(lists))
+    order = np.lexsort((id_, n, key))
+    return key[order], id_[order], n[order].astype(np.int64), root[order], flat, at[order], width[order]
+
+
+def nearest(rows: DataFrame, tasks: int) -> DataFrame:
+    """Distinct pairs (a < b): in every meeting, each document that is not of its largest class with the one of unlike
+    root whose parities are nearest, if these and the sizes allow a similar pair. rows: key, id, n, root, brief."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = list(batches)
-        if not held:
-            return
-        table = pa.Table.from_batches(held).combine_chunks()
-        del held
-        key, id_, n, root = (table.column(c).to_numpy() for c in ("key", "id", "n", "root"))
-        lists = table.column("brief").chunk(0) if table.num_rows else pa.array([], pa.list_(pa.int64()))
-        ends = lists.offsets.to_numpy().astype(np.int64)
-        flat = lists.values.to_numpy().view(np.uint64)
-        order = np.lexsort((id_, n, key))
-        key, id_, n, root = key[order], id_[order], n[order].astype(np.int64), root[order]
-        at, width = ends[:-1][order], np.diff(ends)[order]
-        if not len(key):
+        met = _met(batches, "brief")
+        if met is None:
             return
-        group = np.cumsum(np.concatenate([[0], key[1:] != key[:-1]]))
-        minor = ~_largest(group, root)
-        asks = np.flatnonzero(minor)
-        # in the order of group and size, the partners that a size allows are a stretch
-        place = (group << 32) + n
-        low = np.searchsorted(place, (group[asks] << 32) + -(-4 * n[asks] // 5))
-        count = np.searchsorted(place, (group[asks] << 32) + 5 * n[asks] // 4, side="right") - low
-        total = np.concatenate([[0], np.cumsum(count)])
-        i = 0
-        while i < len(asks):
-            j = max(i + 1, int(np.searchsorted(total, total[i] + 8 * PAIRS, side="right")) - 1)
-            x = np.repeat(asks[i:j], count[i:j])
-            y = np.arange(total[j] - total[i]) - np.repeat(total[i:j] - total[i], count[i:j]) + np.repeat(low[i:j], count[i:j])
-            i = j
-            ok = (root[x] != root[y]) & (id_[x] != id_[y]) & (nearest | ~minor[y] | (y > x))
-            x, y = x[ok], y[ok]
-            far = _differing(flat, at, width, x, y)
-            ok = 9 * far <= n[x] + n[y]
-            x, y, far = x[ok], y[ok], far[ok]
-            if nearest and len(x):
-                by = np.lexsort((far, x))
-                by = by[np.concatenate([[True], np.diff(x[by]) != 0])]
-                x, y = x[by], y[by]
-            a, b = id_[x], id_[y]
+        key, id_, n, root, flat, at, width = met
+        for x, y, far in _meetings(key, id_, n, root, lambda x, y: _differing(flat, at, width, x, y)):
+            if not len(x):
+                continue
+            by = np.lexsort((far, x))
+            by = by[np.concatenate([[True], np.diff(x[by]) != 0])]
+            a, b = id_[x[by]], id_[y[by]]
             pairs = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1)
             yield pa.RecordBatch.from_arrays([pa.array(pairs[0]), pa.array(pairs[1])], names=["a", "b"])
 
     return rows.repartition(tasks, "key").mapInArrow(lean(run), "a long, b long").distinct()
 
 
+def _numbered(*columns: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Every row's number of its values, and the first row of each number."""
+    order = np.lexsort(columns)
+    if not len(order):
+        return order, order
+    new = np.concatenate([[True], np.any([c[order[1:]] != c[order[:-1]] for c in columns], axis=0)])
+    number = np.empty(len(order), np.int64)
+    number[order] = np.cumsum(new) - 1
+    return number, order[new]
+
+
+def asking(rows: DataFrame, tasks: int) -> DataFrame:
+    """The documents that have pairs to check, in groups: distinct key, id, root. In every meeting the pairs of unlike
+    root that sizes and parities allow to be similar are joined, and what hangs together goes to a group named by its
+    smallest id, so that two documents that meet often are in few groups together. rows: key, id, n, root, brief."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        met = _met(batches, "brief")
+        if met is None:
+            return
+        key, id_, n, root, flat, at, width = met
+        label = np.arange(len(key))
+        for x, y, _ in _meetings(key, id_, n, root, lambda x, y: _differing(flat, at, width, x, y)):
+            hook(label, x, y)
+        home = id_.copy()
+        np.minimum.at(home, label, id_)
+        home = home[label]
+        some = np.flatnonzero(np.bincount(label, minlength=len(key))[label] > 1)
+        _, first = _numbered(home[some], id_[some], root[some])
+        some = some[first]
+        for i in range(0, len(some), PAIRS):
+            yield pa.RecordBatch.from_arrays([pa.array(c[some[i : i + PAIRS]]) for c in (home, id_, root)], names=["key", "id", "root"])
+
+    return rows.repartition(tasks, "key").mapInArrow(lean(run), "key long, id long, root long").distinct()
+
+
+def _together(flat: np.ndarray, at: np.ndarray, width: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Common elements of the sorted lists x and y."""
+    out = np.zeros(len(x), np.int64)
+    for i in range(0, len(x), 2000):
+        u, v = x[i : i + 2000], y[i : i + 2000]
+        taken = []
+        for rows in (u, v):
+            size = width[rows]
+            owner = np.repeat(np.arange(len(rows)), size)
+            taken.append((owner, flat[np.repeat(at[rows] - np.cumsum(size) + size, size) + np.arange(size.sum())]))
+        owner, element = (np.concatenate(c) for c in zip(*taken))
+        order = np.lexsort((element, owner))
+        owner, element = owner[order], element[order]
+        # a set has no element twice, so equal neighbours are one of either list
+        same = (owner[1:] == owner[:-1]) & (element[1:] == element[:-1])
+        out[i : i + 2000] = np.bincount(owner[1:][same], minlength=len(u))
+    return out
+
+
+def linked(rows: DataFrame, tasks: int) -> DataFrame:
+    """Links (a, b) that join all documents of a group which have jaccard 0.8 or more: every pair of two roots is checked
+    where its sets lie, and a task gives on a spanning forest of its links, so its rows are no more than its documents.
+    rows: key, id, n, root, set."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        met = _met(batches, "set")
+        if met is None:
+            return
+        key, id_, n, root, flat, at, width = met
+        # a document's set is there once a group; one of its rows stands for them
+        sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(flat)])
+        digest = sums[at + width] - sums[at]
+        same, first = _numbered(id_.view(np.uint64), digest, width.astype(np.uint64))
+        odd = [parities(flat[at[r] : at[r] + width[r]], FINE) for r in first]
+        long = np.array([len(o) for o in odd])
+        words, begin = np.concatenate(odd).view(np.uint64), np.concatenate([[0], np.cumsum(long)[:-1]])
+        ids, node = np.unique(id_[first], return_inverse=True)
+        label, seen = np.arange(len(ids)), np.zeros(0, np.int64)
+        for x, y, _ in _meetings(key, id_, n, root, lambda x, y: _differing(words, begin, long, same[x], same[y])):
+            x, y = np.minimum(same[x], same[y]), np.maximum(same[x], same[y])
+            code = np.setdiff1d(x * len(first) + y, seen)
+            seen = np.union1d(seen, code)
+            x, y = code // len(first), code % len(first)
+            for i in range(0, len(x), PAIRS):
+                u, v = x[i : i + PAIRS], y[i : i + PAIRS]
+                apart = label[node[u]] != label[node[v]]
+                u, v = u[apart], v[apart]
+                both = _together(flat, at[first], width[first], u, v)
+                ok = 9 * both >= 4 * (width[first[u]] + width[first[v]])
+                hook(label, node[u[ok]], node[v[ok]])
+        moved = np.flatnonzero(label != np.arange(len(ids)))
+        yield pa.RecordBatch.from_arrays([pa.array(ids[label[moved]]), pa.array(ids[moved])], names=["a", "b"])
+
+    return rows.repartition(tasks, "key").mapInArrow(lean(run), "a long, b long").distinct()
+
+
 def alike(one: DataFrame, by_fp: DataFrame) -> DataFrame:
     """(a, b): every document b with the first one of its fingerprint; by_fp has fp, id and its number of documents n."""
     hot = by_fp.where(F.col("n") > HOT).select("fp", "id")
@@ -313,6 +427,16 @@ def checked(pairs: DataFrame, sketch: DataFrame, docs: DataFrame) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").where(similar).select("a", "b")
 
 
+def every(asked: DataFrame, docs: DataFrame) -> DataFrame:
+    """Links that join all similar documents of a group, for rows from asking."""
+    ids = stage(asked.select(F.col("id").alias("doc_id")).distinct(), "nearcopies-ids")
+    texts = docs.select(known_id("doc_id").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    used = stage(shingle_sets(texts.join(broadcast_if_small(ids, ids.count(), 8), "doc_id", "left_semi")), "nearcopies-used")
+    rows = asked.join(used.toDF("id", "set"), "id").withColumn("n", F.size("set"))
+    size = asked.join(used.select(F.col("doc_id").alias("id"), F.size("set").alias("n")), "id").agg(F.sum("n").cast("long")).first()[0] or 0
+    return linked(rows.select("key", "id", "n", "root", "set"), max(8, -(-8 * size // TASK_BYTES)))
+
+
 def classes(docs: DataFrame) -> DataFrame:
     """doc_id, component_id: the smallest doc_id reachable over pairs of jaccard 0.8 or more, for every row.
 
@@ -333,17 +457,23 @@ def classes(docs: DataFrame) -> DataFrame:
     indexed = links(by_fp.select("fp", "id"), by_fp.count())
     close = stage(checked(indexed.union(alike(one, by_fp)).union(firsts(met, tasks)), one, docs), "nearcopies-close")
     roots, tried, briefs = components(close), None, one.select(F.col("doc_id").alias("id"), "brief").distinct()
+
+    def rooted(met: DataFrame) -> DataFrame:
+        return met.join(roots.withColumnRenamed("node", "id"), "id", "left").withColumn("root", F.coalesce("root", "id"))
+
     for left in range(ROUNDS, -1, -1):
-        known = met.join(roots.withColumnRenamed("node", "id"), "id", "left").withColumn("root", F.coalesce("root", "id"))
-        met = stage(mixed(known.select("key", "id", "n", "root"), tasks).drop("root"), "nearcopies-mixed")
-        known = met.join(roots.withColumnRenamed("node", "id"), "id", "left").withColumn("root", F.coalesce("root", "id"))
-        pairs = crossing(known.join(briefs, "id").select("key", "id", "n", "root", "brief"), tasks, left > 0)
-        pairs = stage(pairs.join(tried, ["a", "b"], "left_anti") if tried else pairs, "nearcopies-untried")
-        more = stage(checked(pairs, one, docs), "nearcopies-close")
+        met = stage(mixed(rooted(met).select("key", "id", "n", "root"), tasks).drop("root"), "nearcopies-mixed")
+        known = rooted(met).join(briefs, "id").select("key", "id", "n", "root", "brief")
+        if left:
+            pairs = nearest(known, tasks)
+            pairs = stage(pairs.join(tried, ["a", "b"], "left_anti") if tried else pairs, "nearcopies-untried")
+            more, tried = checked(pairs, one, docs), tried.union(pairs) if tried else pairs
+        else:
+            more = every(stage(asking(known, tasks), "nearcopies-asking"), docs)
+        more = stage(more, "nearcopies-close")
         if more.take(1):
             close = close.union(more)
             roots = components(close)
-        tried = tried.union(pairs) if tried else pairs
     return rows.join(roots.withColumnRenamed("node", "id"), "id", "left").select("doc_id", F.coalesce("root", "id").alias("component_id"))
 
 

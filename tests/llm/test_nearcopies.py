@@ -86,3 +86,38 @@ def test_parities_in_the_meetings_never_exceed_the_difference():
         flat, width = nearcopies.np.concatenate(lists), nearcopies.np.array([len(s) for s in lists])
         at, one = nearcopies.np.array([0, len(lists[0])]), nearcopies.np.array([0])
         assert nearcopies._differing(flat, at, width, one, one + 1)[0] <= 2 * (size // 9)
+
+
+def test_pairs_of_a_large_group_of_unlike_copies_never_become_rows(spark, monkeypatch):
+    # each differs from one text in seven words, any two have one place of them in common at most: jaccard below 0.8,
+    # and their parities do not tell
+    rng = random.Random(11)
+    base = [f"w{rng.randrange(50_000)}" for _ in range(556)]
+    rows = []
+    for i in range(169):
+        words = list(base)
+        for x in range(7):
+            words[5 + 6 * (13 * x + (i // 13 * x + i) % 13)] = f"x{rng.randrange(10**9)}"
+        rows.append((i, " ".join(words)))
+    made, keep = [], nearcopies.stage
+
+    def counted(df, name):
+        out = keep(df, name)
+        if {"a", "b"} <= set(out.columns):
+            made.append((name, out.count()))
+        return out
+
+    monkeypatch.setattr(nearcopies, "stage", counted)
+    found = {r["doc_id"]: r["component_id"] for r in nearcopies.classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert found == brute(rows)
+    assert sum(i == r for i, r in found.items()) == len(rows)
+    assert max(n for _, n in made) < 10 * len(rows)
+
+
+def test_shared_elements_of_lists_are_counted():
+    rng = random.Random(9)
+    sets = [sorted(rng.sample(range(400), rng.choice([0, 1, 30, 200]))) for _ in range(40)]
+    width = nearcopies.np.array([len(s) for s in sets])
+    at, flat = nearcopies.np.cumsum(width) - width, nearcopies.np.array(sum(sets, []), nearcopies.np.uint64)
+    x, y = (nearcopies.np.array([rng.randrange(40) for _ in range(5000)]) for _ in range(2))
+    assert nearcopies._together(flat, at, width, x, y).tolist() == [len(set(sets[a]) & set(sets[b])) for a, b in zip(x, y)]
