@@ -26,10 +26,8 @@ from setsim.llm.common import broadcast_if_small, lean, stage, table
 LEAST_PAGES = 4  # distinct pages before equal text counts as template
 #: Share of a layout's distinct pages on which a template node has the reference's texts.
 TEMPLATE_SHARE = 0.9
-#: Unequal subtrees that are aligned for one page; beyond it two of one label count the smaller's size.
-MAX_PAIRS = 50_000
-#: Cells of an alignment up to which equal texts decide between equal structures.
-TIE_CELLS = 1 << 22
+#: Unequal subtrees that are aligned one by one for one page; beyond it those of one depth are aligned together.
+FEW_PAIRS = 50_000
 #: Cells of an alignment whose whole table is kept for the way back; larger ones are halved.
 TABLE_CELLS = 1 << 20
 
@@ -269,22 +267,31 @@ class Shape:
             own = "\n".join(self.texts.get(i, ())).encode("utf-8", "replace")
             self.whole[i] = xxhash.xxh64_intdigest(np.array([self.whole[c] for c in kids], np.uint64).tobytes() + own, seed)
 
+    def depths(self) -> list[int]:
+        out = [0] * len(self.children)
+        for i, kids in enumerate(self.children):
+            for c in kids:
+                out[c] = out[i] + 1
+        return out
+
 
 class Matching:
     """Simple tree matching of two shapes: the largest number of nodes matched in order, level by level.
 
     Equal subtrees at the ends of two lists of children match each other in some best alignment, so only what lies
     between is aligned; subtrees are matched once a pair of kinds. Of alignments with as many nodes that with more
-    equal subtrees, texts included, is taken (lists of over TIE_CELLS: any). Nothing recurs, however deep the trees.
+    equal subtrees, texts included, is taken. Nothing recurs, however deep the trees. Pages with more than few_pairs
+    pairs of kinds have the same values in whole arrays, a depth at a time.
     """
 
-    def __init__(self, a: Shape, b: Shape, max_pairs: int = MAX_PAIRS):
-        self.a, self.b, self.memo, self.max_pairs = a, b, {}, max_pairs
+    def __init__(self, a: Shape, b: Shape, few_pairs: int = FEW_PAIRS):
+        self.a, self.b, self.memo, self.few_pairs = a, b, {}, few_pairs
+        self.tables: list[tuple[dict[int, int], dict[int, int], np.ndarray]] | None = None
+        self.depths: tuple[list[int], list[int]] = ([], [])
 
     def middle(self, x: int, y: int, texts: bool = False) -> tuple[list[tuple[int, int]], list[int], list[int]]:
         """Pairs of equal children at both ends, and the children between them. texts: equal with all their texts."""
         xs, ys = self.a.children[x], self.b.children[y]
-        texts &= len(xs) * len(ys) <= TIE_CELLS
         ka, kb = (self.a.whole, self.b.whole) if texts else (self.a.kind, self.b.kind)
         lo, top = 0, min(len(xs), len(ys))
         while lo < top and ka[xs[lo]] == kb[ys[lo]]:
@@ -304,29 +311,70 @@ class Matching:
             return a.size[x]
         if not a.children[x] or not b.children[y]:
             return 1
+        if self.tables is not None:
+            return int(self.tabled(x, [y])[0])
         return self.memo.get((a.kind[x], b.kind[y]))
 
+    def tabled(self, x: int, ys: list[int]) -> np.ndarray:
+        rows, columns, table = self.tables[self.depths[0][x]]
+        return table[rows[self.a.kind[x]], [columns[self.b.kind[y]] for y in ys]].astype(np.int64)
+
+    def by_depth(self) -> None:
+        """The values of all pairs of kinds of one depth, from the deepest up. Both trees' nodes are matched at one
+        depth only; the children of all of b's kinds lie side by side, and a list's best totals are the greatest so far."""
+        self.depths = tuple(s.depths() for s in (self.a, self.b))
+        tables: list = []
+        kinds = [[{} for _ in range(1 + max(d))] for d in self.depths]
+        for shape, depth, found in zip((self.a, self.b), self.depths, kinds):
+            for i, d in enumerate(depth):
+                found[d].setdefault(shape.kind[i], i)
+        below: tuple | None = None
+        for d in range(min(len(k) for k in kinds) - 1, -1, -1):
+            us, vs = (list(k[d].values()) for k in kinds)
+            labels = np.array([self.b.labels[v] for v in vs])
+            table = np.zeros((len(us), len(vs)), np.int32)
+            lists = [self.b.children[v] if below else [] for v in vs]
+            wide = np.array([len(c) for c in lists])
+            ends = np.cumsum(wide)
+            owner = np.repeat(np.arange(len(vs)), wide)
+            if below:
+                column = np.array([below[1][self.b.kind[c]] for cs in lists for c in cs], np.int64)
+            heads = (ends - wide)[wide > 0]
+            # totals of a later list are lifted above those of all before it
+            lift = owner.astype(np.int64) * (1 << 32)
+            for i, u in enumerate(us):
+                best = np.zeros(len(owner), np.int64)
+                for c in self.a.children[u] if below and len(owner) else []:
+                    new = np.empty_like(best)
+                    new[1:] = best[:-1]
+                    new[heads] = 0
+                    new += below[2][below[0][self.a.kind[c]], column]
+                    best = np.maximum.accumulate(np.maximum(new, best) + lift) - lift
+                total = np.ones(len(vs), np.int64)
+                if len(owner):
+                    total[wide > 0] += best[ends[wide > 0] - 1]
+                table[i] = np.where(labels == self.a.labels[u], total, 0)
+            below = ({k: i for i, k in enumerate(kinds[0][d])}, {k: i for i, k in enumerate(kinds[1][d])}, table)
+            tables.append(below)
+        self.tables = tables[::-1]
+
     def value(self, x: int, y: int) -> int:
-        if self.known(x, y) is None and len(self.memo) >= self.max_pairs:
-            return min(self.a.size[x], self.b.size[y])
         todo = [(x, y)]
         while todo:
+            if len(self.memo) > self.few_pairs and self.tables is None:
+                self.by_depth()
+            if self.tables is not None:
+                break
             u, v = todo[-1]
             if self.known(u, v) is not None:
                 todo.pop()
                 continue
             ends, us, vs = self.middle(u, v)
-            open_ = []
-            if len(self.memo) < self.max_pairs:
-                kinds_u, kinds_v = ({k[i]: i for i in side} for k, side in ((self.a.kind, us), (self.b.kind, vs)))
-                for p in kinds_u.values():
-                    for q in kinds_v.values():
-                        if self.known(p, q) is None:
-                            open_.append((p, q))
-                            if len(open_) + len(self.memo) > self.max_pairs:
-                                break
-                    if len(open_) + len(self.memo) > self.max_pairs:
-                        break
+            kinds_u, kinds_v = ({k[i]: i for i in side} for k, side in ((self.a.kind, us), (self.b.kind, vs)))
+            if len(kinds_u) * len(kinds_v) > self.few_pairs:
+                self.by_depth()
+                break
+            open_ = [(p, q) for p in kinds_u.values() for q in kinds_v.values() if self.known(p, q) is None]
             if open_:
                 todo.extend(open_)
                 continue
@@ -343,8 +391,7 @@ class Matching:
         for u in us:
             k = self.a.kind[u]
             if k not in rows:
-                found = [self.known(u, v) for v in some]
-                rows[k] = np.array([min(self.a.size[u], self.b.size[v]) if f is None else f for f, v in zip(found, some)], np.int64)
+                rows[k] = self.tabled(u, some) if self.tables is not None else np.array([self.known(u, v) for v in some], np.int64)
             yield (rows[k][which] << 24) + (whole == np.uint64(self.a.whole[u]))
 
     def rows(self, us: list[int], vs: list[int], keep: list | None = None) -> np.ndarray:
@@ -395,8 +442,11 @@ class Matching:
             todo += ends
             if us and vs:
                 self.value(x, y)
-                for p in {self.a.kind[u]: u for u in us}.values():
-                    for q in {self.b.kind[v]: v for v in vs}.values():
+                ps, qs = {self.a.kind[u]: u for u in us}.values(), {self.b.kind[v]: v for v in vs}.values()
+                if len(ps) * len(qs) > self.few_pairs and self.tables is None:
+                    self.by_depth()
+                for p in ps if self.tables is None else ():
+                    for q in qs:
                         self.value(p, q)
                 todo += self.aligned(us, vs)
         return out

@@ -90,3 +90,23 @@ def test_matching_meets_its_definition(monkeypatch):
             assert wrapper.match(a, b) == want
             pairs = wrapper.Matching(a, b).pairs()
             assert len(pairs) == want and len({x for x, _ in pairs}) == len({y for _, y in pairs}) == want
+
+
+def test_many_unequal_subtrees_count_as_few_do():
+    rnd = random.Random(8)
+
+    def shape(n):
+        return wrapper.Shape([-1] + [max(0, i - rnd.randint(1, 6)) for i in range(1, n)], [0] + [rnd.randrange(2) for _ in range(1, n)])
+
+    for _ in range(150):
+        a, b = shape(rnd.randint(1, 40)), shape(rnd.randint(1, 40))
+        few, many = wrapper.Matching(a, b), wrapper.Matching(a, b, 0)
+        assert few.value(0, 0) == many.value(0, 0) == brute_match(a, 0, b, 0)
+        assert few.pairs() == many.pairs()
+
+
+def test_equal_texts_decide_between_long_lists():
+    n = 2100
+    a = wrapper.Shape([-1] + [0] * n, [0] + [1] * n, {i: [f"t{i}"] for i in range(1, n + 1)})
+    b = wrapper.Shape([-1] + [0] * (n + 1), [0] + [1] * (n + 1), {i: [f"t{i - 1}" if i > 1 else "new"] for i in range(1, n + 2)})
+    assert sorted(wrapper.same_nodes(a, b)) == list(range(1, n + 1))
