@@ -406,3 +406,20 @@ def test_equal_sets_meet_once_and_sets_travel_together(spark, monkeypatch):
     got = sorted(tuple(r) for r in join.set_similarity_self_join(sets, P.Jaccard("0.8"), "banded").collect())
     assert got == sorted(tuple(r) for r in join.brute_force(sets, sets, P.Jaccard("0.8")).collect()) and len(got) == 781
     assert seen == [3]
+
+
+def test_prefixes_are_cut_without_shuffling_whole_sets(spark):
+    from setsim.operators.schemes import largest
+
+    sets = spark.createDataFrame([(i, [j * (i % 7 + 1) for j in range(1, 60)], 59) for i in range(50)], "id long, elems array<bigint>, len bigint")
+    ready = Prefix(banded=True).prepare(P.Jaccard("0.9"), sets)
+    sig = ready.signatures(sets)
+    assert "Exchange" not in sig._jdf.queryExecution().executedPlan().toString()
+    assert sig.groupBy("id", "level").count().agg(F.max("count")).first()[0] < largest(sets) // 4
+
+
+def test_rare_elements_come_first_in_prefixes(spark):
+    # the larger elements are the rare ones, so an order by element alone would keep the common one
+    sets = spark.createDataFrame([(i, [1, 100 + i], 2) for i in range(20)], "id long, elems array<bigint>, len bigint")
+    sig = Prefix().prepare(P.Jaccard("0.9"), sets).signatures(sets)
+    assert sig.count() == sig.select("sig").distinct().count() == 20
