@@ -9,16 +9,20 @@ from __future__ import annotations
 import math
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from setsim.operators.join import together
 from setsim.operators.schemes import MAX_SIGNATURES, frequencies
 from setsim.plans.bands import weight_bands
 from setsim.plans.predicates import WeightedHamming, WeightedJaccard, WeightedOverlap, ceil_div
 
 PAIRS = ["id1", "id2", "wisize", "w1", "w2"]
 SCALE = 1000
+#: Weights up to which sets get them where they lie (16 bytes each); beyond it elements are joined with weights.
+WEIGHTS_AT_HAND = 1_000_000
 
 
 def idf_weights(*sets: DataFrame, scale: int = SCALE) -> DataFrame:
@@ -34,12 +38,42 @@ def attach(sets: DataFrame, weights: DataFrame, order: DataFrame | None = None)
         rows = rows.join(order.select("elem", F.col("w").alias("o")), "elem")
         grouped = rows.groupBy("id").agg(F.sort_array(F.collect_list(F.struct("o", "elem", "w")), False).alias("we"), F.sum("w").alias("wsize"))
         return grouped
+    n = weights.count()
+    if n <= WEIGHTS_AT_HAND:
+        return _attached(sets, weights)
     # heaviest first, then smallest element: sort by the negated weight
     packed = F.array_sort(F.collect_list(F.struct((-F.col("w")).alias("n"), "elem")))
     grouped = rows.groupBy("id").agg(packed.alias("we"), F.sum("w").alias("wsize"))
     return grouped.withColumn("we", F.transform("we", lambda x: F.struct((-x["n"]).alias("w"), x["elem"].alias("elem"))))
 
 
+def _attached(sets: DataFrame, weights: DataFrame) -> DataFrame:
+    """Weighted sets made where the sets lie, with all weights at hand; elements are not shuffled."""
+    table = weights.where("w > 0").select("elem", F.col("w").cast("bigint").alias("w")).orderBy("elem").toArrow()
+    keys, values = (table.column(c).to_numpy() for c in ("elem", "w"))
+    kind = pa.list_(pa.struct([("w", pa.int64()), ("elem", pa.int64())]))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for i in range(0, whole.num_rows, 1000):
+                batch = whole.slice(i, 1000)
+                lists = batch.column(1)
+                elems = lists.flatten().to_numpy(zero_copy_only=False)
+                owner = np.repeat(np.arange(batch.num_rows), lists.value_lengths().fill_null(0).to_numpy())
+                at = np.minimum(np.searchsorted(keys, elems), max(0, len(keys) - 1))
+                known = keys[at] == elems if len(keys) else np.zeros(len(elems), bool)
+                elems, owner, w = elems[known], owner[known], values[at[known]]
+                order = np.lexsort((elems, -w, owner))
+                elems, owner, w = elems[order], owner[order], w[order]
+                rows, sizes = np.unique(owner, return_counts=True)
+                if len(rows):
+                    starts = np.cumsum(sizes) - sizes
+                    we = pa.ListArray.from_arrays(pa.array(np.append(starts, len(w)), pa.int32()), pa.StructArray.from_arrays([pa.array(w), pa.array(elems)], ["w", "elem"]))
+                    yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(rows)), we.cast(kind), pa.array(np.add.reduceat(w, starts))], names=["id", "we", "wsize"])
+
+    return sets.select("id", "elems").mapInArrow(run, "id long, we array<struct<w:bigint,elem:bigint>>, wsize long")
+
+
 def minimal_subsets(weights: list[int], t: int) -> list[tuple[int, ...]]:
     """Index sets of weight at least t that lose it with any element; by definition, for tests."""
     out = []
@@ -162,13 +196,12 @@ def _pairs(sig: DataFrame, pred) -> DataFrame:
 
 
 def verify_weighted(pairs: DataFrame, sets: DataFrame, pred) -> DataFrame:
-    # as text, since Spark intersects arrays of structs by comparing all with all, and atomic values by hashing
-    marked = sets.select("id", F.transform("we", lambda x: F.concat_ws(":", x["elem"].cast("string"), x["w"].cast("string"))).alias("e"))
-    both = pairs.join(marked.toDF("id1", "e1"), "id1").join(marked.toDF("id2", "e2"), "id2")
-    weight = lambda x: F.substring_index(x, ":", -1).cast("bigint")
-    shared = F.aggregate(F.array_intersect("e1", "e2"), F.lit(0).cast("bigint"), lambda s, x: s + weight(x))
-    both = both.withColumn("wisize", shared)
-    return both.where(pred.column(F.col("wisize"), F.col("w1"), F.col("w2"))).select(*PAIRS)
+    """Pairs verified where their sets lie together (see join.verify_together), so a set travels once a group of alike
+    ones; elements and weights travel as two lists of longs."""
+    both = sets.select("id", F.transform("we", lambda x: x["elem"]).alias("elems"), F.transform("we", lambda x: x["w"]).alias("w"))
+    counted = together(pairs.select("id1", "id2", F.col("w1").alias("len1"), F.col("w2").alias("len2")), both)
+    found = counted.select("id1", "id2", F.col("isize").alias("wisize"), F.col("len1").alias("w1"), F.col("len2").alias("w2"))
+    return found.where(pred.column(F.col("wisize"), F.col("w1"), F.col("w2"))).select(*PAIRS)
 
 
 def levels_of(sets: DataFrame, pred) -> list[tuple[int, int, int, int]]:

@@ -423,3 +423,16 @@ def test_rare_elements_come_first_in_prefixes(spark):
     sets = spark.createDataFrame([(i, [1, 100 + i], 2) for i in range(20)], "id long, elems array<bigint>, len bigint")
     sig = Prefix().prepare(P.Jaccard("0.9"), sets).signatures(sets)
     assert sig.count() == sig.select("sig").distinct().count() == 20
+
+
+def test_weights_are_attached_where_sets_lie(spark, monkeypatch):
+    rng = random.Random(4)
+    rows = [(i, sorted(rng.sample(range(-50, 50), rng.randint(0, 30)))) for i in range(80)] + [(99, [])]
+    sets = spark.createDataFrame([(i, e, len(e)) for i, e in rows], "id long, elems array<bigint>, len bigint")
+    weights = spark.createDataFrame([(e, 1, rng.randint(0, 5)) for e in range(-45, 50)], "elem long, freq long, w long")
+    near = weighted.attach(sets, weights)
+    assert "Exchange" not in near._jdf.queryExecution().executedPlan().toString()
+    monkeypatch.setattr(weighted, "WEIGHTS_AT_HAND", 0, raising=False)
+    joined = weighted.attach(sets, weights)
+    assert near.schema.simpleString() == joined.schema.simpleString()
+    assert sorted(map(str, near.collect())) == sorted(map(str, joined.collect()))
