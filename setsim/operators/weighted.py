@@ -22,7 +22,7 @@ from setsim.plans.predicates import WeightedHamming, WeightedJaccard, WeightedOv
 PAIRS = ["id1", "id2", "wisize", "w1", "w2"]
 SCALE = 1000
 #: Weights up to which sets get them where they lie (16 bytes each); beyond it elements are joined with weights.
-WEIGHTS_AT_HAND = 1_000_000
+WEIGHTS_AT_HAND = 2_000_000
 
 
 def idf_weights(*sets: DataFrame, scale: int = SCALE) -> DataFrame:
@@ -31,25 +31,27 @@ def idf_weights(*sets: DataFrame, scale: int = SCALE) -> DataFrame:
     return frequencies(*sets).withColumn("w", F.round(scale * F.log(F.lit(n) / F.col("freq"))).cast("bigint"))
 
 
-def attach(sets: DataFrame, weights: DataFrame, order: DataFrame | None = None) -> DataFrame:
-    """Weighted sets; order: other weights (elem, w) to sort and prune by, kept as o."""
+def attach(sets: DataFrame, weights: DataFrame, order: DataFrame | None = None, whole: bool = False) -> DataFrame:
+    """Weighted sets; order: other weights (elem, w) to sort and prune by, kept as o. whole: every element of the sets is
+    among the weights, so those of the most common weight (with idf mostly elements of one set) need not be at hand."""
     rows = sets.select("id", F.explode("elems").alias("elem")).join(weights.select("elem", "w"), "elem").where("w > 0")
     if order is not None:
         rows = rows.join(order.select("elem", F.col("w").alias("o")), "elem")
         grouped = rows.groupBy("id").agg(F.sort_array(F.collect_list(F.struct("o", "elem", "w")), False).alias("we"), F.sum("w").alias("wsize"))
         return grouped
-    n = weights.count()
-    if n <= WEIGHTS_AT_HAND:
-        return _attached(sets, weights)
+    usual = weights.groupBy("w").count().orderBy(F.desc("count"), "w").first()["w"] if whole and not weights.isEmpty() else 0
+    few = weights.where(F.col("w") != usual) if usual else weights
+    if few.count() <= WEIGHTS_AT_HAND:
+        return _attached(sets, few, usual)
     # heaviest first, then smallest element: sort by the negated weight
     packed = F.array_sort(F.collect_list(F.struct((-F.col("w")).alias("n"), "elem")))
     grouped = rows.groupBy("id").agg(packed.alias("we"), F.sum("w").alias("wsize"))
     return grouped.withColumn("we", F.transform("we", lambda x: F.struct((-x["n"]).alias("w"), x["elem"].alias("elem"))))
 
 
-def _attached(sets: DataFrame, weights: DataFrame) -> DataFrame:
-    """Weighted sets made where the sets lie, with all weights at hand; elements are not shuffled."""
-    table = weights.where("w > 0").select("elem", F.col("w").cast("bigint").alias("w")).orderBy("elem").toArrow()
+def _attached(sets: DataFrame, weights: DataFrame, usual: int) -> DataFrame:
+    """Weighted sets made where the sets lie, with all weights but the usual one at hand; elements are not shuffled."""
+    table = weights.where("w IS NOT NULL").select("elem", F.col("w").cast("bigint").alias("w")).orderBy("elem").toArrow()
     keys, values = (table.column(c).to_numpy() for c in ("elem", "w"))
     kind = pa.list_(pa.struct([("w", pa.int64()), ("elem", pa.int64())]))
 
@@ -62,7 +64,9 @@ def _attached(sets: DataFrame, weights: DataFrame) -> DataFrame:
                 owner = np.repeat(np.arange(batch.num_rows), lists.value_lengths().fill_null(0).to_numpy())
                 at = np.minimum(np.searchsorted(keys, elems), max(0, len(keys) - 1))
                 known = keys[at] == elems if len(keys) else np.zeros(len(elems), bool)
-                elems, owner, w = elems[known], owner[known], values[at[known]]
+                w = np.full(len(elems), usual, np.int64)
+                w[known] = values[at[known]]
+                elems, owner, w = elems[w > 0], owner[w > 0], w[w > 0]
                 order = np.lexsort((elems, -w, owner))
                 elems, owner, w = elems[order], owner[order], w[order]
                 rows, sizes = np.unique(owner, return_counts=True)

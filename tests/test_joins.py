@@ -436,3 +436,16 @@ def test_weights_are_attached_where_sets_lie(spark, monkeypatch):
     joined = weighted.attach(sets, weights)
     assert near.schema.simpleString() == joined.schema.simpleString()
     assert sorted(map(str, near.collect())) == sorted(map(str, joined.collect()))
+
+
+def test_the_most_common_weight_need_not_be_at_hand(spark, monkeypatch):
+    rng = random.Random(6)
+    rows = [(i, sorted({rng.randrange(20), rng.randrange(20), 1000 + i, 2000 + i})) for i in range(60)] + [(99, [7])]
+    sets = spark.createDataFrame([(i, e, len(e)) for i, e in rows], "id long, elems array<bigint>, len bigint")
+    weights = weighted.idf_weights(sets).withColumn("w", F.when(F.col("elem") == 7, 0).otherwise(F.col("w")))
+    monkeypatch.setattr(weighted, "WEIGHTS_AT_HAND", 30)
+    near = weighted.attach(sets, weights, whole=True)
+    assert "Exchange" not in near._jdf.queryExecution().executedPlan().toString()
+    joined = weighted.attach(sets, weights)
+    assert "Exchange" in joined._jdf.queryExecution().executedPlan().toString()
+    assert sorted(map(str, near.collect())) == sorted(map(str, joined.collect()))
