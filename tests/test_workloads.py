@@ -56,6 +56,20 @@ def test_recall_is_near_its_setting(spark, sf):
         assert r["exact"] > 40 and r["recall"] >= r["setting"] - 0.04
 
 
+def test_synthetic_sets_meet_only_if_they_are_near(spark, sf):
+    """Strata as buckets: hashed ones let sets meet by empty buckets, in number with the square of the sets."""
+    from setsim.operators import join
+    from setsim.plans import predicates as P
+
+    sets = workloads.synthetic(spark, sf.replace("sf0.001", "sf0.01")).persist()
+    for gamma in ("0.8", "0.85", "0.9"):
+        sig = workloads.by_strata(gamma).signatures(sets)
+        met = join.candidates(sig, sig, P.Jaccard(gamma), True).count()
+        hashed = workloads.set_similarity_self_join(sets, P.Jaccard(gamma), workloads.equal_size(gamma))
+        found = workloads.set_similarity_self_join(sets, P.Jaccard(gamma), workloads.by_strata(gamma))
+        assert sorted(found.collect()) == sorted(hashed.collect()) and 40 < found.count() <= met <= 2 * (sets.count() // 97)
+
+
 def test_tuned_settings_grow_slower_than_fixed_ones(spark, sf):
     """A setting that is kept turns quadratic; the best one at each size costs less and grows slower."""
     rows = workloads.queries()["fixed_and_tuned_growth"](spark, sf.replace("sf0.001", "sf0.01")).orderBy("growth").collect()
