@@ -2,9 +2,17 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+#: Sets with a common element that are compared in one place; those of a more frequent element go to block pairs.
+HOT_ELEMENT = 2_000
+#: Elements of the sets that come to one place, about, and of the sets that are multiplied at once.
+ELEMENTS_TOGETHER = 500_000
+ELEMENTS_AT_ONCE = 4_096
+
 
 def f2(sig_r: DataFrame, sig_s: DataFrame | None = None) -> DataFrame:
     """Intermediate size: signatures, collisions and their sum. Self join: collisions count each pair once."""
@@ -45,14 +53,96 @@ def recall(found: DataFrame, exact: DataFrame) -> DataFrame:
     return hits.crossJoin(exact.agg(F.count("*").alias("exact"))).withColumn("recall", F.try_divide("found", "exact"))
 
 
+def _bin(bins: int) -> Column:
+    similarity = F.col("isize") / (F.col("len1") + F.col("len2") - F.col("isize"))
+    return F.least(F.floor(similarity * bins), F.lit(bins - 1)).alias("bin")
+
+
 def collision_curve(candidates: DataFrame, pairs: DataFrame, bins: int = 10) -> DataFrame:
     """Share of pairs that became candidates, by similarity bin. pairs: id1, id2, isize, len1, len2."""
-    similarity = F.col("isize") / (F.col("len1") + F.col("len2") - F.col("isize"))
     hit = candidates.select("id1", "id2", F.lit(1).alias("hit")).distinct()
-    rows = pairs.join(hit, ["id1", "id2"], "left").withColumn("bin", F.least(F.floor(similarity * bins), F.lit(bins - 1)))
+    rows = pairs.join(hit, ["id1", "id2"], "left").withColumn("bin", _bin(bins))
     return rows.groupBy("bin").agg(F.count("*").alias("pairs"), F.count("hit").alias("met"), (F.count("hit") / F.count("*")).alias("rate"))
 
 
+def collision_curve_of(met: DataFrame, pairs: DataFrame, bins: int = 10) -> DataFrame:
+    """The same of counted pairs. met: the candidates with a common element, as id1, id2, isize, len1, len2; pairs: bin,
+    pairs, as pairs_by_similarity gives them."""
+    hit = met.groupBy(_bin(bins)).agg(F.count("*").alias("met"))
+    rows = pairs.join(hit, "bin", "left").withColumn("met", F.coalesce("met", F.lit(0)).cast("bigint"))
+    return rows.select("bin", "pairs", "met", (F.col("met") / F.col("pairs")).alias("rate"))
+
+
+def pairs_by_similarity(sets: DataFrame, bins: int = 10, hot: int = HOT_ELEMENT) -> DataFrame:
+    """bin, pairs: all pairs of sets with a common element, counted by jaccard. Sets meet at each of their elements and a
+    pair counts at its smallest common one, so sets are shuffled, once an element, and no pair ever becomes a row."""
+    from setsim.operators.join import _blocks
+
+    rows = sets.select("id", "elems", F.explode("elems").alias("sig"), F.lit(0).alias("level"))
+    blocks = _blocks(rows, hot)
+    if blocks is None:
+        rows = rows.select("elems", "sig", *(F.lit(0).alias(c) for c in ("own", "row", "column")))
+    else:
+        # a pair of blocks is one place; at most a row for hot elements of the input
+        marked = rows.join(blocks, ["sig", "level"], "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+        marked = marked.withColumn("own", F.pmod(F.xxhash64("id", F.lit(11)), F.col("blocks")).cast("int"))
+        marked = marked.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+        rows = marked.select("elems", "sig", "own", F.least("own", "other").alias("row"), F.greatest("own", "other").alias("column"))
+    moved = sets.agg(F.sum(F.col("len") * F.col("len")).alias("e")).first()["e"] or 0
+    place = F.pmod(F.xxhash64("sig", "row", "column"), F.lit(max(8, -(-moved // ELEMENTS_TOGETHER)))).alias("place")
+
+    def count(part: pa.Table) -> pa.Table:
+        part = part.combine_chunks()
+        lists = part.column("elems").combine_chunks()
+        flat, offsets = lists.values.to_numpy(zero_copy_only=False), lists.offsets.to_numpy().astype(np.int64)
+        sig, own, row, column = (part.column(c).to_numpy() for c in ("sig", "own", "row", "column"))
+        order = np.lexsort((column, row, sig))
+        fresh = (np.diff(sig[order]) != 0) | (np.diff(row[order]) != 0) | (np.diff(column[order]) != 0)
+        edges = np.concatenate([[0], np.flatnonzero(fresh) + 1, [len(order)]])
+        total = np.zeros(bins, np.int64)
+        for i in np.flatnonzero(np.diff(edges) > 1):
+            here = order[edges[i] : edges[i + 1]]
+            total += _met_at(flat, offsets, here, int(sig[here[0]]), own[here] if row[here[0]] != column[here[0]] else None, bins)
+        return pa.table({"bin": pa.array(np.arange(bins)), "pairs": pa.array(total)})
+
+    counted = rows.select(place, "elems", "sig", "own", "row", "column").groupBy("place").applyInArrow(count, "bin long, pairs long")
+    return counted.groupBy("bin").agg(F.sum("pairs").alias("pairs")).where("pairs > 0")
+
+
+def _met_at(flat: np.ndarray, offsets: np.ndarray, rows: np.ndarray, least: int, own: np.ndarray | None, bins: int) -> np.ndarray:
+    """Pairs of the sets whose smallest common element is least, by jaccard; with own only those of unequal own."""
+    from setsim.operators.schemes import _pick
+
+    out, sizes = np.zeros(bins, np.int64), offsets[rows + 1] - offsets[rows]
+    cut = np.cumsum(sizes) // ELEMENTS_AT_ONCE
+    heads = np.flatnonzero(np.concatenate([[True], cut[1:] != cut[:-1]]))
+    blocks = list(zip(heads.tolist(), [*heads[1:].tolist(), len(rows)]))
+    for n, (a, b) in enumerate(blocks):
+        elems, owner = _pick(flat, offsets, rows[a:b])
+        known, code = np.unique(elems, return_inverse=True)
+        below = int(np.searchsorted(known, least))
+        left = np.zeros((b - a, len(known)), np.float32)
+        left[owner, code] = 1
+        for c, d in blocks[n:]:
+            right = left
+            if c != a:
+                elems, owner = _pick(flat, offsets, rows[c:d])
+                at = np.minimum(np.searchsorted(known, elems), len(known) - 1)
+                same = known[at] == elems
+                right = np.zeros((d - c, len(known)), np.float32)
+                right[owner[same], at[same]] = 1
+            shared = left @ right.T
+            counts = np.triu(np.ones(shared.shape, bool), 1) if c == a else np.ones(shared.shape, bool)
+            if below:
+                counts &= left[:, :below] @ right[:, :below].T == 0
+            if own is not None:
+                counts &= own[a:b, None] != own[None, c:d]
+            shared = shared[counts].astype(np.int64)
+            union = (sizes[a:b, None] + sizes[None, c:d])[counts] - shared
+            out += np.bincount(np.minimum(np.floor(shared / union * bins), bins - 1).astype(np.int64), minlength=bins)
+    return out
+
+
 def scaling_slope(df: DataFrame, x: str, y: str) -> DataFrame:
     """Slope of log y over log x: 1 is linear, 2 quadratic."""
     return df.agg(F.round(F.regr_slope(F.log(y), F.log(x)), 3).alias("slope"))

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from setsim.functions import tokens
 from setsim.functions.sql import register_functions, similar_pairs
+from setsim.operators import join as join_module
 from setsim.operators import measures, scale, strings, weighted
 from setsim.operators.join import banded_union_join, brute_force, candidates, completeness_violations, probe_join, set_similarity_join, set_similarity_self_join
 from setsim.operators.schemes import Banded, BandedBy, Identity, MinHash, Prefix, TwoLevel, general
@@ -449,3 +450,19 @@ def test_the_most_common_weight_need_not_be_at_hand(spark, monkeypatch):
     joined = weighted.attach(sets, weights)
     assert "Exchange" in joined._jdf.queryExecution().executedPlan().toString()
     assert sorted(map(str, near.collect())) == sorted(map(str, joined.collect()))
+
+
+@pytest.mark.parametrize("hot", [2000, 7])
+def test_pairs_are_counted_by_similarity_where_sets_meet(spark, sets, monkeypatch, hot):
+    """The same counts as of joined pairs, also in small pieces and with elements dealt to block pairs; and none of the
+    tables that are shuffled for it has a pair's two ids."""
+    monkeypatch.setattr(measures, "ELEMENTS_AT_ONCE", 40)
+    pairs = set_similarity_self_join(sets, P.Overlap(1), "identity", "count")
+    counted = measures.pairs_by_similarity(sets, hot=hot)
+    assert "id1" not in counted._jdf.queryExecution().optimizedPlan().toString()
+    sig = MinHash("0.8").prepare(P.Jaccard("0.8"), sets).signatures(sets)
+    found = candidates(sig, sig, P.Overlap(0), True)
+    met = join_module.verify_arrays(found, sets, sets, P.Overlap(1))
+    want = measures.collision_curve(found, pairs)
+    got = measures.collision_curve_of(met, counted)
+    assert sorted(got.collect()) == sorted(want.collect()) and got.dtypes == want.dtypes and got.count() > 3
