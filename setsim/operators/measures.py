@@ -79,7 +79,7 @@ def pairs_by_similarity(sets: DataFrame, bins: int = 10, hot: int = HOT_ELEMENT)
     from setsim.operators.join import _blocks
 
     rows = sets.select("id", "elems", F.explode("elems").alias("sig"), F.lit(0).alias("level"))
-    blocks = _blocks(rows, hot)
+    blocks, _ = _blocks(rows, hot)
     if blocks is None:
         rows = rows.select("elems", "sig", *(F.lit(0).alias(c) for c in ("own", "row", "column")))
     else:

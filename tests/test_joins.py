@@ -466,3 +466,32 @@ def test_pairs_are_counted_by_similarity_where_sets_meet(spark, sets, monkeypatc
     want = measures.collision_curve(found, pairs)
     got = measures.collision_curve_of(met, counted)
     assert sorted(got.collect()) == sorted(want.collect()) and got.dtypes == want.dtypes and got.count() > 3
+
+
+@pytest.mark.parametrize("scheme", [Banded(), TwoLevel.preset(6), Prefix(banded=True), MinHash("0.7")])
+def test_packed_candidates_lose_none_and_shuffle_no_signature_rows(sets, monkeypatch, scheme):
+    """The candidates of the plain join of signatures, from packed rows of several batches and buckets."""
+    pred = P.Hamming(6) if isinstance(scheme, TwoLevel) else P.Jaccard("0.7")
+    sig = scheme.prepare(pred, sets).signatures(sets).persist()
+    plain = candidates(sig, sig.select("*"), pred, True)
+    for together, bucket in ((1_000_000, 3_000_000), (100, 50)):
+        monkeypatch.setattr(join_module, "SENT_TOGETHER", together)
+        monkeypatch.setattr(join_module, "BUCKET_SIGNATURES", bucket)
+        packed = candidates(sig, sig, pred, True)
+        assert "sig#" not in str(packed._jdf.queryExecution().sparkPlan().toString()).split("FlatMapGroupsInArrow")[0]
+        assert "FlatMapGroupsInArrow" in packed._jdf.queryExecution().sparkPlan().toString()
+        assert sorted(map(tuple, packed.collect())) == sorted(map(tuple, plain.collect())) and packed.count() > 10
+
+
+@pytest.mark.parametrize("pred", [P.Jaccard("0.8"), P.Cosine("0.9"), P.Hamming(8), P.Jaccard("0.8") & P.Overlap(30)])
+def test_parities_lose_no_pair_and_leave_few_others(spark, pred, monkeypatch):
+    """All pairs as candidates: those that qualify are left, and sets of others do not travel."""
+    made = [(i, sorted({(j * 31 + 7 * (i // 2) * j * j) % 100_003 for j in range(40 + i % 2 * (i % 5))})) for i in range(60)]
+    sets = S.from_arrays(spark.createDataFrame(made, "id long, elems array<long>"), "id", "elems").persist()
+    want = rows(brute_force(sets, sets, pred))
+    a, b = (sets.select(F.col("id").alias(f"id{i}"), F.col("len").alias(f"len{i}")) for i in (1, 2))
+    pairs = a.crossJoin(b).where("id1 < id2")
+    travelled, go = [], join_module.together
+    monkeypatch.setattr(join_module, "together", lambda pairs, sets: travelled.append(pairs.count()) or go(pairs, sets))
+    assert rows(join_module.verify_together(pairs, sets, pred)) == want and len(want) >= 20
+    assert len(want) <= travelled[0] < 100 < pairs.count()
