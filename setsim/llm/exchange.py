@@ -39,8 +39,10 @@ BLOCK = (1 << 18) - 256
 #: Bits of a position within a block; the other bits of a sort key are hash.
 POSITION_BITS = 20
 #: Words of more bytes are hashed one by one.
-LONG_WORD = 1 << 16
+LONG_WORD = 64
 _BASES = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
+#: White space, as bytes, to spaces.
+SPACES = bytes(32 if i in b"\t\n\v\f\r" else i for i in range(256))
 
 SENT = "bucket long, lane long, size long, payload binary"
 ANSWER = "lane long, bucket long, payload binary"
@@ -85,20 +87,32 @@ class Rolling:
         return mix((self.sums[k:] - self.sums[:n]) * self.inverse[:n])
 
 
+def spaced(text: bytes, table: bytes = SPACES) -> bytes:
+    """The words of a text with one space between them; the table turns white space into spaces."""
+    text = text.translate(table).strip(b" ")
+    while b"  " in text:
+        text = text.replace(b"  ", b" ")
+    return text
+
+
 def word_hashes(line: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """Hashes of words given by ascending byte ranges of a line, block by block."""
-    out = np.zeros(len(starts), np.uint64)
-    long = np.flatnonzero(ends - starts > LONG_WORD)
-    for i in long.tolist():
+    """Hashes of words given by ascending byte ranges of a line, eight bytes of many words at a time, block by block."""
+    out = np.empty(len(starts), np.uint64)
+    for i in np.flatnonzero(ends - starts > LONG_WORD).tolist():
         out[i] = xxhash.xxh64_intdigest(line[starts[i] : ends[i]].tobytes())
-    short = np.flatnonzero(ends - starts <= LONG_WORD)
-    at = 0
-    while at < len(short):
-        base = starts[short[at]]
-        to = max(at + 1, int(np.searchsorted(ends[short], base + BLOCK, "right")))
-        some = short[at:to]
-        out[some] = Rolling(line[base : ends[some[-1]]]).slices(starts[some] - base, ends[some] - base)
-        at = to
+    padded = np.concatenate([line, np.zeros(8, np.uint8)])
+    eights = np.ndarray(len(line) + 1, "<u8", padded, 0, (1,))
+    for at in range(0, len(starts), BLOCK):
+        begin, sizes = starts[at : at + BLOCK], ends[at : at + BLOCK] - starts[at : at + BLOCK]
+        which = np.flatnonzero(sizes <= LONG_WORD)
+        begin, sizes = begin[which], sizes[which]
+        hashes = sizes.astype(np.uint64) * np.uint64(_BASES[0])
+        for k in range(0, int(sizes.max(initial=0)), 8):
+            some = np.flatnonzero(sizes > k) if k else slice(None)
+            bits = np.minimum(sizes[some] - k, 8).astype(np.uint64) << np.uint64(3)
+            chunk = eights[begin[some] + k] & (~np.uint64(0) >> (np.uint64(64) - bits))
+            hashes[some] = mix(hashes[some] ^ chunk)
+        out[at + which] = hashes
     return out
 
 

@@ -25,9 +25,10 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from setsim.llm.common import broadcast_if_small, drop_staged, known_id, lean, stage, staged, unit_of
+from setsim.llm.common import broadcast_if_small, chunks_of, drop_staged, known_id, lean, pieces, stage, staged, unit_of
 from setsim.llm.components import components
-from setsim.llm.simhash import SEED, fingerprint, hook, links, shingle_hashes
+from setsim.llm.exchange import SPACES, Rolling, spaced, window_hashes, word_hashes
+from setsim.llm.simhash import SEED, fingerprint, hook, links
 
 SHINGLE = 5
 #: Least parities of a set; longer sets have a power of two, 0.75 to 1.5 times their size.
@@ -47,11 +48,43 @@ BRIEF = 64
 #: Parities of whole sets, as a multiple of those of the sketch; bytes of sets of a task, about.
 FINE = 8
 TASK_BYTES = 48 << 20
+#: Letters of texts that are hashed together, about; a longer text is hashed alone.
+CHUNK = 1 << 19
 
+#: White space to spaces, and A-Z to a-z.
+_PLAIN = SPACES.lower()
 
-def shingles(text: str | None) -> np.ndarray:
-    """Sorted distinct hashes of the five-word shingles of a whole text; a shorter text is one shingle, no word none."""
-    return np.unique(shingle_hashes(text, SHINGLE))
+
+def shingled(texts: list[str | None]) -> list[np.ndarray]:
+    """Hashes of the five-word shingles of whole texts in order, repeats included; a shorter text is one shingle, no word
+    none. Texts are hashed together, words first, then stretches of words; A-Z counts as a-z."""
+    return [x for some in chunks_of(texts, lambda t: len(t or ""), CHUNK) for x in _shingled(some)]
+
+
+def _shingled(texts: list[str | None]) -> list[np.ndarray]:
+    lines = [spaced(t.encode("utf-8", "replace"), _PLAIN) if t else b"" for t in texts]
+    sizes = np.array([x.count(b" ") + 1 if x else 0 for x in lines], np.int64)
+    raw = np.frombuffer(b" ".join(x for x in lines if x), np.uint8)
+    if not len(raw):
+        return [np.zeros(0, np.uint64) for _ in texts]
+    gaps = np.flatnonzero(raw == 32)
+    words = word_hashes(raw, np.concatenate([[0], gaps + 1]), np.concatenate([gaps, [len(raw)]]))
+    begin = np.cumsum(sizes) - sizes
+    count = np.where(sizes < SHINGLE, np.minimum(sizes, 1), sizes - SHINGLE + 1)
+    edges = np.concatenate([[0], np.cumsum(count)])
+    starts = np.arange(edges[-1]) + np.repeat(begin - edges[:-1], count)
+    whole = np.repeat(sizes >= SHINGLE, count)
+    hashes = np.empty(len(starts), np.uint64)
+    hashes[whole] = window_hashes(words, starts[whole], SHINGLE)
+    for i in np.flatnonzero((sizes > 0) & (sizes < SHINGLE)).tolist():
+        hashes[edges[i]] = Rolling(words[begin[i] : begin[i] + sizes[i]]).slices(np.array([0]), sizes[i : i + 1])[0]
+    return np.split(hashes, edges[1:-1])
+
+
+def distinct(hashes: np.ndarray) -> np.ndarray:
+    """Sorted distinct hashes."""
+    x = np.sort(hashes)
+    return x[np.concatenate([[True], x[1:] != x[:-1]])] if len(x) else x
 
 
 def parities(x: np.ndarray, times: int = 1) -> np.ndarray:
@@ -85,9 +118,9 @@ def frequent(docs: DataFrame) -> np.ndarray:
     """Shingles that several documents of a sample have, the most frequent last."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for text in batch.column(0).to_pylist():
-                yield pa.RecordBatch.from_arrays([pa.array(shingles(text).view(np.int64))], names=["h"])
+        for part in pieces(batches):
+            found = [distinct(x) for x in shingled(part.column(0).to_pylist())]
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64))], names=["h"])
 
     share = F.lit(min(1.0, SAMPLE / max(1, docs.count())))
     found = docs.where(unit_of("doc_id", 5) < share).select(F.col("text").cast("string")).mapInArrow(lean(run), "h long")
@@ -114,18 +147,15 @@ def sketches(docs: DataFrame, last: np.ndarray) -> DataFrame:
         return x[np.argsort(np.where(keys[at] == x, by_hash[at] + 1, 0), kind="stable")[:k]]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for i in range(0, batch.num_rows, 500):
-                part = batch.slice(i, 500)
-                rows = []
-                for text in part.column(1).to_pylist():
-                    all_ = shingle_hashes(text, SHINGLE)
-                    x = np.unique(all_)
-                    fp = np.uint64(fingerprint(all_)).view(np.int64)
-                    odd = parities(x)
-                    rows.append((xxhash.xxh128_digest(x.tobytes(), SEED), int(fp), len(x), odd, cut(x).view(np.int64), folded(odd)))
-                columns = [pa.array([r[k] for r in rows], SKETCH.field(1 + k).type) for k in range(6)]
-                yield pa.RecordBatch.from_arrays([part.column(0), *columns], schema=SKETCH)
+        for part in pieces(batches):
+            rows = []
+            for all_ in shingled(part.column(1).to_pylist()):
+                x = distinct(all_)
+                fp = np.uint64(fingerprint(all_)).view(np.int64)
+                odd = parities(x)
+                rows.append((xxhash.xxh128_digest(x.tobytes(), SEED), int(fp), len(x), odd, cut(x).view(np.int64), folded(odd)))
+            columns = [pa.array([r[k] for r in rows], SKETCH.field(1 + k).type) for k in range(6)]
+            yield pa.RecordBatch.from_arrays([part.column(0), *columns], schema=SKETCH)
 
     return docs.select(known_id("doc_id").alias("doc_id"), F.col("text").cast("string")).mapInArrow(lean(run), "doc_id long, digest binary, fp long, n long, odd array<long>, cut array<long>, brief array<long>")
 
@@ -134,11 +164,9 @@ def shingle_sets(docs: DataFrame) -> DataFrame:
     """doc_id, set."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for i in range(0, batch.num_rows, 500):
-                part = batch.slice(i, 500)
-                sets = pa.array([shingles(t).view(np.int64) for t in part.column(1).to_pylist()], pa.list_(pa.int64()))
-                yield pa.RecordBatch.from_arrays([part.column(0), sets], names=["doc_id", "set"])
+        for part in pieces(batches):
+            sets = pa.array([distinct(x).view(np.int64) for x in shingled(part.column(1).to_pylist())], pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([part.column(0), sets], names=["doc_id", "set"])
 
     return docs.mapInArrow(lean(run), "doc_id long, set array<long>")
 

@@ -45,7 +45,7 @@ class Lane:
     def __init__(self, docs: pd.DataFrame):
         docs = docs.sort_values("doc_id", kind="stable")
         self.docs, self.number = docs, int(docs["lane"].iloc[0])
-        texts = [b" ".join(t.encode("utf-8", "replace").split()) if isinstance(t, str) else b"" for t in docs["text"]]
+        texts = [ex.spaced(t.encode("utf-8", "replace")) if isinstance(t, str) else b"" for t in docs["text"]]
         sizes = np.array([t.count(b" ") + 1 if t else 0 for t in texts], np.int64)
         self.line = b" ".join(t for t in texts if t)
         raw = np.frombuffer(self.line, np.uint8)

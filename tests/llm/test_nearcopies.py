@@ -1,7 +1,7 @@
 import random
 
 import corpus_pipeline
-from setsim.llm import nearcopies
+from setsim.llm import exchange, nearcopies
 
 
 def shingle_set(text):
@@ -121,3 +121,30 @@ def test_shared_elements_of_lists_are_counted():
     at, flat = nearcopies.np.cumsum(width) - width, nearcopies.np.array(sum(sets, []), nearcopies.np.uint64)
     x, y = (nearcopies.np.array([rng.randrange(40) for _ in range(5000)]) for _ in range(2))
     assert nearcopies._together(flat, at, width, x, y).tolist() == [len(set(sets[a]) & set(sets[b])) for a, b in zip(x, y)]
+
+
+def test_shingles_of_many_texts_are_hashed_together(monkeypatch):
+    rng, np = random.Random(3), nearcopies.np
+    words = ["a", "A", "b\t", "\n", "eight888", "nine99999", "é", "x" * 64, "y" * 65, "y" * 66]
+    texts = [" ".join(rng.choices(words, k=k)) for k in (1, 2, 4, 5, 6, 30, 300, 3000)] + ["", None, " \t", "a b", "A  B"]
+    calls = []
+    monkeypatch.setattr(exchange.xxhash, "xxh64_intdigest", lambda data, *seed: calls.append(len(data)) or hash(data) & (1 << 64) - 1)
+    found = nearcopies.shingled(texts)
+    # a call a long word, none a shingle
+    assert calls and all(n > exchange.LONG_WORD for n in calls)
+    assert [len(nearcopies.distinct(x)) for x in found] == [len(shingle_set(t)) for t in texts]
+    every = {s for t in texts for s in shingle_set(t)}
+    assert len(np.unique(np.concatenate(found))) == len(every)
+    assert all((x == nearcopies.shingled([t])[0]).all() for x, t in zip(found, texts))
+    assert found[-1] == found[-2] and nearcopies.shingled([]) == []
+
+
+def test_words_keep_one_space_and_hashes_tell_them_apart():
+    rng, np = random.Random(5), nearcopies.np
+    words = list({bytes(rng.choices(range(33, 250), k=k)) for k in (1, 7, 8, 9, 16, 17, 63, 64, 65, 200) for _ in range(300)} | {b"a", b"a\0", b"a\0\0"})
+    line = b" ".join(words * 2)
+    ends = np.cumsum([len(w) + 1 for w in words * 2]) - 1
+    hashes = exchange.word_hashes(np.frombuffer(line, np.uint8), np.concatenate([[0], ends[:-1] + 1]), ends)
+    assert (hashes[: len(words)] == hashes[len(words) :]).all() and len(np.unique(hashes)) == len(words)
+    for text in (b"", b" \n", b" a \t\n b\v\fc\r", b"a" + b" " * 999 + b"b\x1cc"):
+        assert exchange.spaced(text) == b" ".join(text.split())
