@@ -1,12 +1,14 @@
 """Registered queries against their SQL in DuckDB, and what their measures must show."""
 
 import math
+import time
 
 import duckdb
 import pandas as pd
 import pytest
 
 from setsim import oracles, workloads
+from setsim.llm import common
 from setsim.operators import strings
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -116,3 +118,22 @@ def test_tables_of_bands_and_signatures_come_from_given_tables(spark, sf):
     top = workloads.order_parts(spark, sf).agg({"len": "max"}).first()[0]
     bands = [(r["l"], r["r"]) for r in workloads.band_table(spark, sf).collect()]
     assert any(low <= top <= high for low, high in bands) and sum(low > top for low, _ in bands) <= 1
+
+
+def test_lines_are_stored_and_leave_no_shuffle_of_texts(spark, sf):
+    disk = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+
+    def shuffled():
+        blocks = disk.getAllBlocks()
+        return {name for name in (blocks.apply(i).name() for i in range(blocks.size())) if name.startswith("shuffle_")}
+
+    before, setting = shuffled(), spark.conf.get(common.CLEANUP, None)
+    sets = workloads.stored_lines(spark, sf)
+    for _ in range(50):
+        if not shuffled() - before:
+            break
+        time.sleep(0.2)
+    assert not shuffled() - before and spark.conf.get(common.CLEANUP, None) == setting
+    assert "lines-" in sets.inputFiles()[0]
+    rows = lambda df: sorted((r["id"], r["elems"], r["len"]) for r in df.collect())
+    assert rows(sets) == rows(workloads.lines(spark, sf))
