@@ -495,3 +495,15 @@ def test_parities_lose_no_pair_and_leave_few_others(spark, pred, monkeypatch):
     monkeypatch.setattr(join_module, "together", lambda pairs, sets: travelled.append(pairs.count()) or go(pairs, sets))
     assert rows(join_module.verify_together(pairs, sets, pred)) == want and len(want) >= 20
     assert len(want) <= travelled[0] < 100 < pairs.count()
+
+
+def test_bytes_by_place_come_back_and_pack_ascending_signatures():
+    rng = np.random.default_rng(3)
+    low = np.sort(rng.integers(0, 1 << 32, 8000, dtype=np.uint64)).astype(np.uint32)
+    steps = np.diff(low, prepend=np.uint32(0))
+    for x in (steps, np.arange(700, dtype=np.uint16), np.array([-5, 1 << 60, 0]), np.zeros(0, np.int64)):
+        data = b"ab" + join_module.by_place(x) + b"c"
+        assert np.array_equal(join_module.from_places(data, x.dtype, len(x), 2), x)
+    assert np.array_equal(np.cumsum(steps, dtype=np.uint32), low)
+    packed = lambda data: len(join_module.zstandard.ZstdCompressor(level=1).compress(data))
+    assert packed(join_module.by_place(steps)) < 0.8 * packed(low.tobytes())
