@@ -9,7 +9,7 @@ from setsim.functions import tokens
 from setsim.operators import measures
 from setsim.operators.join import candidates, set_similarity_join, set_similarity_self_join
 from setsim.operators.schemes import Prefix, TwoLevel
-from setsim.plans.predicates import Hamming, Predicate
+from setsim.plans.predicates import Hamming, Predicate, greatest, least
 from setsim.sources.sets import from_groups, sets_of
 
 
@@ -89,7 +89,7 @@ class _Near(Predicate):
         self.k, self.h = k, h
 
     def size_column(self, a, b):
-        return F.abs(a - b) <= self.k
+        return greatest(a, b) - least(a, b) <= self.k
 
 
 def edit_bound_ablation(strings: DataFrame, k: int, n: int) -> DataFrame:

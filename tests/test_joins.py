@@ -507,3 +507,25 @@ def test_bytes_by_place_come_back_and_pack_ascending_signatures():
     assert np.array_equal(np.cumsum(steps, dtype=np.uint32), low)
     packed = lambda data: len(join_module.zstandard.ZstdCompressor(level=1).compress(data))
     assert packed(join_module.by_place(steps)) < 0.8 * packed(low.tobytes())
+
+
+@pytest.mark.parametrize("scheme", [Banded(), Prefix(), Prefix(banded=True)])
+def test_unlike_sets_that_meet_become_no_candidates(spark, monkeypatch, scheme):
+    """All sets share their prefixes, so nearly every pair meets; only those that sketches leave become rows, in pieces
+    of any size and with hot signatures dealt to blocks, and none that qualifies is lost."""
+    rng = random.Random(5)
+    made = [sorted(rng.sample(range(100), 12)) for _ in range(150)]
+    made += [sorted({*x[:-1], 200 + i}) for i, x in enumerate(made[:40])]
+    sets = S.from_arrays(spark.createDataFrame(list(enumerate(made)), "id long, elems array<long>"), "id", "elems").persist()
+    pred = P.Jaccard("0.8")
+    want = rows(brute_force(sets, sets, pred))
+    sig = scheme.prepare(pred, sets).signatures(sets)
+    plain = sorted(map(tuple, candidates(sig, sig, pred, True).collect()))
+    for hot, pieces in ((5_000, 1 << 19), (6, 30)):
+        monkeypatch.setattr(join_module, "MET_TOGETHER", pieces)
+        found = candidates(sig, sig, pred, True, hot=hot, near=(pred, join_module.Parities.fit(sets)))
+        assert "FlatMapGroupsInArrow" in found._jdf.queryExecution().sparkPlan().toString()
+        assert {r[:2] for r in want} <= {tuple(r)[:2] for r in found.collect()} and len(want) >= 40
+        assert found.count() <= 2 * len(want)
+        assert sorted(map(tuple, candidates(sig, sig, pred, True, hot=hot).collect())) == plain
+    assert rows(set_similarity_self_join(sets, pred, scheme)) == want
