@@ -8,14 +8,15 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from setsim.operators.join import together
-from setsim.operators.schemes import MAX_SIGNATURES, frequencies
+from setsim.operators.join import PARITY_SEED, Sketch, candidates, together
+from setsim.operators.schemes import MAX_SIGNATURES, _batches, frequencies, mix, signature_frame, signature_rows
 from setsim.plans.bands import weight_bands
 from setsim.plans.predicates import WeightedHamming, WeightedJaccard, WeightedOverlap, ceil_div
 
@@ -129,27 +130,78 @@ _DDL = "id long, wsize long, band int, level int, kind int, sig long"
 DFS, OVER = 0, 2
 
 
-def _levels_column(levels: list[tuple[int, int, int, int]]):
-    """band of a set, and the levels it enters as (level, t)."""
-    band = F.lit(0)
-    for n, lo, hi, _ in levels:
-        band = F.when(F.col("wsize").between(lo, hi), n).otherwise(band)
-    every = F.array(*(F.struct(F.lit(n).alias("level"), F.lit(t).cast("bigint").alias("t")) for n, _, _, t in levels))
-    single = len(levels) == 1
-    mine = F.filter(every, lambda x: (F.col("wsize") >= x["t"]) & (F.lit(single) | (x["level"] == F.col("band")) | (x["level"] == F.col("band") + 1)))
-    return band.cast("int"), mine
+def prefix_signatures(sets: DataFrame, levels: list[tuple[int, int, int, int]]) -> DataFrame:
+    """Weighted prefixes at every level of a set: id, wsize, band, level, sig."""
+    return _prefix_rows(sets, levels).withColumnRenamed("len", "wsize")
 
 
-def prefix_signatures(sets: DataFrame, levels: list[tuple[int, int, int, int]]) -> DataFrame:
-    """Weighted prefixes at every level of a set, in built-in functions: elements are kept, the heaviest first, as long
-    as what is not yet kept weighs t or more."""
-    band, mine = _levels_column(levels)
-    rows = sets.withColumn("band", band).withColumn("l", F.explode(mine)).select("id", "wsize", "band", "l.level", "l.t", "we")
-    start = F.struct(F.col("wsize").cast("bigint").alias("left"), F.lit(0).alias("n"))
-    step = lambda a, x: F.when(a["left"] >= F.col("t"), F.struct((a["left"] - x["w"]).cast("bigint").alias("left"), (a["n"] + 1).alias("n"))).otherwise(a)
-    kept = F.slice("we", F.lit(1), F.aggregate("we", start, step, lambda a: a["n"]))
-    out = rows.select("id", "wsize", "band", "level", F.explode(kept).alias("x"))
-    return out.select("id", "wsize", "band", "level", F.xxhash64("level", "x.elem").alias("sig"))
+def _flat(sets: DataFrame) -> DataFrame:
+    """Weighted sets with two lists of longs, elems and w, which are in Arrow what they are here."""
+    return sets.select("id", F.transform("we", lambda x: x["elem"]).alias("elems"), F.transform("we", lambda x: x["w"]).alias("w"), F.col("wsize").cast("bigint"))
+
+
+def _lists(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Elements, weights, and for each the number of its set, of a batch of _flat."""
+    lens = batch.column(1).value_lengths().to_numpy(zero_copy_only=False)
+    return *(batch.column(i).flatten().to_numpy(zero_copy_only=False) for i in (1, 2)), np.repeat(np.arange(batch.num_rows), lens)
+
+
+def _prefix_rows(sets: DataFrame, levels: list[tuple[int, int, int, int]]) -> DataFrame:
+    """Weighted prefixes as signature rows, cut where the sets lie: elements are kept, the heaviest first, as long as what
+    is not yet kept weighs t or more. A set enters the level of its band and the next (one level: only that)."""
+    single, never = len(levels) == 1, np.iinfo(np.int64).max
+    top = max(n for n, *_ in levels)
+    least = np.full(top + 2, never)
+    for n, _, _, t in levels:
+        least[n] = t
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for batch in _batches(whole):
+                elems, w, owner = _lists(batch)
+                ids, wsize = batch.column(0).to_numpy(), batch.column(3).to_numpy()
+                band = np.zeros(len(ids), np.int64)
+                for n, lo, hi, _ in levels:
+                    band[(lo <= wsize) & (wsize <= hi)] = n
+                # what the elements before one in its set weigh
+                before = np.cumsum(w) - w
+                first = np.searchsorted(owner, owner)
+                before -= before[first]
+                for level in [np.full(len(ids), levels[0][0])] if single else [band, band + 1]:
+                    rows = np.flatnonzero(wsize[owner] - before >= least[level][owner])
+                    of = owner[rows]
+                    with np.errstate(over="ignore"):
+                        sigs = mix(elems[rows].view(np.uint64) + (level[of].astype(np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15))
+                    yield signature_rows(ids[of], wsize[of], band[of], level[of], sigs)
+
+    return signature_frame(_flat(sets), run)
+
+
+@dataclass(frozen=True)
+class WeightSums(Sketch):
+    """Sums of weights by hashed elements, in whole units, four to a word. As much as the sums of two sets differ, the
+    weights of elements that only one of them has differ at least."""
+
+    words: int = 8
+    unit: int = 1
+
+    @staticmethod
+    def fit(sets: DataFrame) -> WeightSums:
+        """A sum for about two elements of a usual set, as far as eight words go."""
+        usual, most = sets.agg(F.avg(F.size("we")), F.max("wsize")).first()
+        return WeightSums(next((n for n in (1, 2, 4) if 8 * n >= (usual or 0)), 8), max(1, ceil_div(most or 0, (1 << 16) - 1)))
+
+    def of(self, sets):
+        elems, w, owner = _lists(sets)
+        n, sums = sets.num_rows, 4 * self.words
+        at = owner * sums + (mix(elems.view(np.uint64) ^ np.uint64(PARITY_SEED)) % np.uint64(sums)).astype(np.int64)
+        total = np.bincount(at, weights=w, minlength=n * sums).astype(np.int64)
+        return np.minimum(total // self.unit, (1 << 16) - 1).astype(np.uint16).view(np.uint64).reshape(n, self.words)
+
+    def unlike(self, a, b):
+        apart = np.abs(a.view(np.uint16).astype(np.int32) - b.view(np.uint16))
+        # a unit may be lost to rounding in each sum
+        return (apart if self.unit == 1 else np.maximum(apart - 1, 0)).sum(axis=1, dtype=np.int64) * self.unit
 
 
 def signatures(sets: DataFrame, levels: list[tuple[int, int, int, int]], heavy: int, limit: int = MAX_SIGNATURES) -> DataFrame:
@@ -189,20 +241,16 @@ def signatures(sets: DataFrame, levels: list[tuple[int, int, int, int]], heavy:
     return sets.select("id", "we", "wsize").mapInArrow(run, _DDL)
 
 
-def _pairs(sig: DataFrame, pred) -> DataFrame:
-    a = sig.select("sig", *(F.col(c).alias(f"{c}1") for c in ("id", "wsize", "band")), "level")
-    b = sig.select("sig", *(F.col(c).alias(f"{c}2") for c in ("id", "wsize", "band")), F.col("level").alias("l2"))
-    on = [F.col("a.sig") == F.col("b.sig"), F.col("level") == F.col("l2"), F.col("id1") < F.col("id2"), (F.col("level") == F.greatest("band1", "band2")) | (F.col("band1") == 0)]
-    if isinstance(pred, WeightedJaccard):
-        on.append(pred.p * F.greatest("wsize1", "wsize2") <= pred.q * F.least("wsize1", "wsize2"))
-    joined = a.alias("a").join(b.alias("b"), on).select("id1", "id2", F.col("wsize1").alias("w1"), F.col("wsize2").alias("w2"))
-    return joined.distinct()
+def _pairs(sig: DataFrame, pred, near: tuple | None = None) -> DataFrame:
+    """Candidates of signature rows (with wsize, or len): id1, id2, w1, w2; near: see join.candidates."""
+    sig = sig.select("id", F.col("wsize").alias("len"), "band", "level", "sig") if "wsize" in sig.columns else sig
+    return candidates(sig, sig, pred, True, near=near).withColumnsRenamed({"len1": "w1", "len2": "w2"})
 
 
 def verify_weighted(pairs: DataFrame, sets: DataFrame, pred) -> DataFrame:
     """Pairs verified where their sets lie together (see join.verify_together), so a set travels once a group of alike
     ones; elements and weights travel as two lists of longs."""
-    both = sets.select("id", F.transform("we", lambda x: x["elem"]).alias("elems"), F.transform("we", lambda x: x["w"]).alias("w"))
+    both = _flat(sets).drop("wsize")
     counted = together(pairs.select("id1", "id2", F.col("w1").alias("len1"), F.col("w2").alias("len2")), both)
     found = counted.select("id1", "id2", F.col("isize").alias("wisize"), F.col("len1").alias("w1"), F.col("len2").alias("w2"))
     return found.where(pred.column(F.col("wisize"), F.col("w1"), F.col("w2"))).select(*PAIRS)
@@ -227,7 +275,7 @@ def weighted_self_join(sets: DataFrame, pred, scheme: str = "heavy_prefix", prun
     """
     levels = levels_of(sets, pred)
     if scheme == "prefix":
-        return verify_weighted(_pairs(prefix_signatures(sets, levels), pred), sets, pred)
+        return verify_weighted(_pairs(_prefix_rows(sets, levels), pred, (pred, WeightSums.fit(sets))), sets, pred)
     heavy = prune_weight if prune_weight is not None else round(SCALE * math.log(max(2, sets.count())))
     heavy = tune_prune_weight(sets, pred, limit) if heavy == "tuned" else heavy
     # enumeration is the dear part and its rows are read twice
@@ -293,7 +341,6 @@ def weighted_hamming_join(sets: DataFrame, pred: WeightedHamming) -> DataFrame:
 
 def weighted_minhash(sets: DataFrame, gamma, recall: float = 0.95, scale: int = 500):
     """Candidates by minhash over copies, verified exactly; may lose pairs."""
-    from setsim.operators.join import candidates
     from setsim.operators.schemes import MinHash
     from setsim.plans.predicates import Overlap
 

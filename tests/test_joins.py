@@ -529,3 +529,48 @@ def test_unlike_sets_that_meet_become_no_candidates(spark, monkeypatch, scheme):
         assert found.count() <= 2 * len(want)
         assert sorted(map(tuple, candidates(sig, sig, pred, True, hot=hot).collect())) == plain
     assert rows(set_similarity_self_join(sets, pred, scheme)) == want
+
+
+@pytest.mark.parametrize("at_hand", [2_000_000, 0])
+@pytest.mark.parametrize("weighed", [False, True])
+def test_sets_are_packed_for_the_places_that_need_them(spark, monkeypatch, at_hand, weighed):
+    """Every needed set comes to each of its places whole, with elements of any sign and one's own weights; others not."""
+    monkeypatch.setattr(join_module, "NEEDS_AT_HAND", at_hand)
+    monkeypatch.setattr(join_module, "PACKED_ELEMENTS", 200)
+    rng = random.Random(9)
+    made = {i: sorted(rng.sample([-(1 << 63), (1 << 63) - 1, *range(-20, 20)], rng.randint(0, 15))) for i in range(60)}
+    weights = {i: [rng.randint(1, 5) for _ in e] for i, e in made.items()}
+    sets = spark.createDataFrame([(i, e, weights[i]) for i, e in made.items()], "id long, elems array<bigint>, w array<bigint>")
+    sets = sets if weighed else sets.drop("w")
+    needs = [(spot, i) for i in range(0, 60, 2) for spot in rng.sample(range(5), rng.randint(0, 3))]
+    monkeypatch.setattr(join_module, "USUAL", 20)
+    packed, usual = join_module.packed_sets(sets, spark.createDataFrame(needs, "spot long, id long"))
+    got = []
+    for spot, part in packed.toPandas().groupby("spot"):
+        ids, sizes, elems, w = join_module.unpacked_sets(part, weighed, usual)
+        cuts = np.cumsum(sizes)[:-1]
+        lists = zip(ids.tolist(), np.split(elems, cuts), np.split(w, cuts) if weighed else [None] * len(ids))
+        got += [(spot, i, e.tolist(), v.tolist() if weighed else None) for i, e, v in lists]
+    assert sorted(map(str, got)) == sorted(str((spot, i, made[i], weights[i] if weighed else None)) for spot, i in needs)
+
+
+def test_weighted_prefixes_that_meet_become_few_candidates(spark):
+    """Weighted sketches keep every pair that qualifies, also when sums are rounded to units, and leave out nearly all others."""
+    rng = random.Random(8)
+    heavy = [rng.randint(1_000, 90_000) for _ in range(40)]
+    made = [[(heavy[e], e) for e in rng.sample(range(40), 12)] for _ in range(120)]
+    made += [[*x, (500, 100 + i)] for i, x in enumerate(made[:50])]
+    made = [(i, sorted(x, key=lambda y: (-y[0], y[1])), sum(w for w, _ in x)) for i, x in enumerate(made)]
+    sets = spark.createDataFrame(made, "id long, we array<struct<w:bigint,elem:bigint>>, wsize long").persist()
+    pred = P.WeightedJaccard("0.75")
+    weight = {i: {e: w for w, e in x} for i, x, _ in made}
+    shared = lambda i, j: sum(w for e, w in weight[i].items() if e in weight[j])
+    want = {(i, j) for i in weight for j in weight if i < j and 7 * shared(i, j) >= 3 * (made[i][2] + made[j][2])}
+    sketch = weighted.WeightSums.fit(sets)
+    rows_of = weighted._prefix_rows(sets, weighted.levels_of(sets, pred))
+    met = weighted._pairs(rows_of, pred)
+    few = weighted._pairs(rows_of, pred, (pred, sketch))
+    assert sketch.unit > 1 and few.columns == ["id1", "id2", "w1", "w2"]
+    ids = {tuple(r)[:2] for r in few.collect()}
+    assert ids <= {tuple(r)[:2] for r in met.collect()} and len(ids) < met.count() // 5
+    assert {tuple(r)[:2] for r in weighted.weighted_self_join(sets, pred, "prefix").collect()} == want <= ids and len(want) >= 40
