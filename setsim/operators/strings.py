@@ -2,13 +2,19 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from setsim.functions import tokens
+from setsim.llm.common import lean, stage
 from setsim.operators import measures
-from setsim.operators.join import candidates, set_similarity_join, set_similarity_self_join
-from setsim.operators.schemes import Prefix, TwoLevel
+from setsim.operators.join import Parities, candidates, set_similarity_join, set_similarity_self_join
+from setsim.operators.schemes import BATCH_ELEMENTS, Prefix, TwoLevel, mix
 from setsim.plans.predicates import Hamming, Predicate, greatest, least
 from setsim.sources.sets import from_groups, sets_of
 
@@ -22,15 +28,48 @@ def safe_threshold(k: int, n: int, bound: str = "safe") -> int:
 
 
 def gram_sets(strings: DataFrame, n: int = 1) -> DataFrame:
-    """Numbered n-gram bags of id, str as sets, in time that grows with the strings' lengths. ids must be distinct."""
-    grams = strings.select("id", F.explode_outer(tokens.qgrams(F.col("str"), n)).alias("gram")).groupBy("id", "gram").agg(F.count("gram").alias("n"))
-    copies = F.transform(F.sequence(F.lit(1).cast("bigint"), F.col("n")), lambda i: F.xxhash64("gram", i))
-    rows = grams.select("id", F.when(F.col("n") > 0, copies).otherwise(F.array().cast("array<bigint>")).alias("part"))
-    return sets_of(rows.groupBy("id").agg(F.array_sort(F.flatten(F.collect_list("part"))).alias("elems")), F.col("id"), F.col("elems"))
-
-
-def _gram_candidates(one: DataFrame, k: int, n: int, scheme: str, bound: str = "safe", params: tuple[int, int] | None = None):
-    """Signatures, candidates, bags and the bags' predicate. one: distinct strings."""
+    """Numbered n-gram bags of id, str as sets, made where the strings lie, in time that grows with their lengths (and
+    the logarithm of a batch's). A gram is the hash of its n characters, mixed with the number of its copy."""
+
+    def bags(texts: list[str | None]) -> pa.ListArray:
+        letters = np.frombuffer("".join(x or "" for x in texts).encode("utf-32-le"), np.uint32).astype(np.uint64)
+        sizes = np.array([len(x or "") for x in texts], np.int64)
+        grams = np.maximum(sizes - n + 1, 0)
+        owner, offsets = np.repeat(np.arange(len(texts)), grams), np.concatenate([[0], np.cumsum(grams)])
+        at = np.arange(len(owner)) - offsets[owner] + np.repeat(np.cumsum(sizes) - sizes, grams)
+        with np.errstate(over="ignore"):
+            h = np.zeros(len(owner), np.uint64)
+            for i in range(n):
+                h = mix(h * np.uint64(0x9E3779B97F4A7C15) + letters[at + i] + np.uint64(1))
+            order = np.lexsort((h, owner))
+            h = h[order]
+            fresh = np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (owner[1:] != owner[:-1])]) if len(h) else [])
+            copy = np.arange(len(h)) - np.repeat(fresh, np.diff(np.append(fresh, len(h))))
+            elems = mix(h + (copy.astype(np.uint64) + np.uint64(1)) * np.uint64(0xC2B2AE3D27D4EB4F)).view(np.int64)
+        return pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(elems[np.lexsort((elems, owner))]))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for batch in pieces(whole):
+                yield pa.RecordBatch.from_arrays([batch.column(0), bags(batch.column(1).to_pylist())], names=["id", "elems"])
+
+    def pieces(whole: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+        """Slices of about BATCH_ELEMENTS letters; a longer string is a slice of its own."""
+        at, total = 0, 0
+        for i, size in enumerate(pc.utf8_length(whole.column(1)).fill_null(0).to_pylist()):
+            if i > at and total + size > BATCH_ELEMENTS:
+                yield whole.slice(at, i - at)
+                at, total = i, 0
+            total += size
+        yield whole.slice(at)
+
+    made = strings.select(F.col("id").cast("bigint").alias("id"), F.col("str").cast("string")).mapInArrow(lean(run), "id long, elems array<bigint>")
+    return sets_of(made, F.col("id"), F.col("elems"))
+
+
+def _gram_candidates(one: DataFrame, k: int, n: int, scheme: str, bound: str = "safe", params: tuple[int, int] | None = None, sketched: bool = False):
+    """Signatures, candidates, bags and the bags' predicate. one: distinct strings. sketched: without the candidates whose
+    bags are farther apart than their bound by their sketches."""
     bags = gram_sets(one, n)
     h = safe_threshold(k, n, bound)
     pred = Hamming(h)
@@ -40,7 +79,8 @@ def _gram_candidates(one: DataFrame, k: int, n: int, scheme: str, bound: str = "
         made = Prefix().prepare(pred, bags)
     sig = made.signatures(bags)
     # a bag has (length - n + 1) grams, so its size is the string's length up to a constant
-    return sig, candidates(sig, sig, _Near(k, h), True), bags, pred
+    near = (pred, Parities.fit(bags)) if sketched else None
+    return sig, candidates(sig, sig, _Near(k, h), True, near=near), bags, pred
 
 
 def edit_filter_report(strings: DataFrame, k: int, n: int, scheme: str) -> DataFrame:
@@ -65,8 +105,10 @@ def edit_distance_join(strings: DataFrame, k: int, n: int = 1, scheme: str = "tw
     prefilter tests the bags' distance before it. Lengths differ by at most k, which is tested inside the join.
     """
     strings = strings.where("id IS NOT NULL AND str IS NOT NULL").select(F.col("id").cast("bigint").alias("id"), "str")
-    one = strings.groupBy("str").agg(F.min("id").alias("id"))
-    _, found, bags, pred = _gram_candidates(one, k, n, scheme, bound, params)
+    # stored once: neither the shuffle that made them nor that of their candidates' signatures is kept
+    one = stage(strings.groupBy("str").agg(F.min("id").alias("id")), "strings", tidy=True)
+    _, found, bags, pred = _gram_candidates(one, k, n, scheme, bound, params, sketched=True)
+    found = stage(found, "edit-candidates", tidy=True)
     if prefilter:
         from setsim.operators.join import verify_arrays
 

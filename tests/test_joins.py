@@ -574,3 +574,19 @@ def test_weighted_prefixes_that_meet_become_few_candidates(spark):
     ids = {tuple(r)[:2] for r in few.collect()}
     assert ids <= {tuple(r)[:2] for r in met.collect()} and len(ids) < met.count() // 5
     assert {tuple(r)[:2] for r in weighted.weighted_self_join(sets, pred, "prefix").collect()} == want <= ids and len(want) >= 40
+
+
+@pytest.mark.parametrize("n", [1, 3])
+def test_grams_are_made_where_the_strings_lie(spark, n):
+    """Bags with as many common elements as common numbered grams, without a shuffle."""
+    from collections import Counter
+
+    words = ["", "a", "abcabcabc", "abcabc", "äöüäöü", "a\U0001f600b\U0001f600", "\U0001f600b\U0001f600", "zz" * 40, "z" * 79, "aabb", None]
+    sets = strings.gram_sets(spark.createDataFrame(list(enumerate(words)), "id long, str string"), n)
+    assert "Exchange" not in sets._jdf.queryExecution().executedPlan().toString()
+    got = {r["id"]: r for r in sets.collect()}
+    bags = [Counter((w or "")[i : i + n] for i in range(len(w or "") - n + 1)) for w in words]
+    for i, a in enumerate(bags):
+        assert got[i]["elems"] == sorted(set(got[i]["elems"])) and got[i]["len"] == sum(a.values())
+        for j, b in enumerate(bags):
+            assert len({*got[i]["elems"]} & {*got[j]["elems"]}) == sum((a & b).values())
